@@ -5,13 +5,44 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import decontam, hostrules
+from . import chat, decontam, hostrules, notices, subword
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+def op1_sentencepiece(spark: SparkSession, sf_dir: str, model: str | None = None) -> DataFrame:
+    if model is None:
+        from terratrace import _tokenizer_assets
+
+        model = _tokenizer_assets.path("piece_bpe_32k.model")
+    out = subword.encode_documents(table(spark, sf_dir, "documents"), model, ["doc_id"])
+    return out.select("doc_id", "n_tokens", F.sha2(F.col("ids_text").cast("binary"), 256).alias("ids_sha256"), F.sha2(F.col("decoded").cast("binary"), 256).alias("decoded_sha256"))
+
+
+def op4_license_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = notices.scan_licences(table(spark, sf_dir, "documents"), ["doc_id"])
+    return out.select("doc_id", "n_words", "n_base", "first_word", "last_word", F.array_join("base_labels", ",").alias("base_labels"), F.array_join("labels", ",").alias("labels"), "score")
+
+
+def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    rows = table(spark, sf_dir, "conversations").select("conv_id", "turn", "role", "text")
+    hard = "</s>[INST] ok [/INST]"
+    added = spark.createDataFrame([(-7, 0, "user", hard), (-7, 1, "assistant", hard)], rows.schema)
+    out = chat.format_conversations(rows.unionByName(added))
+    said = F.array_join(F.transform("turns", lambda t: F.concat(t["role"], F.lit("\n"), t["text"], F.lit("\n"))), "")
+    loss = chat.masked_text(F.col("formatted"), F.col("loss_spans"), F.col("escaped"))
+    return out.select(
+        "conv_id",
+        F.size("turns").cast("bigint").alias("n_turns"),
+        F.sha2(said.cast("binary"), 256).alias("turns_sha256"),
+        F.length(loss).cast("bigint").alias("loss_chars"),
+        F.sha2(loss.cast("binary"), 256).alias("loss_sha256"),
+        F.length("formatted").cast("bigint").alias("formatted_chars"),
+    )
+
+
 def op7_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = decontam.find_contamination(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
     return found.select(
@@ -25,7 +56,7 @@ def op8_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op7_decontamination, op8_host_rules)}
+    return {f.__name__: f for f in (op1_sentencepiece, op4_license_scan, op7_decontamination, op8_host_rules, op9_chat_format)}
 
 
 OP7_SQL = r"""
@@ -88,5 +119,25 @@ FROM judged LEFT JOIN verdict ON judged.source IS NOT DISTINCT FROM verdict.sour
 """
 
 
+OP9_SQL = r"""
+WITH rows AS (
+  SELECT conv_id, turn, coalesce(role, '') AS role, coalesce(text, '') AS text FROM conversations
+  UNION ALL SELECT -7, 0, 'user', '</s>[INST] ok [/INST]' UNION ALL SELECT -7, 1, 'assistant', '</s>[INST] ok [/INST]'
+), conflict AS (
+  SELECT conv_id, bool_or(contains(text, ' [/INST]') OR contains(text, '</s>') OR contains(text, '<</SYS>>') OR contains(text, '</r>')) AS escaped FROM rows GROUP BY conv_id
+), coded AS (
+  SELECT r.*, escaped, CASE WHEN escaped THEN replace(replace(replace(text, '%', '%25'), '<', '%3C'), '[', '%5B') ELSE text END AS said,
+    replace(replace(replace(replace(replace(role, '%', '%25'), '<', '%3C'), '[', '%5B'), '>', '%3E'), ' ', '%20') AS named
+  FROM rows r JOIN conflict USING (conv_id)
+), done AS (
+  SELECT conv_id, count(*) AS n_turns, string_agg(role || chr(10) || text || chr(10), '' ORDER BY turn, role, text) AS turns,
+    coalesce(string_agg(text, '' ORDER BY turn, role, text) FILTER (WHERE role = 'assistant'), '') AS loss,
+    max(CASE WHEN escaped THEN 7 ELSE 3 END) + sum(length(said) + CASE role WHEN 'user' THEN 15 WHEN 'assistant' THEN 7 WHEN 'system' THEN 15 ELSE 8 + length(named) END) AS chars
+  FROM coded GROUP BY conv_id
+)
+SELECT conv_id, n_turns, sha256(turns) AS turns_sha256, CAST(length(loss) AS BIGINT) AS loss_chars, sha256(loss) AS loss_sha256, CAST(chars AS BIGINT) AS formatted_chars FROM done
+"""
+
+
 def oracle_sql() -> dict[str, str]:
-    return {"op7_decontamination": OP7_SQL, "op8_host_rules": OP8_SQL}
+    return {"op7_decontamination": OP7_SQL, "op8_host_rules": OP8_SQL, "op9_chat_format": OP9_SQL}
