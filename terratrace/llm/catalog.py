@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, decontam, hostrules, langid, neardup, notices, rulefit, subword, toxicity
+from . import chat, decontam, hostrules, langid, neardup, notices, repeats, rulefit, subword, toxicity
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -51,6 +51,11 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
     )
 
 
+def op5_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    out = repeats.remove_repeats(table(spark, sf_dir, "documents"))
+    return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("bigint").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"))
+
+
 def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return langid.identify(table(spark, sf_dir, "documents"))
 
@@ -72,7 +77,7 @@ def op8_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op1_sentencepiece, op2_quality, op3_near_duplicates, op4_license_scan, op6_language, op7_decontamination, op8_host_rules, op9_chat_format, op10_toxicity)}
+    return {f.__name__: f for f in (op1_sentencepiece, op2_quality, op3_near_duplicates, op4_license_scan, op5_repeats, op6_language, op7_decontamination, op8_host_rules, op9_chat_format, op10_toxicity)}
 
 
 OP3_SQL = r"""

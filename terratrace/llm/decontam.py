@@ -115,7 +115,7 @@ def _columns(found: dict) -> list[pa.Array]:
     ]
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep_text: bool = False) -> DataFrame:
+def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep: list[str] | None = None, keep_text: bool = False) -> DataFrame:
     """Per document: word and hit counts, the items whose windows occur, and the hit byte spans.
 
     Null and empty texts have no words; an item without words never matches.  The
@@ -124,22 +124,23 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     Repeated document rows are judged one by one.
     """
     spark = docs.sparkSession
-    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    keep = keep or []
+    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
     items = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).alias("item_text")).where("item_id is not null")
     total = items.agg(F.coalesce(F.sum(F.octet_length("item_text")), F.lit(0)).alias("b"), F.count(F.lit(1)).alias("n")).first()
     if total["b"] + 64 * total["n"] > max_broadcast:
-        return _joined(table, items, window, keep_text)
+        return _joined(table, items, window, keep, keep_text)
     index = spark.sparkContext.broadcast(WindowIndex([(r[0], r[1]) for r in items.collect()], window))
-    kept = ["doc_id", "text"] if keep_text else ["doc_id"]
+    kept = ["doc_id", *["text"] * keep_text, *keep]
 
     def run(batches):
         for batch in batches:
-            for block in blocks(batch.column(1)):
-                own = [batch.column(i).slice(block.lo, block.n) for i in range(len(kept))]
+            for block in blocks(batch.column("text")):
+                own = [batch.column(c).slice(block.lo, block.n) for c in kept]
                 yield pa.RecordBatch.from_arrays(own + _columns(scan_block(index.value, block)), names=names)
 
-    kind = dict(table.dtypes)["doc_id"]
-    schema = ", ".join([f"doc_id {kind}"] + ["text string"] * keep_text + [OUT])
+    kinds = dict(table.dtypes)
+    schema = ", ".join([f"`{c}` {kinds[c]}" for c in kept] + [OUT])
     names = T._parse_datatype_string(schema).fieldNames()
     return table.mapInArrow(run, schema)
 
@@ -171,7 +172,7 @@ def _windows_of(column, window: int):
     return run
 
 
-def _joined(table: DataFrame, items: DataFrame, window: int, keep_text: bool) -> DataFrame:
+def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], keep_text: bool) -> DataFrame:
     """The same result by an equi-join on window hash and words, for benchmarks of any size."""
     rows = stage(table.withColumn("rid", F.monotonically_increasing_id()), "op7rows")
     schema = "k {}, h bigint, size int, at bigint, said string"
@@ -183,17 +184,18 @@ def _joined(table: DataFrame, items: DataFrame, window: int, keep_text: bool) ->
         F.collect_list(F.struct("at", "size")).alias("hits"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))).alias("ids")
     )
     merged = rows.join(hits, rows["rid"] == hits["k"], "left")
+    columns = ["doc_id", *["text"] * keep_text, *keep]
 
     def run(batches):
         for batch in batches:
-            for block in blocks(batch.column(1)):
+            for block in blocks(batch.column("text")):
                 data = LOWER[block.data]
                 begin, end = word_bounds(data, ALNUM_WORDS)
                 row = block.row_of(begin)
                 offs = runs_per_row(row, block.n)
                 covered = np.zeros(len(begin), dtype=bool)
-                found = batch.column(2).slice(block.lo, block.n).to_pylist()
-                ids = [x or [] for x in batch.column(3).slice(block.lo, block.n).to_pylist()]
+                found = batch.column("hits").slice(block.lo, block.n).to_pylist()
+                ids = [x or [] for x in batch.column("ids").slice(block.lo, block.n).to_pylist()]
                 spans: list[list] = [[] for _ in range(block.n)]
                 for r, hit in enumerate(found):
                     for x in hit or ():
@@ -202,19 +204,19 @@ def _joined(table: DataFrame, items: DataFrame, window: int, keep_text: bool) ->
                         c = np.diff(covered[offs[r] : offs[r + 1]].astype(np.int8), prepend=0, append=0)
                         spans[r] = [(int(begin[offs[r] + a] - block.starts[r]), int(end[offs[r] + b - 1] - block.starts[r])) for a, b in zip(np.flatnonzero(c == 1), np.flatnonzero(c == -1))]
                 made = {"n_words": np.diff(offs), "n_hit": np.bincount(row[covered], minlength=block.n), "items": ids, "n_items": [len(x) for x in ids], "spans": spans}
-                kept = [batch.column(i).slice(block.lo, block.n) for i in range(1 + keep_text)]
+                kept = [batch.column(c).slice(block.lo, block.n) for c in columns]
                 yield pa.RecordBatch.from_arrays(kept + _columns(made), names=names)
 
-    kind = dict(table.dtypes)["doc_id"]
-    full = ", ".join([f"doc_id {kind}"] + ["text string"] * keep_text + [OUT])
+    kinds = dict(table.dtypes)
+    full = ", ".join([f"`{c}` {kinds[c]}" for c in columns] + [OUT])
     names = T._parse_datatype_string(full).fieldNames()
-    return merged.select("doc_id", "text", "hits", "ids").mapInArrow(run, full)
+    return merged.select("doc_id", "text", *keep, "hits", "ids").mapInArrow(run, full)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, max_share: float = 0.5, **names) -> DataFrame:
     """Documents with hit spans cut out; a document goes when more than ``max_share`` of its words are hit.
 
-    Returns doc_id, text (cleaned) and the counts; cut spans leave one space.
+    Returns doc_id, text (cleaned), kept columns and the counts; cut spans leave one space.
     """
     found = find_contamination(docs, benchmark, keep_text=True, **names)
 
