@@ -7,7 +7,9 @@
    most others over all its bands.
 3. Links give components.  Where a bucket still holds several components among its
    other members, those outside its largest component are compared with all its
-   members in blocks, by signature and then on full sets, so no link is lost.
+   members in blocks, by signature and then on full sets: for a few rounds each only
+   with the most similar ones, which joins most to the group, then the rest with
+   all, so no link is lost.
 """
 
 from __future__ import annotations
@@ -24,8 +26,10 @@ from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, window_hash,
 SHINGLE = 5
 SLOTS, BAND_ROWS = 128, 4
 BLOCK_MEMBERS = 256
-#: Residual pairs whose signatures agree in fewer slots are no links: 0.85 less ten standard deviations and more.
-MIN_AGREEMENT = 0.55
+#: Pairs whose signatures agree in fewer slots are no links: 0.85 less more than five standard deviations.
+MIN_AGREEMENT = 0.68
+#: Rounds in which each document left over asks only the few members most like it, and how many.
+NEAREST_ROUNDS, NEAREST = 3, 3
 ELEMENT_BITS = 54
 _CHUNK = 32_768
 
@@ -187,8 +191,11 @@ def _fits(a: str, b: str, percent: int):
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
-def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
-    """Pairs of different components that share a bucket, neither its leader, whose signatures may be similar enough."""
+def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, reps: DataFrame, percent: int, nearest: int | None) -> DataFrame:
+    """Pairs of different components that share a bucket, neither its leader, whose signatures may be similar enough.
+
+    With ``nearest`` each asking document names only so many in each block.
+    """
     kind = dict(members.dtypes)["id"]
     own = members.join(leaders, "key").where("id <> leader").select("key", "id", "n")
     named = own.join(labels.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
@@ -211,7 +218,12 @@ def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, r
         for q in np.flatnonzero(asks):
             other = everyone[comp[everyone] != comp[q]]
             other = other[100 * np.minimum(n[other], n[q]) >= percent * np.maximum(n[other], n[q])]
-            near = other[(slots[other] == slots[q]).mean(axis=1) >= MIN_AGREEMENT] if len(other) else other
+            if not len(other):
+                continue
+            alike = (slots[other] == slots[q]).mean(axis=1)
+            near = other[alike >= MIN_AGREEMENT]
+            if nearest is not None and len(near) > nearest:
+                near = other[np.argsort(-alike, kind="stable")[:nearest]]
             for o in near:
                 x, y = ids[q], ids[o]
                 a_out.append(min(x, y))
@@ -244,11 +256,20 @@ def near_duplicates(docs: DataFrame, percent: int = 85, doc_id: str = "doc_id",
     sets = stage(_sets(table, members.select("id").distinct()).dropDuplicates(["id"]), "op3")
     links = stage(_verified(pairs, sets, percent), "op3")
     labels = components(links)
-    more = stage(_residual_pairs(members, leaders, labels, reps, percent), "op3")
-    if not more.isEmpty():
+    nearest, rounds = NEAREST, 0
+    while True:
+        more = stage(_residual_pairs(members, leaders, labels, reps, percent, nearest), "op3")
+        if more.isEmpty():
+            break
         extra = stage(_verified(more, sets, percent), "op3")
+        rounds += 1
         if not extra.isEmpty():
-            labels = components(links.unionByName(extra))
+            links = links.unionByName(extra)
+            labels = components(links)
+        if nearest is None:
+            break  # every pair across components has been decided
+        if extra.isEmpty() or rounds == NEAREST_ROUNDS:
+            nearest = None
     member_of = known.select("doc_id", "digest").join(classes.select("digest", "rep"), "digest")
     named = member_of.join(labels.select(F.col("id").alias("rep"), "component"), "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("component", "rep")).alias("component"))
     out = features.select("doc_id", "n_shingles").join(named, "doc_id", "left").withColumn("component_id", F.coalesce("component", "doc_id"))
