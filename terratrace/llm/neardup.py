@@ -7,9 +7,8 @@
    most others over all its bands.
 3. Links give components.  Where a bucket still holds several components among its
    other members, those outside its largest component are compared with all its
-   members in blocks, by signature and then on full sets: for a few rounds each only
-   with the most similar ones, which joins most to the group, then the rest with
-   all, so no link is lost.
+   members in blocks: products of presence matrices give all intersections, and
+   links that join components are confirmed on full sets, so no link is lost.
 """
 
 from __future__ import annotations
@@ -26,10 +25,10 @@ from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, window_hash,
 SHINGLE = 5
 SLOTS, BAND_ROWS = 128, 4
 BLOCK_MEMBERS = 256
-#: Pairs whose signatures agree in fewer slots are no links: 0.85 less more than five standard deviations.
-MIN_AGREEMENT = 0.68
-#: Rounds in which each document left over asks only the few members most like it, and how many.
-NEAREST_ROUNDS, NEAREST = 3, 3
+#: Counts on 32-bit elements may be off by so many; pairs that near to the limit are decided on full sets.
+DOUBT = 2
+#: Distinct shingles that one product of presence matrices covers.
+VOCABULARY = 16_384
 ELEMENT_BITS = 54
 _CHUNK = 32_768
 
@@ -125,7 +124,7 @@ def band_keys(sig: np.ndarray, rows: int = BAND_ROWS) -> np.ndarray:
 
 
 def document_features(docs: DataFrame) -> DataFrame:
-    """doc_id, n_shingles, digest of the set, band keys and 16-bit slots; the last three null for empty sets."""
+    """doc_id, n_shingles, digest of the set and band keys; the last two null for empty sets."""
 
     def run(batches):
         import xxhash
@@ -135,17 +134,16 @@ def document_features(docs: DataFrame) -> DataFrame:
                 elements, offsets = shingle_sets(block)
                 sig = super_minhash(elements, offsets)
                 keys = band_keys(sig)
-                short = (mix64(sig) & np.uint64(0xFFFF)).astype(np.uint16)
                 sizes = np.diff(offsets)
                 some = sizes > 0
                 digest = [xxhash.xxh3_128_digest(elements[offsets[k] : offsets[k + 1]].tobytes()) if some[k] else None for k in range(block.n)]
                 bands = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.where(some, keys.shape[1], 0))]).astype(np.int32)), pa.array(keys[some].ravel()), mask=pa.array(~some))
                 yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(block.lo, block.n), pa.array(sizes.astype(np.int64)), pa.array(digest, type=pa.binary()), bands, pa.array([short[k].tobytes() if some[k] else None for k in range(block.n)], type=pa.binary())],
-                    names=["doc_id", "n_shingles", "digest", "bands", "slots"],
+                    [batch.column(0).slice(block.lo, block.n), pa.array(sizes.astype(np.int64)), pa.array(digest, type=pa.binary()), bands],
+                    names=["doc_id", "n_shingles", "digest", "bands"],
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, bands array<bigint>, slots binary")
+    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, bands array<bigint>")
 
 
 def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -191,44 +189,76 @@ def _fits(a: str, b: str, percent: int):
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
 
 
-def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, reps: DataFrame, percent: int, nearest: int | None) -> DataFrame:
-    """Pairs of different components that share a bucket, neither its leader, whose signatures may be similar enough.
-
-    With ``nearest`` each asking document names only so many in each block.
-    """
+def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all intersections of two lists of sets (sorted arrays)."""
+    out = np.zeros((len(left), len(right)), dtype=np.float32)
+    words = np.unique(np.concatenate(left)) if left else np.zeros(0, np.uint32)
+    row_l, at_l = np.repeat(np.arange(len(left)), [len(x) for x in left]), np.searchsorted(words, np.concatenate(left))
+    flat = np.concatenate(right)
+    at_r = np.searchsorted(words, flat)
+    at_r[at_r == len(words)] = 0
+    known = words[at_r] == flat
+    row_r, at_r = np.repeat(np.arange(len(right)), [len(x) for x in right])[known], at_r[known]
+    for lo in range(0, len(words), VOCABULARY):
+        width = min(VOCABULARY, len(words) - lo)
+        parts = []
+        for n, row, at in ((len(left), row_l, at_l), (len(right), row_r, at_r)):
+            m = np.zeros((n, width), dtype=np.float32)
+            own = (at >= lo) & (at < lo + width)
+            m[row[own], at[own] - lo] = 1
+            parts.append(m)
+        out += parts[0] @ parts[1].T
+    return out
+
+
+def joining_links(asks: np.ndarray, comp: np.ndarray, n: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
+    """Pairs (asking row, other row) that join components: certain links as a spanning forest, doubtful ones all."""
+    ask, rest = np.flatnonzero(asks), np.flatnonzero(~asks)
+    if not len(ask) or not len(rest):
+        return []
+    common = overlaps([sets[i] for i in ask], [sets[i] for i in rest])
+    union = n[ask][:, None] + n[rest][None, :] - common
+    apart = comp[ask][:, None] != comp[rest][None, :]
+    sure = apart & (100 * (common - DOUBT) >= percent * (union + DOUBT))
+    maybe = apart & ~sure & (100 * (common + DOUBT) >= percent * (union - DOUBT))
+    out = [(int(ask[i]), int(rest[j])) for i, j in zip(*np.nonzero(maybe))]
+    root = comp.copy()
+    for i in np.flatnonzero(sure.any(axis=1)):
+        others = rest[sure[i]]
+        _, first = np.unique(root[others], return_index=True)
+        for j in others[first]:
+            if root[j] != root[ask[i]]:
+                root[root == root[j]] = root[ask[i]]
+                out.append((int(ask[i]), int(j)))
+    return out
+
+
+def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs of different components that share a bucket, neither its leader, and join components if confirmed."""
     kind = dict(members.dtypes)["id"]
     own = members.join(leaders, "key").where("id <> leader").select("key", "id", "n")
     named = own.join(labels.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
     per = named.groupBy("key", "component").agg(F.count(F.lit(1)).alias("k"))
     mixed = per.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("most")).where("kinds > 1")
     mixed = mixed.select("key", F.col("most.component").alias("main"), F.ceil(F.col("all") / BLOCK_MEMBERS).cast("int").alias("na"), F.ceil((F.col("all") - F.col("most.k")) / BLOCK_MEMBERS).cast("int").alias("nr"))
-    rows = named.join(mixed, "key").join(reps.select(F.col("rep").alias("id"), "slots"), "id")
+
+    def shorten(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([np.unique(np.frombuffer(b.as_buffer(), dtype=np.uint64).astype(np.uint32)).tobytes() for b in batch.column(1)], type=pa.binary())], names=["id", "words"])
+
+    rows = named.join(mixed, "key").join(sets.select("id", "elements").mapInArrow(shorten, f"id {kind}, words binary"), "id")
     spread = F.xxhash64("id")
-    everyone = rows.select("key", F.explode(F.sequence(F.lit(0), F.col("nr") - 1)).alias("rb"), F.pmod(spread, F.col("na")).cast("int").alias("ab"), F.lit(False).alias("asks"), "id", "component", "n", "slots")
-    askers = rows.where(F.col("component") != F.col("main")).select("key", F.pmod(spread, F.col("nr")).cast("int").alias("rb"), F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), F.lit(True).alias("asks"), "id", "component", "n", "slots")
+    everyone = rows.select("key", F.explode(F.sequence(F.lit(0), F.col("nr") - 1)).alias("rb"), F.pmod(spread, F.col("na")).cast("int").alias("ab"), F.lit(False).alias("asks"), "id", "component", "n", "words")
+    askers = rows.where(F.col("component") != F.col("main")).select("key", F.pmod(spread, F.col("nr")).cast("int").alias("rb"), F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), F.lit(True).alias("asks"), "id", "component", "n", "words")
 
     def compare(table: pa.Table) -> pa.Table:
-        asks = table.column("asks").to_numpy(zero_copy_only=False).astype(bool)
-        ids = np.array(table.column("id").to_pylist(), dtype=object)
-        comp = np.unique(np.array(table.column("component").to_pylist(), dtype=object), return_inverse=True)[1]
-        n = table.column("n").to_numpy()
-        slots = np.stack([np.frombuffer(x, dtype=np.uint16) for x in table.column("slots").to_pylist()])
-        a_out, b_out = [], []
-        everyone = np.flatnonzero(~asks)
-        for q in np.flatnonzero(asks):
-            other = everyone[comp[everyone] != comp[q]]
-            other = other[100 * np.minimum(n[other], n[q]) >= percent * np.maximum(n[other], n[q])]
-            if not len(other):
-                continue
-            alike = (slots[other] == slots[q]).mean(axis=1)
-            near = other[alike >= MIN_AGREEMENT]
-            if nearest is not None and len(near) > nearest:
-                near = other[np.argsort(-alike, kind="stable")[:nearest]]
-            for o in near:
-                x, y = ids[q], ids[o]
-                a_out.append(min(x, y))
-                b_out.append(max(x, y))
-        return pa.table({"a": pa.array(a_out, type=table.column("id").type), "b": pa.array(b_out, type=table.column("id").type)})
+        ids = table.column("id").to_pylist()
+        comp = np.unique(table.column("component").to_numpy(), return_inverse=True)[1]
+        words = [np.frombuffer(x, dtype=np.uint32) for x in table.column("words").to_pylist()]
+        found = joining_links(table.column("asks").to_numpy().astype(bool), comp, table.column("n").to_numpy(), words, percent)
+        pairs = {(min(ids[i], ids[j]), max(ids[i], ids[j])) for i, j in found}
+        kind = table.column("id").type
+        return pa.table({"a": pa.array([p[0] for p in pairs], type=kind), "b": pa.array([p[1] for p in pairs], type=kind)})
 
     return everyone.unionByName(askers).groupBy("key", "rb", "ab").applyInArrow(compare, f"a {kind}, b {kind}").distinct()
 
@@ -244,8 +274,8 @@ def near_duplicates(docs: DataFrame, percent: int = 85, doc_id: str = "doc_id",
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
     features = stage(document_features(table), "op3")
     known = features.where("digest is not null and doc_id is not null")
-    classes = stage(known.groupBy("digest").agg(F.min(F.struct("doc_id", "n_shingles", "bands", "slots")).alias("m")).select("digest", F.col("m.doc_id").alias("rep"), F.col("m.n_shingles").alias("n"), "m.bands", "m.slots"), "op3")
-    reps = classes.select("rep", "n", "bands", "slots")
+    classes = stage(known.groupBy("digest").agg(F.min(F.struct("doc_id", "n_shingles", "bands")).alias("m")).select("digest", F.col("m.doc_id").alias("rep"), F.col("m.n_shingles").alias("n"), "m.bands"), "op3")
+    reps = classes.select("rep", "n", "bands")
     banded = reps.select(F.explode("bands").alias("key"), F.col("rep").alias("id"), "n")
     shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = stage(banded.join(shared, "key"), "op3")
@@ -256,20 +286,11 @@ def near_duplicates(docs: DataFrame, percent: int = 85, doc_id: str = "doc_id",
     sets = stage(_sets(table, members.select("id").distinct()).dropDuplicates(["id"]), "op3")
     links = stage(_verified(pairs, sets, percent), "op3")
     labels = components(links)
-    nearest, rounds = NEAREST, 0
-    while True:
-        more = stage(_residual_pairs(members, leaders, labels, reps, percent, nearest), "op3")
-        if more.isEmpty():
-            break
+    more = stage(_residual_pairs(members, leaders, labels, sets, percent), "op3")
+    if not more.isEmpty():
         extra = stage(_verified(more, sets, percent), "op3")
-        rounds += 1
         if not extra.isEmpty():
-            links = links.unionByName(extra)
-            labels = components(links)
-        if nearest is None:
-            break  # every pair across components has been decided
-        if extra.isEmpty() or rounds == NEAREST_ROUNDS:
-            nearest = None
+            labels = components(links.unionByName(extra))
     member_of = known.select("doc_id", "digest").join(classes.select("digest", "rep"), "digest")
     named = member_of.join(labels.select(F.col("id").alias("rep"), "component"), "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("component", "rep")).alias("component"))
     out = features.select("doc_id", "n_shingles").join(named, "doc_id", "left").withColumn("component_id", F.coalesce("component", "doc_id"))
