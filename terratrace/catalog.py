@@ -478,7 +478,7 @@ def _register_sql(n: int, f: float, half: bool = False) -> str:
 
 for _n, _f in ((20, 2.0), (40, 0.5)):
     register(f"register_{_n}", _register_sql(_n, _f))(lambda spark, d, n=_n, f=_f: _register(spark, d, n, f))
-register("register_half_cell", _register_sql(14, 3.0, True))(lambda spark, d: _register(spark, d, 14, 3.0, True))
+register("register_half_cell", _register_sql(20, 2.5, True))(lambda spark, d: _register(spark, d, 20, 2.5, True))
 
 
 def random_corners(height: int, width: int, n: int = 10, size: int = 20) -> list[tuple[int, int]]:

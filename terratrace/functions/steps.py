@@ -49,7 +49,7 @@ def profile_of(points: Column) -> Column:
 
     def step(a, b):
         length = step_length(b["x"] - a["x"], b["y"] - a["y"])
-        return F.when(b.isNotNull(), F.struct(slope(a["z"], b["z"], length).alias("s"), length.alias("l")))
+        return F.when(b.isNotNull(), F.named_struct(F.lit("s"), slope(a["z"], b["z"], length), F.lit("l"), length))
 
     return F.filter(F.zip_with(points, follow, step), lambda v: v.isNotNull())
 
@@ -60,7 +60,7 @@ def prefix(profile: Column, i) -> Column:
 
 def reverse_profile(profile: Column) -> Column:
     """The profile of the path walked backwards."""
-    return F.reverse(F.transform(profile, lambda v: F.struct((-v["s"]).alias("s"), v["l"].alias("l"))))
+    return F.reverse(F.transform(profile, lambda v: F.named_struct(F.lit("s"), -v["s"], F.lit("l"), v["l"])))
 
 
 def reverse_path(points: Column) -> Column:
