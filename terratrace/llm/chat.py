@@ -107,11 +107,12 @@ def format_conversations(rows: DataFrame, conv_id: str = "conv_id", turn: str =
     )
     gathered = table.groupBy("conv_id").agg(F.sort_array(F.collect_list(F.struct("turn", "role", "text"))).alias("t")).select("conv_id", pairs(F.col("t")).alias("source"))
     plain = gathered.withColumn("plain", render(F.col("source"), False))
-    tried = plain.withColumn("clean", F.coalesce(pairs(parse(F.col("plain"))) == F.col("source"), F.lit(False)))
+    tried = plain.withColumn("tried", parse(F.col("plain"))).withColumn("clean", F.coalesce(pairs(F.col("tried")) == F.col("source"), F.lit(False)))
     formatted = tried.select(
-        "conv_id", "source", (~F.col("clean")).alias("escaped"), F.when(F.col("clean"), F.col("plain")).otherwise(render(F.col("source"), True)).alias("formatted")
+        "conv_id", "source", "tried", (~F.col("clean")).alias("escaped"), F.when(F.col("clean"), F.col("plain")).otherwise(render(F.col("source"), True)).alias("formatted")
     )
-    read = formatted.withColumn("turns", parse(F.col("formatted")))
+    # The plain text has been read back already; an escaped one is read back here.
+    read = formatted.withColumn("turns", F.when(F.col("escaped"), parse(F.col("formatted"))).otherwise(F.col("tried")))
     spoken = F.filter("turns", lambda t: t["role"] == "assistant")
     return read.select(
         "conv_id",
