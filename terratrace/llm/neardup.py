@@ -241,6 +241,7 @@ def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, s
     per = named.groupBy("key", "component").agg(F.count(F.lit(1)).alias("k"))
     mixed = per.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("most")).where("kinds > 1")
     mixed = mixed.select("key", F.col("most.component").alias("main"), F.ceil(F.col("all") / BLOCK_MEMBERS).cast("int").alias("na"), F.ceil((F.col("all") - F.col("most.k")) / BLOCK_MEMBERS).cast("int").alias("nr"))
+    mixed = stage(mixed, "op3")  # so that the join below reads plain shuffles, which Spark can split at a hot bucket
 
     def shorten(batches):
         for batch in batches:
