@@ -15,6 +15,8 @@ SIZES = range(3, 7)
 PER_CLASS = 4000
 FEATURES = 1500
 SMOOTH = 1.0
+#: Text that the fit scans at once on the driver; only chosen grams of it are kept.
+FIT_BLOCK_BYTES = 1 << 18
 
 
 def fit(texts: list[str], labels: np.ndarray, bits: int = BITS, sizes: range = SIZES, features: int = FEATURES, l2: float = 1e-3) -> tuple[np.ndarray, float]:
@@ -26,26 +28,31 @@ def fit(texts: list[str], labels: np.ndarray, bits: int = BITS, sizes: range = S
     weights = np.zeros(1 << bits, dtype=np.float32)
     if not len(labels) or labels.min() == labels.max():
         return weights, (30.0 if len(labels) and labels.min() == 1 else -30.0) if len(labels) else 0.0
-    rows, cols, done = [], [], 0
-    for block in blocks(pa.array(texts, type=pa.large_string())):
-        keys = gram_keys(block, LOWER[block.data], sizes, bits)
-        rows.append((keys >> np.uint32(bits)).astype(np.int64) + done)
-        cols.append((keys & np.uint32((1 << bits) - 1)).astype(np.int64))
-        done += block.n
-    row, col = np.concatenate(rows), np.concatenate(cols)
-    y = labels.astype(float)
+    mask, y = np.uint32((1 << bits) - 1), labels.astype(float)
+
+    def grams():
+        """Row and gram of each pair, a small block at a time."""
+        done = 0
+        for block in blocks(pa.array(texts, type=pa.large_string()), max_bytes=FIT_BLOCK_BYTES):
+            keys = gram_keys(block, LOWER[block.data], sizes, bits)
+            yield (keys >> np.uint32(bits)).astype(np.int64) + done, keys & mask
+            done += block.n
+
     n1, n0 = y.sum(), len(y) - y.sum()
-    pos = np.bincount(col, y[row], 1 << bits)
-    neg = np.bincount(col, 1 - y[row], 1 << bits)
+    pos, neg = np.zeros(1 << bits), np.zeros(1 << bits)
+    for row, col in grams():
+        mine = y[row] == 1
+        pos += np.bincount(col[mine], minlength=1 << bits)
+        neg += np.bincount(col[~mine], minlength=1 << bits)
     p, q = (pos + SMOOTH) / (n1 + 2 * SMOOTH), (neg + SMOOTH) / (n0 + 2 * SMOOTH)
     ratio = np.log(p / q)
     m = (pos + neg + 2 * SMOOTH) / (n1 + n0 + 4 * SMOOTH)
     gain = n1 * (p * np.log(p / m) + (1 - p) * np.log((1 - p) / (1 - m))) + n0 * (q * np.log(q / m) + (1 - q) * np.log((1 - q) / (1 - m)))
     chosen = np.argsort(-gain, kind="stable")[:features]
-    place = np.full(1 << bits, -1)
+    place = np.full(1 << bits, -1, dtype=np.int32)
     place[chosen] = np.arange(len(chosen))
-    keep = place[col] >= 0
-    row, k = row[keep], place[col[keep]]
+    kept = [(row[at], place[col[at]]) for row, col in grams() for at in [place[col] >= 0]]
+    row, k = np.concatenate([r for r, _ in kept]), np.concatenate([c for _, c in kept])
     w, b = logistic_fit(row, k, ratio[chosen][k], y, np.where(y == 1, 0.5 / n1, 0.5 / n0), len(chosen), l2)
     weights[chosen] = w * ratio[chosen]
     return weights, float(b)
