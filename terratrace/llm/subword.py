@@ -22,7 +22,8 @@ from .textscan import blocks
 SPACE = "▁"
 NONE = np.int32(1 << 30)
 MATRIX_CHARS = 40
-MEMO_SEGMENTS = 300_000
+MEMO_SEGMENTS = 150_000
+BLOCK_BYTES = 2 << 20
 
 
 class MergeVocabulary:
@@ -291,7 +292,7 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
         coder, seen = Encoder(v), 0
         end = str(v.eos)
         for batch in batches:
-            for block in blocks(batch.column(len(keep))):
+            for block in blocks(batch.column(len(keep)), BLOCK_BYTES):
                 texts = [block.raw[a : a + n].tobytes().decode() for a, n in zip(np.cumsum(block.sizes) - block.sizes, block.sizes)]
                 got = coder.encode(texts)
                 if check_every:
