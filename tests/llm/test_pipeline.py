@@ -24,7 +24,7 @@ def test_stages(spark, tmp_path):
             assert set(after) == {r.doc_id for r in neardup.near_duplicates(docs).where("kept").collect()}
             assert all(after[i] == before[i] for i in after)
         elif name == "repeated_passages":
-            want = {r.doc_id: r for r in repeats.remove_repeats(docs, as_text=True).collect()}
+            want = {r.doc_id: r for r in repeats.remove_repeats(docs, length=280, reach=140, as_text=True).collect()}
             assert set(after) == set(before) and all(after[i].text == want[i].kept for i in after)
         elif name == "decontamination":
             assert decontam.find_contamination(out, spark.read.parquet(f"{SF}/benchmark.parquet")).where("n_hit > 0").count() <= 1
