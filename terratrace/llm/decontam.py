@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
 from .staging import stage
-from .textscan import ALNUM_WORDS, LOWER, RangeHash, blocks, runs_per_row, window_hash, word_bounds
+from .textscan import ALNUM_WORDS, LOWER, RangeHash, blocks, runs_per_row, trimmed, window_hash, word_bounds
 
 WINDOW = 10
 #: Largest benchmark text (bytes) whose windows are broadcast; beyond it, windows are joined.
@@ -142,7 +142,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     kinds = dict(table.dtypes)
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in kept] + [OUT])
     names = T._parse_datatype_string(schema).fieldNames()
-    return table.mapInArrow(run, schema)
+    return table.mapInArrow(trimmed(run), schema)
 
 
 def _windows_of(column, window: int):
@@ -210,7 +210,7 @@ def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], ke
     kinds = dict(table.dtypes)
     full = ", ".join([f"`{c}` {kinds[c]}" for c in columns] + [OUT])
     names = T._parse_datatype_string(full).fieldNames()
-    return merged.select("doc_id", "text", *keep, "hits", "ids").mapInArrow(run, full)
+    return merged.select("doc_id", "text", *keep, "hits", "ids").mapInArrow(trimmed(run), full)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, max_share: float = 0.5, **names) -> DataFrame:
@@ -236,4 +236,4 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, max_share: float = 0.5,
             yield batch.set_column(batch.schema.get_field_index("text"), "text", pa.array(out, type=pa.string()))
 
     kept = found.where(F.col("n_hit") <= max_share * F.col("n_words"))
-    return kept.mapInArrow(run, kept.schema)
+    return kept.mapInArrow(trimmed(run), kept.schema)

@@ -16,7 +16,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .learning import gram_keys, held_out, labelled_sample, sampled_documents
-from .textscan import LOWER, blocks, class_table
+from .textscan import LOWER, blocks, class_table, trimmed
 
 BITS = 16
 SIZES = range(1, 4)
@@ -111,5 +111,5 @@ def identify(docs: DataFrame, modulus: int = 3, remainder: int = 1, per_class: i
                     said, score = ["und"] * block.n, np.zeros(block.n)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(block.lo, block.n), pa.array(said, type=pa.string()), pa.array(score)], names=["doc_id", "lang_pred", "score"])
 
-    out = table.mapInArrow(run, f"doc_id {dict(table.dtypes)['doc_id']}, lang_pred string, score double")
+    out = table.mapInArrow(trimmed(run), f"doc_id {dict(table.dtypes)['doc_id']}, lang_pred string, score double")
     return out.select("doc_id", held_out(F.col("doc_id"), modulus, remainder).alias("held_out"), "lang_pred", "score")

@@ -20,7 +20,7 @@ from pyspark.sql import functions as F
 
 from .graph import components
 from .staging import stage
-from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, window_hash, word_bounds
+from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, trimmed, window_hash, word_bounds
 
 SHINGLE = 5
 SLOTS, BAND_ROWS = 128, 4
@@ -143,7 +143,7 @@ def document_features(docs: DataFrame) -> DataFrame:
                     names=["doc_id", "n_shingles", "digest", "bands"],
                 )
 
-    return docs.select("doc_id", "text").mapInArrow(run, f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, bands array<bigint>")
+    return docs.select("doc_id", "text").mapInArrow(trimmed(run), f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, bands array<bigint>")
 
 
 def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
@@ -158,7 +158,7 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
                 )
 
     own = docs.select(F.col("doc_id").alias("id"), "text").join(ids, "id", "left_semi")
-    return own.mapInArrow(run, f"id {dict(docs.dtypes)['doc_id']}, elements binary")
+    return own.mapInArrow(trimmed(run), f"id {dict(docs.dtypes)['doc_id']}, elements binary")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
@@ -181,7 +181,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
         return [np.frombuffer(b.as_buffer(), dtype=np.uint64) for b in column]
 
     joined = pairs.join(sets.select(F.col("id").alias("a"), F.col("elements").alias("ea")), "a").join(sets.select(F.col("id").alias("b"), F.col("elements").alias("eb")), "b")
-    return joined.select("a", "b", "ea", "eb").mapInArrow(run, f"a {kind}, b {kind}")
+    return joined.select("a", "b", "ea", "eb").mapInArrow(trimmed(run), f"a {kind}, b {kind}")
 
 
 def _fits(a: str, b: str, percent: int):

@@ -11,7 +11,7 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 
-from .textscan import ALNUM_WORDS, LOWER, blocks, runs_per_row, word_bounds
+from .textscan import ALNUM_WORDS, LOWER, blocks, runs_per_row, trimmed, word_bounds
 
 #: Base phrases and their labels.
 BASE = {"mit license": "mit", "apache license": "apache", "general public license": "gpl"}
@@ -138,4 +138,4 @@ def scan_licences(docs: DataFrame, keep: list[str], text: str = "text", base: di
                     names=names,
                 )
 
-    return docs.select(*keep, text).mapInArrow(run, ", ".join([f"`{c}` {kinds[c]}" for c in keep] + [OUT]))
+    return docs.select(*keep, text).mapInArrow(trimmed(run), ", ".join([f"`{c}` {kinds[c]}" for c in keep] + [OUT]))

@@ -22,7 +22,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .staging import stage, unstage
-from .textscan import BYTE_CODE, MULT, RangeHash, blocks, mix64
+from .textscan import BYTE_CODE, MULT, RangeHash, blocks, mix64, trimmed
 
 LENGTH = 400
 REACH, GRAM = 192, 16
@@ -85,7 +85,7 @@ def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool) ->
                 )
 
     schema = "core bigint" if only_core else "did bigint, th int, lo int, size int, core bigint, whole bigint"
-    return docs.select("did", "th", "text").mapInArrow(run, schema)
+    return docs.select("did", "th", "text").mapInArrow(trimmed(run), schema)
 
 
 def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
@@ -112,7 +112,7 @@ def _window_hashes(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame
 
     per = wanted.groupBy("did", "th").agg(F.collect_list(F.struct("core", "whole", "k", "lo", "size")).alias("items"))
     # One text per key: rows that repeat a document hold the same windows.
-    return docs.select("did", "th", "text").join(per, ["did", "th"]).select("text", "items").mapInArrow(run, "core bigint, whole bigint, k bigint, windows array<bigint>").dropDuplicates(["core", "whole"])
+    return docs.select("did", "th", "text").join(per, ["did", "th"]).select("text", "items").mapInArrow(trimmed(run), "core bigint, whole bigint, k bigint, windows array<bigint>").dropDuplicates(["core", "whole"])
 
 
 def _repeated_windows(hashed: DataFrame, group: int) -> DataFrame:
@@ -214,4 +214,4 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
 
     joined = keyed.join(spans, ["did", "th"], "left").select("doc_id", *keep, "text", "spans")
     head = ", ".join(f"`{c}` {kinds[c]}" for c in ["doc_id", *keep])
-    return joined.mapInArrow(run, head + ", n_bytes bigint, n_removed bigint, spans array<struct<begin:bigint,end:bigint>>, kept " + ("string" if as_text else "binary"))
+    return joined.mapInArrow(trimmed(run), head + ", n_bytes bigint, n_removed bigint, spans array<struct<begin:bigint,end:bigint>>, kept " + ("string" if as_text else "binary"))

@@ -17,7 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textscan import blocks
+from .textscan import blocks, trimmed
 
 SPACE = "▁"
 NONE = np.int32(1 << 30)
@@ -309,7 +309,7 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
                 )
 
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in keep] + ["n_tokens bigint, ids_text string, decoded string"])
-    return docs.select(*keep, text).mapInArrow(run, schema)
+    return docs.select(*keep, text).mapInArrow(trimmed(run), schema)
 
 
 def decode_documents(encoded: DataFrame, model_path: str, keep: list[str], ids: str = "ids_text") -> DataFrame:
@@ -324,7 +324,7 @@ def decode_documents(encoded: DataFrame, model_path: str, keep: list[str], ids:
             texts = [v.decode([int(i) for i in (x or "").split()]) for x in batch.column(len(keep)).to_pylist()]
             yield pa.RecordBatch.from_arrays([batch.column(i) for i in range(len(keep))] + [pa.array(texts, type=pa.string())], names=[*keep, "decoded"])
 
-    return encoded.select(*keep, ids).mapInArrow(run, ", ".join([f"`{c}` {kinds[c]}" for c in keep] + ["decoded string"]))
+    return encoded.select(*keep, ids).mapInArrow(trimmed(run), ", ".join([f"`{c}` {kinds[c]}" for c in keep] + ["decoded string"]))
 
 
 def ids_array(column):

@@ -156,6 +156,22 @@ def runs_per_row(row_of_word: np.ndarray, n_rows: int) -> np.ndarray:
     return np.searchsorted(row_of_word, np.arange(n_rows + 1))
 
 
+def trimmed(run):
+    """A kernel that gives freed memory back to the system when its task ends, as workers outlive tasks."""
+
+    def wrapped(batches):
+        import ctypes
+
+        yield from run(batches)
+        pa.default_memory_pool().release_unused()
+        try:
+            ctypes.CDLL(None).malloc_trim(0)
+        except AttributeError:
+            pass  # another C library
+
+    return wrapped
+
+
 def scan(table, columns: list[str], kernel, schema: str, text: str = "text"):
     """mapInArrow over the columns and the text; kernel(block) gives a list of new columns.
 
@@ -173,4 +189,4 @@ def scan(table, columns: list[str], kernel, schema: str, text: str = "text"):
     kinds = dict(table.dtypes)
     full = ", ".join([f"`{c}` {kinds[c]}" for c in columns] + [schema])
     names = [f.split()[0].strip("`") for f in full.split(", ")]
-    return table.select(*columns, text).mapInArrow(run, full)
+    return table.select(*columns, text).mapInArrow(trimmed(run), full)

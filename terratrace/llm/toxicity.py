@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .learning import gram_keys, held_out, labelled_sample, logistic_fit, sampled_documents, sigmoid
-from .textscan import LOWER, blocks
+from .textscan import LOWER, blocks, trimmed
 
 BITS = 18
 SIZES = range(3, 7)
@@ -85,5 +85,5 @@ def score_toxicity(docs: DataFrame, labelled: DataFrame, label: str = "toxic", m
                 got = score_block(block, weights, bias, bits, sizes)
                 yield pa.RecordBatch.from_arrays([batch.column(0).slice(block.lo, block.n), pa.array(got)], names=["doc_id", "score"])
 
-    out = table.mapInArrow(run, f"doc_id {dict(table.dtypes)['doc_id']}, score double")
+    out = table.mapInArrow(trimmed(run), f"doc_id {dict(table.dtypes)['doc_id']}, score double")
     return out.select("doc_id", held_out(F.col("doc_id"), modulus, remainder).alias("held_out"), "score", (F.col("score") >= 0.5).cast("int").alias("predicted"))
