@@ -19,7 +19,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graph import components
-from .staging import stage
+from .staging import small_batches, stage
 from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, trimmed, window_hash, word_bounds
 
 SHINGLE = 5
@@ -272,7 +272,12 @@ def near_duplicates(docs: DataFrame, percent: int = 85, doc_id: str = "doc_id",
     a component.  Linking is exact on the sets of 54-bit shingle hashes; candidates
     are found with probability 1 - (1 - 0.85**4)**32, that is all but one in 10**10.
     """
-    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
+    with small_batches(docs.sparkSession):
+        return _near_duplicates(docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")), percent)
+
+
+def _near_duplicates(table: DataFrame, percent: int) -> DataFrame:
+    """All kernels run in here; what is returned is joins of written tables."""
     features = stage(document_features(table), "op3")
     known = features.where("digest is not null and doc_id is not null")
     classes = stage(known.groupBy("digest").agg(F.min(F.struct("doc_id", "n_shingles", "bands")).alias("m")).select("digest", F.col("m.doc_id").alias("rep"), F.col("m.n_shingles").alias("n"), "m.bands"), "op3")

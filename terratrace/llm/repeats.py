@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .staging import stage, unstage
+from .staging import small_batches, stage, unstage
 from .textscan import BYTE_CODE, MULT, RangeHash, blocks, mix64, trimmed
 
 LENGTH = 400
@@ -154,6 +154,11 @@ def _repeated_windows(hashed: DataFrame, group: int) -> DataFrame:
 
 def repeated_spans(docs: DataFrame, length: int = LENGTH, reach: int = REACH, group: int = GROUP_PHRASES) -> DataFrame:
     """did, th and spans (byte begin and end, not yet merged) of docs(did, th, text)."""
+    with small_batches(docs.sparkSession):
+        return _repeated_spans(docs, length, reach, group)
+
+
+def _repeated_spans(docs: DataFrame, length: int, reach: int, group: int) -> DataFrame:
     twice = _phrase_table(docs, length, reach, True).groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core")
     found = stage(_phrase_table(docs, length, reach, False).join(twice, "core", "left_semi"), "op5")
     dictionary = stage(found.groupBy("core", "whole").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("did", "th", "lo", "size")).alias("at")), "op5")
