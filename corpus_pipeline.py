@@ -10,8 +10,8 @@ from terratrace.llm.staging import stage
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 OTHERS = ["lang", "source", "n_chars"]
-#: Repeated passages go from this length on: some fifty words of five or six letters.
-PASSAGE_BYTES = 280
+#: Repeated passages of more than fifty words go.
+PASSAGE_WORDS = 51
 
 
 def _read(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -34,8 +34,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Every document without the bytes under strings of PASSAGE_BYTES that occur elsewhere too."""
-    out = repeats.remove_repeats(docs, keep=OTHERS, length=PASSAGE_BYTES, reach=PASSAGE_BYTES // 2, as_text=True)
+    """Every document without the runs of PASSAGE_WORDS words that occur elsewhere too, however short the words."""
+    out = repeats.remove_repeats(docs, keep=OTHERS, length=PASSAGE_WORDS, reach=PASSAGE_WORDS // 2, as_text=True, words=True)
     text = F.col("kept")
     return out.select("doc_id", text.alias("text"), "lang", "source", F.when(F.col("n_removed") > 0, F.length(text).cast("bigint")).otherwise(F.col("n_chars")).alias("n_chars"))
 

@@ -12,6 +12,9 @@ counted first: cores that occur once end there; phrases that occur twice or more
 are repeated whole; only the windows of the remaining phrases that share a core
 are put into order and compared.  This is the order of the corpus' suffixes cut
 at the repeat length, without sorting what the dictionary already decides.
+
+Units are bytes, or whole words: then lengths and reach count words, and words are
+equal whatever white space parts them.
 """
 
 from __future__ import annotations
@@ -22,17 +25,19 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .staging import small_batches, stage, unstage
-from .textscan import BYTE_CODE, MULT, RangeHash, blocks, mix64, trimmed
+from .textscan import MULT, SPACE_WORDS, RangeHash, blocks, codes, mix64, runs_per_row, trimmed, word_bounds
 
 LENGTH = 400
 REACH, GRAM = 192, 16
+#: Words that the rolling hash covers where units are words.
+WORD_GRAM = 4
 #: Distinct phrases of one core that one task compares; larger cores are compared by a distributed count.
 GROUP_PHRASES = 256
 
 
 def triggers(data: np.ndarray, reach: int, gram: int = GRAM) -> np.ndarray:
     """For each position p: where the rolling hash is least (leftmost) in p .. p + reach - 1."""
-    h, k, m = BYTE_CODE[data], 1, int(MULT)
+    h, k, m = codes(data), 1, int(MULT)
     while k < gram:
         h = h[:-k] * np.uint64(m) + h[k:]
         m, k = m * m % (1 << 64), 2 * k
@@ -47,32 +52,45 @@ def triggers(data: np.ndarray, reach: int, gram: int = GRAM) -> np.ndarray:
     return (best & np.uint64(0xFFFFFFFF)).astype(np.int64)
 
 
-def phrases(block, length: int, reach: int):
+class Units:
+    """The units of a block, bytes or whole words: data, and each row's first unit and number of units."""
+
+    def __init__(self, block, words: bool = False):
+        self.gram = WORD_GRAM if words else GRAM
+        if not words:
+            self.data, self.starts, self.sizes = block.data, block.starts, block.sizes
+            return
+        self.begin, self.end = word_bounds(block.data, SPACE_WORDS)
+        self.data = RangeHash(block.data)(self.begin, self.end)
+        offsets = runs_per_row(block.row_of(self.begin), block.n)
+        self.starts, self.sizes = offsets[:-1], np.diff(offsets)
+
+
+def phrases(units: Units, length: int, reach: int):
     """Rows, first window and number of windows of each phrase, its core and whole hash."""
-    ok = np.flatnonzero(block.sizes >= length)
+    ok = np.flatnonzero(units.sizes >= length)
     if not len(ok):
         return None
-    data = block.data
-    count, start = block.sizes[ok] - length + 1, block.starts[ok]
+    count, start = units.sizes[ok] - length + 1, units.starts[ok]
     at = np.repeat(start - np.concatenate([[0], np.cumsum(count)[:-1]]), count) + np.arange(count.sum())
     row = np.repeat(ok, count)
-    t = triggers(data, reach)[at]
+    t = triggers(units.data, reach, units.gram)[at]
     fresh = np.ones(len(at), dtype=bool)
     fresh[1:] = (t[1:] != t[:-1]) | (row[1:] != row[:-1])
     i = np.flatnonzero(fresh)
     size = np.diff(np.append(i, len(at)))
-    hashes = RangeHash(data)
+    hashes = RangeHash(units.data)
     lo, t = at[i], t[i]
     core = hashes(t, t + length - reach + 1)
     whole = hashes(lo, lo + size + length - 1) + (t - lo).astype(np.uint64)
-    return row[i], lo - block.starts[row[i]], size, core.view(np.int64), whole.view(np.int64)
+    return row[i], lo - units.starts[row[i]], size, core.view(np.int64), whole.view(np.int64)
 
 
-def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool) -> DataFrame:
+def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool, words: bool) -> DataFrame:
     def run(batches):
         for batch in batches:
             for block in blocks(batch.column(2)):
-                got = phrases(block, length, reach)
+                got = phrases(Units(block, words), length, reach)
                 if got is None:
                     continue
                 row, lo, size, core, whole = got
@@ -93,15 +111,16 @@ def _runs(flags: np.ndarray) -> list[tuple[int, int]]:
     return list(zip(np.flatnonzero(step == 1).tolist(), (np.flatnonzero(step == -1) - 1).tolist()))
 
 
-def _window_hashes(docs: DataFrame, wanted: DataFrame, length: int) -> DataFrame:
+def _window_hashes(docs: DataFrame, wanted: DataFrame, length: int, words: bool) -> DataFrame:
     """For each wanted phrase the hashes of its windows: core, whole, k, windows."""
 
     def run(batches):
         for batch in batches:
             for block in blocks(batch.column(0)):
-                hashes = RangeHash(block.data)
+                units = Units(block, words)
+                hashes = RangeHash(units.data)
                 for r, items in enumerate(batch.column(1).slice(block.lo, block.n).to_pylist()):
-                    lo = np.array([x["lo"] for x in items]) + block.starts[r]
+                    lo = np.array([x["lo"] for x in items]) + units.starts[r]
                     size = np.array([x["size"] for x in items])
                     ends = np.cumsum(size)
                     p = np.repeat(lo - (ends - size), size) + np.arange(ends[-1])
@@ -152,19 +171,19 @@ def _repeated_windows(hashed: DataFrame, group: int) -> DataFrame:
     return few.unionByName(many)
 
 
-def repeated_spans(docs: DataFrame, length: int = LENGTH, reach: int = REACH, group: int = GROUP_PHRASES) -> DataFrame:
-    """did, th and spans (byte begin and end, not yet merged) of docs(did, th, text)."""
+def repeated_spans(docs: DataFrame, length: int = LENGTH, reach: int = REACH, group: int = GROUP_PHRASES, words: bool = False) -> DataFrame:
+    """did, th and spans (begin and end in bytes or words, not yet merged) of docs(did, th, text)."""
     with small_batches(docs.sparkSession):
-        return _repeated_spans(docs, length, reach, group)
+        return _repeated_spans(docs, length, reach, group, words)
 
 
-def _repeated_spans(docs: DataFrame, length: int, reach: int, group: int) -> DataFrame:
-    twice = _phrase_table(docs, length, reach, True).groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core")
-    found = stage(_phrase_table(docs, length, reach, False).join(twice, "core", "left_semi"), "op5")
+def _repeated_spans(docs: DataFrame, length: int, reach: int, group: int, words: bool) -> DataFrame:
+    twice = _phrase_table(docs, length, reach, True, words).groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core")
+    found = stage(_phrase_table(docs, length, reach, False, words).join(twice, "core", "left_semi"), "op5")
     dictionary = stage(found.groupBy("core", "whole").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("did", "th", "lo", "size")).alias("at")), "op5")
     per_core = dictionary.groupBy("core").agg(F.count(F.lit(1)).alias("k")).where("k > 1")
     wanted = dictionary.join(per_core, "core").select("core", "whole", "k", "at.*")
-    hashed = stage(_window_hashes(docs, wanted, length), "op5")
+    hashed = stage(_window_hashes(docs, wanted, length, words), "op5")
     whole = dictionary.where("n > 1").select("core", "whole", F.lit(0).alias("i0"), (F.col("at.size") - 1).alias("i1"))
     runs = whole.unionByName(_repeated_windows(hashed, group))
     spans = found.join(runs, ["core", "whole"]).select("did", "th", F.struct((F.col("lo") + F.col("i0")).alias("begin"), (F.col("lo") + F.col("i1") + length).alias("end")).alias("span"))
@@ -173,19 +192,22 @@ def _repeated_spans(docs: DataFrame, length: int, reach: int, group: int) -> Dat
     return out
 
 
-def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int = LENGTH, reach: int = REACH, group: int = GROUP_PHRASES, doc_id: str = "doc_id", text: str = "text", as_text: bool = False) -> DataFrame:
+def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int = LENGTH, reach: int = REACH, group: int = GROUP_PHRASES, doc_id: str = "doc_id", text: str = "text", as_text: bool = False, words: bool = False) -> DataFrame:
     """doc_id, kept columns, n_bytes, n_removed, spans (merged removed byte runs) and kept (remaining bytes).
 
     Every byte covered by a ``length``-byte string that starts at another place too
     is removed.  Null counts as empty; texts shorter than ``length`` stay whole; a
     repeated row is another place.  Ids are integers; a null id is told apart by
     its text.  Equality of strings is that of two independent 64-bit hashes.  With
-    ``as_text`` the column kept is a string; characters cut in two by a span go.
+    ``as_text`` the column kept is a string; characters cut in two by a span go.  With
+    ``words`` the repeat length and reach count whole words, parted by any white space:
+    runs of ``length`` words that start at another place too go, from their first
+    word's first byte to their last word's last.
     """
     keep = keep or []
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
     keyed = table.withColumns({"did": F.coalesce(F.col("doc_id").cast("bigint"), F.lit(-1)), "th": F.hash(F.coalesce("text", F.lit("")))})
-    spans = repeated_spans(keyed, length, reach, group)
+    spans = repeated_spans(keyed, length, reach, group, words)
     kinds = dict(keyed.dtypes)
     n_keep = 1 + len(keep)
 
@@ -195,7 +217,9 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
                 removed, merged, rest = [], [], []
                 raw = block.raw.tobytes()
                 at = 0
-                for n, spans in zip(block.sizes.tolist(), batch.column(n_keep + 1).slice(block.lo, block.n).to_pylist()):
+                found = batch.column(n_keep + 1).slice(block.lo, block.n).to_pylist()
+                units = Units(block, words) if words and any(found) else None
+                for r, (n, spans) in enumerate(zip(block.sizes.tolist(), found)):
                     own, parts, joined = raw[at : at + n], [], []
                     at += n
                     for s in sorted((x["begin"], x["end"]) for x in spans or ()):
@@ -203,6 +227,9 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
                             joined[-1][1] = max(joined[-1][1], s[1])
                         else:
                             joined.append([*s])
+                    if units is not None:
+                        first = units.starts[r]
+                        joined = [(int(units.begin[first + a] - block.starts[r]), int(units.end[first + b - 1] - block.starts[r])) for a, b in joined]
                     last = 0
                     for a, b in joined:
                         parts.append(own[last:a])

@@ -31,6 +31,11 @@ def mix64(h: np.ndarray) -> np.ndarray:
 BYTE_CODE = mix64(np.arange(1, 257, dtype=np.uint64) * MULT)
 
 
+def codes(data: np.ndarray) -> np.ndarray:
+    """64-bit codes of bytes; units that are 64-bit hashes already stay as they are."""
+    return data if data.dtype == np.uint64 else BYTE_CODE[data]
+
+
 def class_table(in_class) -> np.ndarray:
     """256 booleans from a predicate on byte values."""
     return np.array([bool(in_class(b)) for b in range(256)])
@@ -127,12 +132,12 @@ def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
 
 
 class RangeHash:
-    """64-bit polynomial hashes of any byte ranges of a block, from one prefix sum."""
+    """64-bit polynomial hashes of any ranges of bytes (or other units) of a block, from one prefix sum."""
 
     def __init__(self, data: np.ndarray):
         up, self.down = powers(len(data) + 1)
         self.sums = np.zeros(len(data) + 1, dtype=np.uint64)
-        np.cumsum(BYTE_CODE[data] * up[: len(data)], out=self.sums[1:])
+        np.cumsum(codes(data) * up[: len(data)], out=self.sums[1:])
 
     def __call__(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         h = (self.sums[ends] - self.sums[starts]) * self.down[starts]

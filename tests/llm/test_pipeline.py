@@ -1,6 +1,12 @@
 """The pipeline's stages, each judged on its own input."""
 
+import random
+import re
+from collections import Counter
+
 import corpus_pipeline
+import numpy as np
+import pytest
 from pyspark.sql import functions as F
 
 from terratrace.llm import decontam, neardup, repeats, rulefit
@@ -41,3 +47,46 @@ def test_empty_and_odd_documents(spark):
         for name, step in corpus_pipeline.STAGES:
             got = step(spark, frame, SF).count()
             assert got <= frame.count(), name
+
+
+def test_passages_of_51_words_go_however_short(spark):
+    rng = random.Random(5)
+    short, fifty = (" ".join(rng.choice("abcdefgh") for _ in range(n)) for n in (51, 50))
+    wide = " ".join(f"{rng.randrange(10**9):09d}" for _ in range(50))
+    halves = [" ".join(f"{c}{rng.randrange(10**6)}" for _ in range(30)) for c in "pq"]
+
+    def own(i, n=60):
+        return " ".join(f"u{i}v{rng.randrange(10**6)}" for _ in range(n))
+
+    ends = [(own(i), own(i)) for i in range(3)]
+    texts = [f"{a} {short} {b}" for a, b in ends] + [f"{own(i)} {fifty} {own(i)} {wide} {own(i)}" for i in (3, 4)]
+    # Two repeats of 30 words each, side by side in one document only, are no passage of more than 50 words.
+    texts += [f"{own(5)} {halves[0]} {halves[1]} {own(5)}", f"{own(6)} {halves[0]} {own(6)}", f"{own(7)} {halves[1]} {own(7)}"]
+    texts += ["The " + short.replace(" ", "\n") + "\t.", "", None]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t or "")) for i, t in enumerate(texts)], spark.read.parquet(f"{SF}/documents.parquet").schema)
+    got = {r.doc_id: r.text for r in corpus_pipeline.repeated_passages(spark, docs, SF).collect()}
+    assert [got[i] for i in range(3)] == [f"{a}  {b}" for a, b in ends]
+    assert [got[i] for i in range(3, 8)] == texts[3:8] and got[8] == "The \t." and got[9] == ""
+
+
+@pytest.mark.parametrize("length,reach,group", [(51, 25, 256), (51, 25, 1), (9, 4, 2)])
+def test_repeated_words_equal_brute_force(spark, length, reach, group):
+    rng = random.Random(length + group)
+    words = [rng.choice("ab cd éf g".split()) + str(rng.randrange(30)) for _ in range(160)]
+    texts = []
+    for i in range(14):
+        lo, hi = rng.randrange(60), 160 - rng.randrange(60)
+        texts.append(" ".join([f"x{i}y{k}" for k in range(20)] + words[lo:hi] + [f"z{i}y{k}" for k in range(9)]))
+    texts += [texts[0], "the " * 200, " \n" + "\n ".join(words[:70]), "é" * 500, "", None]
+    rows = [[(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", (t or "").encode())] for t in texts]
+    raw = [(t or "").encode() for t in texts]
+    seen = Counter(tuple(raw[d][a:b] for a, b in r[p : p + length]) for d, r in enumerate(rows) for p in range(len(r) - length + 1))
+    docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    out = {r.doc_id: r for r in repeats.remove_repeats(docs, length=length, reach=reach, group=group, words=True).collect()}
+    for d, r in enumerate(rows):
+        gone = np.zeros(len(r) + 1, bool)
+        for p in range(len(r) - length + 1):
+            if seen[tuple(raw[d][a:b] for a, b in r[p : p + length])] > 1:
+                gone[p : p + length] = True
+        want = [(r[a][0], r[b][1]) for a, b in repeats._runs(gone[:-1])]
+        assert [(s.begin, s.end) for s in out[d].spans] == want and out[d].n_removed == sum(b - a for a, b in want), d
