@@ -10,6 +10,8 @@ from terratrace.llm.staging import stage
 
 COLUMNS = ["doc_id", "text", "lang", "source", "n_chars"]
 OTHERS = ["lang", "source", "n_chars"]
+#: Near copies are alike from this Jaccard similarity (of five-word shingles) on; op3's own limit is 85.
+NEAR_PERCENT = 80
 #: Repeated passages of more than fifty words go.
 PASSAGE_WORDS = 51
 
@@ -27,8 +29,12 @@ def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies: the one of smallest id; a repeated row stays once."""
-    gone = neardup.near_duplicates(docs).where(~F.col("kept")).select("doc_id").distinct()
+    """One document of each group of near copies: the one of smallest id; a repeated row stays once.
+
+    Near copies share 80 % of their shingles or more; the bands miss a pair at 0.8 with
+    probability (1 - 0.8**4)**32, some 5 in 10**8.
+    """
+    gone = neardup.near_duplicates(docs, percent=NEAR_PERCENT).where(~F.col("kept")).select("doc_id").distinct()
     left = docs.select(*COLUMNS).join(gone, "doc_id", "left_anti")
     return left.withColumn("th", F.xxhash64("text")).dropDuplicates(["doc_id", "th"]).select(*COLUMNS)
 

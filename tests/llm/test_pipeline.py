@@ -90,3 +90,13 @@ def test_repeated_words_equal_brute_force(spark, length, reach, group):
                 gone[p : p + length] = True
         want = [(r[a][0], r[b][1]) for a, b in repeats._runs(gone[:-1])]
         assert [(s.begin, s.end) for s in out[d].spans] == want and out[d].n_removed == sum(b - a for a, b in want), d
+
+
+def test_near_copies_from_80_percent_on_go(spark):
+    rng = random.Random(8)
+    texts = []
+    for changed in (20, 25):  # of 204 words, at the end: similarity 180/220 = 0.818 and 175/225 = 0.778
+        words = [f"w{rng.randrange(10**9)}" for _ in range(204)]
+        texts += [" ".join(words), " ".join(words[:-changed] + [f"v{rng.randrange(10**9)}" for _ in range(changed)])]
+    docs = spark.createDataFrame([(i, t, "en", "s", len(t)) for i, t in enumerate(texts)], spark.read.parquet(f"{SF}/documents.parquet").schema)
+    assert {r.doc_id for r in corpus_pipeline.near_duplicates(spark, docs, SF).collect()} == {0, 2, 3}
