@@ -29,9 +29,9 @@ def normalised_words(text: str | None) -> list[bytes]:
 class WindowIndex:
     """Hashes of all item windows by window length, and the windows themselves for verification."""
 
-    def __init__(self, items: list[tuple[str, str | None]], window: int = WINDOW):
+    def __init__(self, items: list[tuple[str | None, str | None]], window: int = WINDOW):
         by_size: dict[int, dict[bytes, set[int]]] = {}
-        self.ids: list[str] = []
+        self.ids: list[str | None] = []
         for item, text in items:
             words = normalised_words(text)
             if not words:
@@ -90,7 +90,7 @@ def scan_block(index: WindowIndex, block) -> dict:
     items: list[set] = [set() for _ in range(n)]
     for r, _, _, which in found:
         items[r].update(which)
-    names = [sorted({index.ids[k] for k in x}) for x in items]
+    names = [sorted({index.ids[k] for k in x} - {None}) for x in items]
     spans: list[list[tuple[int, int]]] = [[] for _ in range(n)]
     offs = runs_per_row(row, n)
     for r in np.flatnonzero(n_hit):
@@ -98,7 +98,7 @@ def scan_block(index: WindowIndex, block) -> dict:
         c = np.diff(covered[lo:hi].astype(np.int8), prepend=0, append=0)
         for a, b in zip(np.flatnonzero(c == 1), np.flatnonzero(c == -1)):
             spans[r].append((int(begin[lo + a] - block.starts[r]), int(end[lo + b - 1] - block.starts[r])))
-    return {"n_words": n_words, "n_hit": n_hit, "items": names, "spans": spans, "n_items": [len(x) for x in items]}
+    return {"n_words": n_words, "n_hit": n_hit, "items": names, "spans": spans, "n_items": [len(x) for x in names]}
 
 
 OUT = "n_words bigint, n_hit bigint, n_items bigint, items array<string>, spans array<struct<begin:bigint,end:bigint>>"
@@ -118,7 +118,9 @@ def _columns(found: dict) -> list[pa.Array]:
 def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep: list[str] | None = None, keep_text: bool = False) -> DataFrame:
     """Per document: word and hit counts, the items whose windows occur, and the hit byte spans.
 
-    Null and empty texts have no words; an item without words never matches.  The
+    Null and empty texts have no words; an item without words never matches.  Items
+    with a null id count in n_hit and spans like others; items names ids only, and
+    n_items is their number, so such an item adds to neither.  The
     windows are broadcast as a hash set when the benchmark has at most
     ``max_broadcast`` bytes; a larger one is joined by window hash instead.
     Repeated document rows are judged one by one.
@@ -126,7 +128,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     spark = docs.sparkSession
     keep = keep or []
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
-    items = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).alias("item_text")).where("item_id is not null")
+    items = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).alias("item_text"))
     total = items.agg(F.coalesce(F.sum(F.octet_length("item_text")), F.lit(0)).alias("b"), F.count(F.lit(1)).alias("n")).first()
     if total["b"] + 64 * total["n"] > max_broadcast:
         return _joined(table, items, window, keep, keep_text)

@@ -311,6 +311,18 @@ def test_decontamination(spark):
     assert clean[0] == "Lead   tail" and clean[5] == texts[5] and 1 not in clean
     assert decontam.find_contamination(frame(spark, texts).limit(0), bench).count() == 0
 
+def test_decontamination_by_items_without_id(spark):
+    rng = random.Random(10)
+    secret, named = prose(rng, 20), prose(rng, 12)
+    bench = spark.createDataFrame([(None, secret), (None, "lone pair"), (1, named), (2, secret)], "item_id long, text string")
+    texts = [f"Lead {secret} tail", "a lone pair b", f"{named} lone pair", prose(rng, 30)]
+    for limit in (1 << 30, 0):
+        for items, ids in ((bench, ["2"]), (bench.where("item_id is null or item_id = 1"), [])):
+            out = {r.doc_id: r for r in decontam.find_contamination(frame(spark, texts), items, max_broadcast=limit).collect()}
+            assert [(out[i].n_hit, out[i].n_items, out[i].items) for i in range(4)] == [(20, len(ids), ids), (2, 0, []), (14, 1, ["1"]), (0, 0, [])]
+            assert [[(s.begin, s.end) for s in out[i].spans] for i in (0, 1)] == [[(5, 5 + len(secret))], [(2, 11)]]
+    assert {r.doc_id: r.text for r in decontam.decontaminate(frame(spark, texts), bench, max_share=0.95).collect()}[1] == "a   b"
+
 
 # 8 -------------------------------------------------------------------------------
 
