@@ -43,7 +43,7 @@ TEXTS = {
     "x20_ordered_collection": "SELECT path_key, min(CASE WHEN i = 0 THEN x END) AS first_x, max(CASE WHEN i = 7 THEN x END) AS last_x FROM pc GROUP BY path_key",
     "x21_distinct_aggregate": "SELECT count(DISTINCT x) AS nx, count(DISTINCT y) AS ny, count(*) AS n FROM pc",
     "x22_conditional_aggregate": "SELECT x0, count(*) FILTER (WHERE len > 1.2) AS diagonal, count(*) FILTER (WHERE slope > 0) AS falling FROM seg GROUP BY x0",
-    "x23_argmin": "SELECT x1, y1, min_by(x0 * 1000 + y0, abs(slope - 3.9412)) AS best FROM seg WHERE x1 <= 20 GROUP BY x1, y1",
+    "x23_argmin": "SELECT x1, y1, min_by(x0 * 1000 + y0, abs(slope - 3.9412)) AS best FROM seg GROUP BY x1, y1",
     "x24_grouping_sets": "SELECT CAST(floor((x0 - 1) / 20.0) AS INT) AS tx, CAST(floor((y0 - 1) / 20.0) AS INT) AS ty, count(*) AS n FROM p GROUP BY GROUPING SETS ((CAST(floor((x0 - 1) / 20.0) AS INT), CAST(floor((y0 - 1) / 20.0) AS INT)), (CAST(floor((x0 - 1) / 20.0) AS INT)), ())",
     "x25_rollup": "SELECT delta_l, f, CAST(sum(n_paths) AS BIGINT) AS n FROM sweep GROUP BY ROLLUP (delta_l, f)",
     "x26_cube": "SELECT delta_l, f, CAST(sum(n_paths) AS BIGINT) AS n FROM sweep GROUP BY CUBE (delta_l, f)",

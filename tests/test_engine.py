@@ -226,3 +226,13 @@ def test_query_stream(spark, tmp_path):
     run = profiles.answer_stream(profiles.query_stream(spark, str(tmp_path / "in")), cells, str(tmp_path / "out"), str(tmp_path / "cp"))
     run.awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() == 16
+
+
+def test_argmin_covers_every_cell(spark):
+    import __spark_entry__
+
+    got = {(r.x1, r.y1): r.best for r in __spark_entry__.queries()["x23_argmin"](spark, "/root/testdata/sf0.001").collect()}
+    errors = {}
+    for r in spark.table("seg").collect():
+        errors.setdefault((r.x1, r.y1), {})[r.x0 * 1000 + r.y0] = abs(r.slope - 3.9412)
+    assert set(got) == set(errors) and all(errors[c][best] == min(errors[c].values()) for c, best in got.items())
