@@ -102,7 +102,7 @@ def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool, wor
                     [batch.column(0).take(take), batch.column(1).take(take), pa.array(lo.astype(np.int32)), pa.array(size.astype(np.int32)), pa.array(core), pa.array(whole)], names=["did", "th", "lo", "size", "core", "whole"]
                 )
 
-    schema = "core bigint" if only_core else "did bigint, th int, lo int, size int, core bigint, whole bigint"
+    schema = "core bigint" if only_core else "did bigint, th bigint, lo int, size int, core bigint, whole bigint"
     return docs.select("did", "th", "text").mapInArrow(trimmed(run), schema)
 
 
@@ -197,8 +197,8 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
 
     Every byte covered by a ``length``-byte string that starts at another place too
     is removed.  Null counts as empty; texts shorter than ``length`` stay whole; a
-    repeated row is another place.  Ids are integers; a null id is told apart by
-    its text.  Equality of strings is that of two independent 64-bit hashes.  With
+    repeated row is another place.  Ids are integers; rows that share an id (null
+    ids too) are told apart by a 64-bit hash of their texts.  Equality of strings is that of two independent 64-bit hashes.  With
     ``as_text`` the column kept is a string; characters cut in two by a span go.  With
     ``words`` the repeat length and reach count whole words, parted by any white space:
     runs of ``length`` words that start at another place too go, from their first
@@ -206,7 +206,7 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
     """
     keep = keep or []
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
-    keyed = table.withColumns({"did": F.coalesce(F.col("doc_id").cast("bigint"), F.lit(-1)), "th": F.hash(F.coalesce("text", F.lit("")))})
+    keyed = table.withColumns({"did": F.coalesce(F.col("doc_id").cast("bigint"), F.lit(-1)), "th": F.xxhash64(F.coalesce("text", F.lit("")))})
     spans = repeated_spans(keyed, length, reach, group, words)
     kinds = dict(keyed.dtypes)
     n_keep = 1 + len(keep)

@@ -292,6 +292,16 @@ def test_repeats_of_odd_rows(spark):
     assert all(set(r.kept) <= set("éx") for r in text)
     assert repeats.remove_repeats(frame(spark, ["x"]).limit(0)).count() == 0
 
+def test_repeats_of_one_id_and_texts_of_equal_short_hash(spark):
+    passage = prose(random.Random(2), 30)
+    made = spark.range(200_000).select(F.concat(F.lit("lead "), F.md5(F.col("id").cast("string")), F.when(F.col("id") % 2 == 0, F.lit(" " + passage)).otherwise(F.lit(""))).alias("text"))
+    twins = made.groupBy(F.hash("text").alias("h")).agg(F.collect_list("text").alias("t")).where("size(t) > 1")
+    texts = [t for r in twins.collect() for t in r.t]
+    assert len({len(t) for t in texts}) == 2  # some pairs differ in the passage
+    out = repeats.remove_repeats(frame(spark, texts, [None] * len(texts)), length=100, reach=50).collect()
+    want = sorted((len(t), n) for t, (n, _, _) in zip(texts, brute_repeats(texts, 100)))
+    assert sorted((r.n_bytes, r.n_removed) for r in out) == want
+
 
 # 7 -------------------------------------------------------------------------------
 
