@@ -7,8 +7,9 @@
    most others over all its bands.
 3. Links give components.  Where a bucket still holds several components among its
    other members, those outside its largest component are compared with all its
-   members in blocks: products of presence matrices give all intersections, and
-   links that join components are confirmed on full sets, so no link is lost.
+   members in blocks: products of presence matrices give all intersections (on 32
+   bits, so within ``doubt``, which grows with the sets), and all links that may join
+   components are confirmed on full sets.
 """
 
 from __future__ import annotations
@@ -25,7 +26,7 @@ from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, trimmed, win
 SHINGLE = 5
 SLOTS, BAND_ROWS = 128, 4
 BLOCK_MEMBERS = 256
-#: Counts on 32-bit elements may be off by so many; pairs that near to the limit are decided on full sets.
+#: Counts on 32-bit elements may be off by so many in small sets (see ``doubt``); pairs that near to the limit are decided on full sets.
 DOUBT = 2
 #: Distinct shingles that one product of presence matrices covers.
 VOCABULARY = 16_384
@@ -211,6 +212,16 @@ def overlaps(left: list[np.ndarray], right: list[np.ndarray]) -> np.ndarray:
     return out
 
 
+def doubt(n: np.ndarray, m: np.ndarray) -> np.ndarray:
+    """How far an intersection counted on 32-bit elements may be off, for sets of n and of m elements.
+
+    Some n * m / 2**32 values fall together by chance; the count strays further than
+    this from the true one with probability below 1e-9.
+    """
+    chance = n.astype(np.float64) * m / 2.0**32
+    return DOUBT + 2 * chance + 16 * np.sqrt(chance)
+
+
 def joining_links(asks: np.ndarray, comp: np.ndarray, n: np.ndarray, sets: list[np.ndarray], percent: int) -> list[tuple[int, int]]:
     """Pairs (asking row, other row) that join components: certain links as a spanning forest, doubtful ones all."""
     ask, rest = np.flatnonzero(asks), np.flatnonzero(~asks)
@@ -219,8 +230,9 @@ def joining_links(asks: np.ndarray, comp: np.ndarray, n: np.ndarray, sets: list[
     common = overlaps([sets[i] for i in ask], [sets[i] for i in rest])
     union = n[ask][:, None] + n[rest][None, :] - common
     apart = comp[ask][:, None] != comp[rest][None, :]
-    sure = apart & (100 * (common - DOUBT) >= percent * (union + DOUBT))
-    maybe = apart & ~sure & (100 * (common + DOUBT) >= percent * (union - DOUBT))
+    off = doubt(n[ask][:, None], n[rest][None, :])
+    sure = apart & (100 * (common - off) >= percent * (union + off))
+    maybe = apart & ~sure & (100 * (common + off) >= percent * (union - off))
     out = [(int(ask[i]), int(rest[j])) for i, j in zip(*np.nonzero(maybe))]
     root = comp.copy()
     for i in np.flatnonzero(sure.any(axis=1)):

@@ -213,6 +213,21 @@ def test_joining_links_lose_no_component():
                 assert find(i) == find(j)
 
 
+def test_joining_links_of_very_long_documents():
+    rng = np.random.default_rng(4)
+    common = 552_000
+    union = 100 * common // 85  # the largest that still links the two
+    own = (union - common) // 2
+    x = np.unique(rng.integers(0, 1 << 54, 2 * union, dtype=np.uint64))
+    rng.shuffle(x)
+    sets = [np.concatenate([x[:common], x[common : common + own]]), np.concatenate([x[:common], x[common + own : common + 2 * own]])]
+    assert 100 * common >= 85 * (common + 2 * own)
+    short = [np.unique(s.astype(np.uint32)) for s in sets]
+    n = np.array([len(s) for s in sets])
+    assert len(np.intersect1d(*short)) + 2 * neardup.DOUBT < common
+    assert neardup.joining_links(np.array([True, False]), np.array([0, 1]), n, short, 85) == [(0, 1)]
+
+
 def test_super_minhash_estimates_similarity():
     rng = np.random.default_rng(4)
     pool = np.unique(rng.integers(0, 1 << 54, 1500).astype(np.uint64))
