@@ -16,7 +16,6 @@ BLOCK_BYTES = 1 << 20
 BLOCK_ROWS = 1024
 
 MULT = np.uint64(0x9E3779B97F4A7C15)
-MULT_INV = np.uint64(pow(0x9E3779B97F4A7C15, -1, 1 << 64))
 
 
 def mix64(h: np.ndarray) -> np.ndarray:
@@ -119,29 +118,67 @@ class ProcessCache(dict):
 
 _POWERS = ProcessCache()
 
+#: The prime modulus 2**61 - 1 of the range hashes, and two bases with their inverses.
+PRIME = (1 << 61) - 1
+BASES = (0x0E3779B97F4A7C15, 0x12B2AE3D27D4EB4F)
+_P, _LOW29, _LOW32 = np.uint64(PRIME), np.uint64((1 << 29) - 1), np.uint64((1 << 32) - 1)
+_U3, _U29, _U32, _U61 = (np.uint64(k) for k in (3, 29, 32, 61))
 
-def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
-    """MULT and its inverse to the powers 0..n-1, modulo 2**64."""
-    if len(_POWERS.get("up", ())) < n:
+
+def fold(x: np.ndarray) -> np.ndarray:
+    """x modulo 2**61 - 1, below the modulus."""
+    x = (x & _P) + (x >> _U61)
+    return np.where(x >= _P, x - _P, x)
+
+
+def mulmod(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """a * b modulo 2**61 - 1, both below it; the product is put together from 32-bit halves."""
+    ah, al, bh, bl = a >> _U32, a & _LOW32, b >> _U32, b & _LOW32
+    mid = ah * bl + al * bh
+    low = al * bl
+    return fold(((ah * bh) << _U3) + (mid >> _U29) + ((mid & _LOW29) << _U32) + (low >> _U61) + (low & _P))
+
+
+def powers(n: int, lane: int) -> tuple[np.ndarray, np.ndarray]:
+    """The lane's base and its inverse to the powers 0..n-1, modulo 2**61 - 1."""
+    if len(_POWERS.get((lane, 0), ())) < n:
         size = max(n, BLOCK_BYTES + BLOCK_ROWS + 1)
-        for name, base in (("up", MULT), ("down", MULT_INV)):
-            steps = np.full(size, base, dtype=np.uint64)
-            steps[0] = 1
-            _POWERS[name] = np.cumprod(steps, dtype=np.uint64)
-    return _POWERS["up"], _POWERS["down"]
+        for k, base in enumerate((BASES[lane], pow(BASES[lane], -1, PRIME))):
+            table = np.ones(size, dtype=np.uint64)
+            done = 1
+            while done < size:
+                more = min(done, size - done)
+                table[done : done + more] = mulmod(table[:more], np.uint64(pow(base, done, PRIME)))
+                done += more
+            _POWERS[lane, k] = table
+    return _POWERS[lane, 0], _POWERS[lane, 1]
 
 
 class RangeHash:
-    """64-bit polynomial hashes of any ranges of bytes (or other units) of a block, from one prefix sum."""
+    """64-bit hashes of any ranges of bytes (or 64-bit units) of a block, from one prefix sum.
 
-    def __init__(self, data: np.ndarray):
-        up, self.down = powers(len(data) + 1)
-        self.sums = np.zeros(len(data) + 1, dtype=np.uint64)
-        np.cumsum(codes(data) * up[: len(data)], out=self.sums[1:])
+    The polynomial is taken modulo the prime 2**61 - 1, so texts built from powers of
+    two (Thue-Morse words and their complements) do not fall together as they do modulo
+    2**64; the two lanes are independent.  Sums run over the halves of each term, which
+    cannot overflow.
+    """
+
+    def __init__(self, data: np.ndarray, lane: int = 0):
+        up, self.down = powers(len(data) + 1, lane)
+        up = up[: len(data)]
+        if data.dtype == np.uint64:
+            term = mulmod(fold(data), up)
+            high, low = term >> _U32, term & _LOW32
+        else:
+            code = data.astype(np.uint64) + np.uint64(1)
+            high, low = code * (up >> _U32), code * (up & _LOW32)
+        self.high, self.low = (np.concatenate([np.zeros(1, np.uint64), np.cumsum(x, dtype=np.uint64)]) for x in (high, low))
 
     def __call__(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
-        h = (self.sums[ends] - self.sums[starts]) * self.down[starts]
-        return mix64(h + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
+        high, low = fold(self.high[ends] - self.high[starts]), self.low[ends] - self.low[starts]
+        # high * 2**32 + low, where high = a * 2**29 + b and 2**61 counts as 1.
+        value = fold((high >> _U29) + ((high & _LOW29) << _U32) + (low >> _U61) + (low & _P))
+        return mix64(mulmod(value, self.down[starts]) + (ends - starts).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))
 
 
 def window_hash(words: np.ndarray, size: int) -> np.ndarray:
@@ -177,6 +214,21 @@ def trimmed(run):
     return wrapped
 
 
+def kept_columns(keep: list[str], made: list[str]) -> tuple[list, list[str]]:
+    """Columns to carry along and their names in the result: ``in_<name>`` where the result has such a column itself."""
+    from pyspark.sql import functions as F
+
+    taken = {c.lower() for c in [*made, "text", "did", "th"]}
+    names: list[str] = []
+    for c in keep:
+        name = c
+        while name.lower() in taken:
+            name = f"in_{name}"
+        taken.add(name.lower())
+        names.append(name)
+    return [F.col(c).alias(n) for c, n in zip(keep, names)], names
+
+
 def scan(table, columns: list[str], kernel, schema: str, text: str = "text"):
     """mapInArrow over the columns and the text; kernel(block) gives a list of new columns.
 

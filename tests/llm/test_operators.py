@@ -288,13 +288,13 @@ def brute_repeats(texts, length):
     return out
 
 
-@pytest.mark.parametrize("length,reach,group", [(400, 192, 256), (400, 192, 1), (60, 30, 4), (60, 20, 1)])
-def test_repeats_equal_brute_force(spark, length, reach, group):
+@pytest.mark.parametrize("length,reach", [(400, 192), (60, 30), (60, 20)])
+def test_repeats_equal_brute_force(spark, length, reach):
     rng = random.Random(length + reach)
     passage = prose(rng, 160)
     texts = [prose(rng, 60) + passage[rng.randrange(40) : len(passage) - rng.randrange(40)] + prose(rng, 30) for _ in range(14)]
     texts += [texts[0], texts[0], passage, "é" * 500, "ab" * 400, passage[:300] + "!" + passage[300:]] + AWKWARD
-    out = {r.doc_id: r for r in repeats.remove_repeats(frame(spark, texts), length=length, reach=reach, group=group).collect()}
+    out = {r.doc_id: r for r in repeats.remove_repeats(frame(spark, texts), length=length, reach=reach).collect()}
     for i, (n, runs, kept) in enumerate(brute_repeats(texts, length)):
         assert (out[i].n_bytes, out[i].n_removed, [(s.begin, s.end) for s in out[i].spans], bytes(out[i].kept)) == (len((texts[i] or "").encode()), n, runs, kept), i
 
@@ -303,9 +303,43 @@ def test_repeats_of_odd_rows(spark):
     long = prose(random.Random(1), 200)
     out = repeats.remove_repeats(frame(spark, [long, long, "q" + long[1:]], [None, 4, 4])).collect()
     assert [r.n_removed for r in out if r.doc_id is None] == [len(long)] and sum(r.n_removed for r in out) == 3 * len(long) - 1
-    text = repeats.remove_repeats(frame(spark, ["é" * 300 + "x", "x" + "é" * 300]), as_text=True).collect()
-    assert all(set(r.kept) <= set("éx") for r in text)
+    text = repeats.remove_repeats(frame(spark, ["é" * 300 + "x", "x" + "é" * 300])).collect()
+    assert all(set(r.kept_text) <= set("éx") for r in text)
     assert repeats.remove_repeats(frame(spark, ["x"]).limit(0)).count() == 0
+    named = frame(spark, [long, "x"]).selectExpr("doc_id", "text", "'a' AS spans", "'b' AS did")
+    assert [(r.in_spans, r.in_did) for r in repeats.remove_repeats(named, keep=["spans", "did"]).collect()] == [("a", "b")] * 2
+
+
+@pytest.mark.parametrize("length,reach", [(60, 28), (24, 9)])
+def test_repeats_of_one_core_in_many_surroundings(spark, length, reach):
+    """One passage in very many documents: cut at both ends, few letters around it, dealt over several partitions."""
+    rng = random.Random(length)
+    core = "".join(rng.choice("abcdefgh") for _ in range(length + 40))
+    texts = []
+    for _ in range(400):
+        a, b = rng.randrange(45), len(core) - rng.randrange(45)
+        texts.append("".join(rng.choice("xy") for _ in range(rng.randrange(60))) + core[a:b] + "".join(rng.choice("xy") for _ in range(rng.randrange(60))))
+    out = {r.doc_id: r for r in repeats.remove_repeats(frame(spark, texts).repartition(5), length=length, reach=reach).collect()}
+    for i, (n, runs, kept) in enumerate(brute_repeats(texts, length)):
+        assert (out[i].n_removed, [(s.begin, s.end) for s in out[i].spans], bytes(out[i].kept)) == (n, runs, kept), i
+
+
+def test_range_hashes_tell_thue_morse_words_apart():
+    word = np.array([bin(i).count("1") & 1 for i in range(1 << 14)], dtype=np.uint8) + 97
+    for n in (1024, 4096, 1 << 14):
+        for lane in (0, 1):
+            a, b = (textscan.RangeHash(x[:n], lane)(np.array([0]), np.array([n]))[0] for x in (word, 195 - word))
+            assert a != b
+    rng = np.random.default_rng(0)
+    for data in (rng.integers(0, 256, 3000, dtype=np.uint8), rng.integers(0, 1 << 63, 3000, dtype=np.uint64)):
+        for lane in (0, 1):
+            def plain(x):
+                return sum((int(c) % textscan.PRIME if data.dtype == np.uint64 else int(c) + 1) * pow(textscan.BASES[lane], i, textscan.PRIME) for i, c in enumerate(x)) % textscan.PRIME
+
+            a, b = np.array([0, 7, 1200, 2999]), np.array([3000, 7, 1800, 3000])
+            want = np.array([plain(data[x:y]) for x, y in zip(a, b)], dtype=np.uint64)
+            assert (textscan.RangeHash(data, lane)(a, b) == textscan.mix64(want + (b - a).astype(np.uint64) * np.uint64(0xD6E8FEB86659FD93))).all()
+
 
 def test_repeats_of_one_id_and_texts_of_equal_short_hash(spark):
     passage = prose(random.Random(2), 30)

@@ -14,6 +14,24 @@ from terratrace.llm import decontam, neardup, repeats, rulefit
 SF = "/root/testdata/sf0.001"
 
 
+def without_repeated_words(texts, length):
+    """Every text without the runs of ``length`` words that start at another place too."""
+    raw = {i: (t or "").encode() for i, t in texts.items()}
+    words = {i: [(m.start(), m.end()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", t)] for i, t in raw.items()}
+    runs = {i: [tuple(raw[i][a:b] for a, b in w[p : p + length]) for p in range(len(w) - length + 1)] for i, w in words.items()}
+    seen = Counter(x for r in runs.values() for x in r)
+    out = {}
+    for i, w in words.items():
+        gone = np.zeros(len(w), bool)
+        for p, x in enumerate(runs[i]):
+            gone[p : p + length] |= seen[x] > 1
+        left, at = b"", 0
+        for a, b in repeats._runs(gone):
+            left, at = left + raw[i][at : w[a][0]], w[b][1]
+        out[i] = (left + raw[i][at:]).decode()
+    return out
+
+
 def test_stages(spark, tmp_path):
     docs = spark.read.parquet(f"{SF}/documents.parquet")
     for k, (name, step) in enumerate(corpus_pipeline.STAGES):
@@ -27,11 +45,11 @@ def test_stages(spark, tmp_path):
             scored = {r.doc_id: r.predicted for r in rulefit.score_quality(docs, spark.read.parquet(f"{SF}/labels.parquet")).collect()}
             assert set(after) == {i for i, p in scored.items() if p}
         elif name == "near_duplicates":
-            assert set(after) == {r.doc_id for r in neardup.near_duplicates(docs).where("kept").collect()}
+            assert set(after) == {r.doc_id for r in neardup.near_duplicates(docs, percent=corpus_pipeline.NEAR_PERCENT).where("kept").collect()}
             assert all(after[i] == before[i] for i in after)
         elif name == "repeated_passages":
-            want = {r.doc_id: r for r in repeats.remove_repeats(docs, length=280, reach=140, as_text=True).collect()}
-            assert set(after) == set(before) and all(after[i].text == want[i].kept for i in after)
+            want = without_repeated_words({i: r.text for i, r in before.items()}, corpus_pipeline.PASSAGE_WORDS)
+            assert {i: r.text for i, r in after.items()} == want
         elif name == "decontamination":
             assert decontam.find_contamination(out, spark.read.parquet(f"{SF}/benchmark.parquet")).where("n_hit > 0").count() <= 1
         else:
@@ -69,9 +87,9 @@ def test_passages_of_51_words_go_however_short(spark):
     assert [got[i] for i in range(3, 8)] == texts[3:8] and got[8] == "The \t." and got[9] == ""
 
 
-@pytest.mark.parametrize("length,reach,group", [(51, 25, 256), (51, 25, 1), (9, 4, 2)])
-def test_repeated_words_equal_brute_force(spark, length, reach, group):
-    rng = random.Random(length + group)
+@pytest.mark.parametrize("length,reach", [(51, 25), (9, 4)])
+def test_repeated_words_equal_brute_force(spark, length, reach):
+    rng = random.Random(length)
     words = [rng.choice("ab cd éf g".split()) + str(rng.randrange(30)) for _ in range(160)]
     texts = []
     for i in range(14):
@@ -82,7 +100,7 @@ def test_repeated_words_equal_brute_force(spark, length, reach, group):
     raw = [(t or "").encode() for t in texts]
     seen = Counter(tuple(raw[d][a:b] for a, b in r[p : p + length]) for d, r in enumerate(rows) for p in range(len(r) - length + 1))
     docs = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
-    out = {r.doc_id: r for r in repeats.remove_repeats(docs, length=length, reach=reach, group=group, words=True).collect()}
+    out = {r.doc_id: r for r in repeats.remove_repeats(docs, length=length, reach=reach, words=True).collect()}
     for d, r in enumerate(rows):
         gone = np.zeros(len(r) + 1, bool)
         for p in range(len(r) - length + 1):
