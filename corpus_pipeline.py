@@ -41,8 +41,8 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Every document without the runs of PASSAGE_WORDS words that occur elsewhere too, however short the words."""
-    out = repeats.remove_repeats(docs, keep=OTHERS, length=PASSAGE_WORDS, reach=PASSAGE_WORDS // 2, as_text=True, words=True)
-    text = F.col("kept")
+    out = repeats.remove_repeats(docs, keep=OTHERS, length=PASSAGE_WORDS, reach=PASSAGE_WORDS // 2, words=True)
+    text = F.col("kept_text")
     return out.select("doc_id", text.alias("text"), "lang", "source", F.when(F.col("n_removed") > 0, F.length(text).cast("bigint")).otherwise(F.col("n_chars")).alias("n_chars"))
 
 
