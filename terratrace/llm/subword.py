@@ -17,6 +17,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .textscan import kept_columns
 from .textscan import blocks, trimmed
 
 SPACE = "▁"
@@ -245,8 +246,8 @@ def _characters(raw: bytes) -> str:
 class Encoder:
     """Encodes and decodes texts through a bounded memo of segments."""
 
-    def __init__(self, vocabulary: MergeVocabulary, memo_segments: int = MEMO_SEGMENTS):
-        self.v, self.limit = vocabulary, memo_segments
+    def __init__(self, vocabulary: MergeVocabulary, memo_segments: int = MEMO_SEGMENTS, check: bool = True):
+        self.v, self.limit, self.check = vocabulary, memo_segments, check
         self.memo: dict[str, tuple[str, str]] = {}
 
     def segments(self, text: str) -> list[str]:
@@ -265,6 +266,12 @@ class Encoder:
         fresh = list({w for words in cut for w in words if w not in memo})
         for w, ids in zip(fresh, self.v.encode_segments([SPACE + w for w in fresh])):
             memo[w] = (ids, self.v.decode_raw([int(i) for i in ids.split()]))
+        if self.check:
+            # The library puts one space before a text itself; it gives an empty text no ids.
+            said = [w for w in fresh if w]
+            for w, ids in zip(said, self.v.library.encode([w.replace(SPACE, " ") for w in said], num_threads=1)):
+                if memo[w][0] != " ".join(map(str, ids)):
+                    raise ValueError(f"the agenda and the library differ on {w[:200]!r}")
         out = []
         for words in cut:
             got = [memo[w] for w in words]
@@ -278,10 +285,15 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
     """Kept columns, n_tokens, ids_text (decimal ids joined by one space, end id last) and decoded.
 
     Null counts as empty; an empty text is the end id alone and decodes to "".
-    The model file is read on the driver and sent as bytes.  One text in
-    ``check_every`` of each partition (0: none) is encoded and decoded whole by the
-    library too, in the same Arrow batch; a difference is an error.
+    Repeated rows are encoded one by one; an empty table gives no row.  A text of any
+    length is encoded whole.  A kept column whose name is one of the result's comes back as ``in_<name>``.
+    The model file is read on the driver and sent as bytes.  Every segment that the
+    agenda merges is encoded by the library too, in the same Arrow batch, before it enters
+    the memo; so that their joining is checked as well, one text in ``check_every`` of each
+    partition is encoded and decoded whole by the library.  A difference is an error; 0 turns both checks off.
     """
+    own, keep = kept_columns(keep, ["n_tokens", "ids_text", "decoded"])
+    docs = docs.select(*own, docs[text].alias("text"))
     with open(model_path, "rb") as f:
         model = docs.sparkSession.sparkContext.broadcast(f.read())  # one vocabulary file
     kinds = dict(docs.dtypes)
@@ -289,7 +301,7 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
 
     def run(batches):
         v = MergeVocabulary(model.value)
-        coder, seen = Encoder(v), 0
+        coder, seen = Encoder(v, check=check_every > 0), 0
         end = str(v.eos)
         for batch in batches:
             for block in blocks(batch.column(len(keep)), BLOCK_BYTES):
@@ -309,7 +321,7 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
                 )
 
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in keep] + ["n_tokens bigint, ids_text string, decoded string"])
-    return docs.select(*keep, text).mapInArrow(trimmed(run), schema)
+    return docs.mapInArrow(trimmed(run), schema)
 
 
 def decode_documents(encoded: DataFrame, model_path: str, keep: list[str], ids: str = "ids_text") -> DataFrame:
