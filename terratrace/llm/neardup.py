@@ -20,7 +20,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .graph import components
-from .staging import small_batches, stage
+from .staging import small_batches, stage, unstage
 from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, trimmed, window_hash, word_bounds
 
 SHINGLE = 5
@@ -128,8 +128,6 @@ def document_features(docs: DataFrame) -> DataFrame:
     """doc_id, n_shingles, digest of the set and band keys; the last two null for empty sets."""
 
     def run(batches):
-        import xxhash
-
         for batch in batches:
             for block in blocks(batch.column(1)):
                 elements, offsets = shingle_sets(block)
@@ -137,7 +135,7 @@ def document_features(docs: DataFrame) -> DataFrame:
                 keys = band_keys(sig)
                 sizes = np.diff(offsets)
                 some = sizes > 0
-                digest = [xxhash.xxh3_128_digest(elements[offsets[k] : offsets[k + 1]].tobytes()) if some[k] else None for k in range(block.n)]
+                digest = _digests(elements, offsets)
                 bands = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(np.where(some, keys.shape[1], 0))]).astype(np.int32)), pa.array(keys[some].ravel()), mask=pa.array(~some))
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(0).slice(block.lo, block.n), pa.array(sizes.astype(np.int64)), pa.array(digest, type=pa.binary()), bands],
@@ -147,23 +145,29 @@ def document_features(docs: DataFrame) -> DataFrame:
     return docs.select("doc_id", "text").mapInArrow(trimmed(run), f"doc_id {dict(docs.dtypes)['doc_id']}, n_shingles bigint, digest binary, bands array<bigint>")
 
 
+def _digests(elements: np.ndarray, offsets: np.ndarray) -> list[bytes | None]:
+    """A digest of each row's set, None for an empty one."""
+    import xxhash
+
+    return [xxhash.xxh3_128_digest(elements[a:b].tobytes()) if b > a else None for a, b in zip(offsets[:-1].tolist(), offsets[1:].tolist())]
+
+
 def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
-    """id and sorted shingles (8 bytes each) of the given ids."""
+    """digest and sorted shingles (8 bytes each) of the texts of the given ids."""
 
     def run(batches):
         for batch in batches:
-            for block in blocks(batch.column(1)):
+            for block in blocks(batch.column(0)):
                 elements, offsets = shingle_sets(block)
-                yield pa.RecordBatch.from_arrays(
-                    [batch.column(0).slice(block.lo, block.n), pa.array([elements[offsets[k] : offsets[k + 1]].tobytes() for k in range(block.n)], type=pa.binary())], names=["id", "elements"]
-                )
+                made = pa.array(_digests(elements, offsets), type=pa.binary())
+                yield pa.RecordBatch.from_arrays([made, pa.array([elements[offsets[k] : offsets[k + 1]].tobytes() for k in range(block.n)], type=pa.binary())], names=["digest", "elements"])
 
-    own = docs.select(F.col("doc_id").alias("id"), "text").join(ids, "id", "left_semi")
-    return own.mapInArrow(trimmed(run), f"id {dict(docs.dtypes)['doc_id']}, elements binary")
+    own = docs.join(ids.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").select("text")
+    return own.mapInArrow(trimmed(run), "digest binary, elements binary").where("digest is not null")
 
 
 def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (a, b) with 100 * intersection >= percent * union on full sets."""
+    """Ids (a, b) of pairs (a, b, da, db) whose sets, named by digest, have 100 * intersection >= percent * union."""
     kind = dict(pairs.dtypes)["a"]
 
     def run(batches):
@@ -181,10 +185,16 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     def as_sets(column):
         return [np.frombuffer(b.as_buffer(), dtype=np.uint64) for b in column]
 
-    joined = pairs.join(sets.select(F.col("id").alias("a"), F.col("elements").alias("ea")), "a").join(sets.select(F.col("id").alias("b"), F.col("elements").alias("eb")), "b")
+    joined = pairs.join(sets.select(F.col("digest").alias("da"), F.col("elements").alias("ea")), "da").join(sets.select(F.col("digest").alias("db"), F.col("elements").alias("eb")), "db")
     return joined.select("a", "b", "ea", "eb").mapInArrow(trimmed(run), f"a {kind}, b {kind}")
 
 
+def _pair(left: str, right: str, left_digest: str, right_digest: str) -> list:
+    """Columns a, b, da, db of a pair, the smaller id first."""
+    first = F.col(left) < F.col(right)
+    return [F.least(left, right).alias("a"), F.greatest(left, right).alias("b"), F.when(first, F.col(left_digest)).otherwise(F.col(right_digest)).alias("da"), F.when(first, F.col(right_digest)).otherwise(F.col(left_digest)).alias("db")]
+
+
 def _fits(a: str, b: str, percent: int):
     """Sizes that allow the similarity."""
     return 100 * F.least(a, b) >= percent * F.greatest(a, b)
@@ -246,43 +256,55 @@ def joining_links(asks: np.ndarray, comp: np.ndarray, n: np.ndarray, sets: list[
 
 
 def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs of different components that share a bucket, neither its leader, and join components if confirmed."""
+    """Pairs of different components that share a bucket, neither its leader, and join components if confirmed.
+
+    Members are dealt by size class (a class spans the sizes that may be linked, so only
+    neighbouring classes are compared) and, within it, in blocks.
+    """
     kind = dict(members.dtypes)["id"]
-    own = members.join(leaders, "key").where("id <> leader").select("key", "id", "n")
-    named = own.join(labels.select("id", "component"), "id", "left").withColumn("component", F.coalesce("component", "id"))
+    own = members.join(leaders, "key").where("id <> leader").select("key", "id", "n", "digest")
+    level = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100 / percent))).cast("int")
+    named = own.join(labels.select("id", "component"), "id", "left").withColumns({"component": F.coalesce("component", "id"), "level": level})
     per = named.groupBy("key", "component").agg(F.count(F.lit(1)).alias("k"))
     mixed = per.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("most")).where("kinds > 1")
-    mixed = mixed.select("key", F.col("most.component").alias("main"), F.ceil(F.col("all") / BLOCK_MEMBERS).cast("int").alias("na"), F.ceil((F.col("all") - F.col("most.k")) / BLOCK_MEMBERS).cast("int").alias("nr"))
+    mixed = mixed.select("key", F.col("most.component").alias("main"), F.ceil((F.col("all") - F.col("most.k")) / BLOCK_MEMBERS).cast("int").alias("nr"))
     mixed = stage(mixed, "op3")  # so that the join below reads plain shuffles, which Spark can split at a hot bucket
+    classes = stage(named.join(mixed, "key").groupBy("key", "level").agg(F.ceil(F.count(F.lit(1)) / BLOCK_MEMBERS).cast("int").alias("na")), "op3")
 
     def shorten(batches):
         for batch in batches:
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([np.unique(np.frombuffer(b.as_buffer(), dtype=np.uint64).astype(np.uint32)).tobytes() for b in batch.column(1)], type=pa.binary())], names=["id", "words"])
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([np.unique(np.frombuffer(b.as_buffer(), dtype=np.uint64).astype(np.uint32)).tobytes() for b in batch.column(1)], type=pa.binary())], names=["digest", "words"])
 
-    rows = named.join(mixed, "key").join(sets.select("id", "elements").mapInArrow(shorten, f"id {kind}, words binary"), "id")
+    rows = named.join(mixed, "key").join(sets.mapInArrow(shorten, "digest binary, words binary"), "digest")
     spread = F.xxhash64("id")
-    everyone = rows.select("key", F.explode(F.sequence(F.lit(0), F.col("nr") - 1)).alias("rb"), F.pmod(spread, F.col("na")).cast("int").alias("ab"), F.lit(False).alias("asks"), "id", "component", "n", "words")
-    askers = rows.where(F.col("component") != F.col("main")).select("key", F.pmod(spread, F.col("nr")).cast("int").alias("rb"), F.explode(F.sequence(F.lit(0), F.col("na") - 1)).alias("ab"), F.lit(True).alias("asks"), "id", "component", "n", "words")
+    columns = ["key", "level", "rb", "ab", "asks", "id", "component", "n", "digest", "words"]
+    everyone = rows.join(classes, ["key", "level"]).withColumns({"rb": F.explode(F.sequence(F.lit(0), F.col("nr") - 1)), "ab": F.pmod(spread, F.col("na")).cast("int"), "asks": F.lit(False)}).select(columns)
+    asking = rows.where(F.col("component") != F.col("main")).withColumn("level", F.explode(F.array(*[F.col("level") + k for k in (-1, 0, 1)]))).join(classes, ["key", "level"])
+    askers = asking.withColumns({"rb": F.pmod(spread, F.col("nr")).cast("int"), "ab": F.explode(F.sequence(F.lit(0), F.col("na") - 1)), "asks": F.lit(True)}).select(columns)
 
     def compare(table: pa.Table) -> pa.Table:
-        ids = table.column("id").to_pylist()
+        ids, digests = table.column("id").to_pylist(), table.column("digest").to_pylist()
         comp = np.unique(table.column("component").to_numpy(), return_inverse=True)[1]
         words = [np.frombuffer(x, dtype=np.uint32) for x in table.column("words").to_pylist()]
         found = joining_links(table.column("asks").to_numpy().astype(bool), comp, table.column("n").to_numpy(), words, percent)
-        pairs = {(min(ids[i], ids[j]), max(ids[i], ids[j])) for i, j in found}
-        kind = table.column("id").type
-        return pa.table({"a": pa.array([p[0] for p in pairs], type=kind), "b": pa.array([p[1] for p in pairs], type=kind)})
+        pairs = {(ids[i], ids[j], digests[i], digests[j]) if ids[i] < ids[j] else (ids[j], ids[i], digests[j], digests[i]) for i, j in found}
+        kinds = [table.column("id").type] * 2 + [pa.binary()] * 2
+        return pa.table({c: pa.array([p[k] for p in pairs], type=kinds[k]) for k, c in enumerate(("a", "b", "da", "db"))})
 
-    return everyone.unionByName(askers).groupBy("key", "rb", "ab").applyInArrow(compare, f"a {kind}, b {kind}").distinct()
+    out = stage(everyone.unionByName(askers).groupBy("key", "level", "rb", "ab").applyInArrow(compare, f"a {kind}, b {kind}, da binary, db binary").distinct(), "op3")
+    unstage(mixed, classes)
+    return out
 
 
 def near_duplicates(docs: DataFrame, percent: int = 85, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
-    """doc_id, n_shingles, component_id and kept for every row.
+    """doc_id, n_shingles, component_id and kept for every row; other columns are not looked at.
 
-    Texts without words have no set and are linked with nothing, as are rows with a
+    Texts without words (null, empty, blank) have no set and are linked with nothing, as are rows with a
     null id (their component is null, they are kept).  Rows that share an id share
-    a component.  Linking is exact on the sets of 54-bit shingle hashes; candidates
-    are found with probability 1 - (1 - 0.85**4)**32, that is all but one in 10**10.
+    a component, whatever their texts; repeated rows each come back.  An empty table gives no row.
+    Linking is exact on the sets of 54-bit shingle hashes; candidates
+    are found with probability 1 - (1 - 0.85**4)**32, that is all but one in 10**10.  A
+    text of any length gives its whole set, at some eighty bytes of memory a byte of text.
     """
     with small_batches(docs.sparkSession):
         return _near_duplicates(docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")), percent)
@@ -293,18 +315,18 @@ def _near_duplicates(table: DataFrame, percent: int) -> DataFrame:
     features = stage(document_features(table), "op3")
     known = features.where("digest is not null and doc_id is not null")
     classes = stage(known.groupBy("digest").agg(F.min(F.struct("doc_id", "n_shingles", "bands")).alias("m")).select("digest", F.col("m.doc_id").alias("rep"), F.col("m.n_shingles").alias("n"), "m.bands"), "op3")
-    reps = classes.select("rep", "n", "bands")
-    banded = reps.select(F.explode("bands").alias("key"), F.col("rep").alias("id"), "n")
+    banded = classes.select(F.explode("bands").alias("key"), F.col("rep").alias("id"), "n", "digest")
     shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
     members = stage(banded.join(shared, "key"), "op3")
-    central = members.groupBy("id").agg(F.sum("size").alias("met"))
-    leaders = stage(members.join(central, "id").groupBy("key").agg(F.max(F.struct("met", "id", "n")).alias("top")).select("key", F.col("top.id").alias("leader"), F.col("top.n").alias("leader_n")), "op3")
-    pairs = stage(members.join(leaders, "key").where("id <> leader").where(_fits("n", "leader_n", percent)).select(F.least("id", "leader").alias("a"), F.greatest("id", "leader").alias("b")).distinct(), "op3")
+    central = members.groupBy("digest").agg(F.sum("size").alias("met"))
+    top = members.join(central, "digest").groupBy("key").agg(F.max(F.struct("met", "id", "n", "digest")).alias("top"))
+    leaders = stage(top.select("key", F.col("top.id").alias("leader"), F.col("top.n").alias("leader_n"), F.col("top.digest").alias("leader_digest")), "op3")
+    pairs = stage(members.join(leaders, "key").where("id <> leader").where(_fits("n", "leader_n", percent)).select(_pair("id", "leader", "digest", "leader_digest")).distinct(), "op3")
     # Only documents that are in a bucket with another need their full sets.
-    sets = stage(_sets(table, members.select("id").distinct()).dropDuplicates(["id"]), "op3")
-    links = stage(_verified(pairs, sets, percent), "op3")
+    sets = stage(_sets(table, members.select("id").distinct()).dropDuplicates(["digest"]), "op3")
+    links = stage(_verified(pairs, sets, percent).unionByName(_of_one_id(known, classes)), "op3")
     labels = components(links)
-    more = stage(_residual_pairs(members, leaders, labels, sets, percent), "op3")
+    more = _residual_pairs(members, leaders, labels, sets, percent)
     if not more.isEmpty():
         extra = stage(_verified(more, sets, percent), "op3")
         if not extra.isEmpty():
@@ -312,4 +334,13 @@ def _near_duplicates(table: DataFrame, percent: int) -> DataFrame:
     member_of = known.select("doc_id", "digest").join(classes.select("digest", "rep"), "digest")
     named = member_of.join(labels.select(F.col("id").alias("rep"), "component"), "rep", "left").groupBy("doc_id").agg(F.min(F.coalesce("component", "rep")).alias("component"))
     out = features.select("doc_id", "n_shingles").join(named, "doc_id", "left").withColumn("component_id", F.coalesce("component", "doc_id"))
+    unstage(members, leaders, pairs, sets, more)  # what the result reads stays
     return out.select("doc_id", "n_shingles", "component_id", F.col("doc_id").eqNullSafe(F.col("component_id")).alias("kept"))
+
+
+def _of_one_id(known: DataFrame, classes: DataFrame) -> DataFrame:
+    """Links (a, b) between the classes that rows of one id belong to."""
+    again = known.groupBy("doc_id").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("doc_id")
+    reps = known.select("doc_id", "digest").join(again, "doc_id", "left_semi").join(classes.select("digest", "rep"), "digest").select("doc_id", "rep").distinct()
+    least = reps.groupBy("doc_id").agg(F.min("rep").alias("a"))
+    return reps.join(least, "doc_id").where("rep <> a").select("a", F.col("rep").alias("b"))
