@@ -16,7 +16,7 @@ from pyspark.sql import functions as F
 
 from .hostrules import SYMBOLS, repeated_in_row
 from .learning import held_out, labelled_sample, logistic_fit, sampled_documents, sigmoid
-from .textscan import LEAD, SPACE_WORDS, RangeHash, class_table, scan, window_hash, word_bounds
+from .textscan import LEAD, SPACE_WORDS, RangeHash, class_table, kept_columns, scan, window_hash, word_bounds
 
 PER_CLASS = 6000
 TREES, DEPTH, BINS, RATE = 40, 3, 32, 0.3
@@ -191,10 +191,12 @@ def score_quality(docs: DataFrame, labelled: DataFrame, threshold: float = 0.7,
     """Every row's doc_id (and kept columns), held_out, score and predicted (score >= threshold).
 
     Null and empty texts have all statistics 0 and are scored by the same rules;
-    without labels of both classes the score is constant.
+    without labels of both classes the score is constant.  Repeated rows are scored one by one;
+    an empty table gives no row.  Texts of any length are measured whole, at some hundred bytes of memory a
+    byte.  A kept column whose name is one of the result's or a statistic's comes back as ``in_<name>``.
     """
     rules, bias = learn(docs, labelled, modulus=modulus, remainder=remainder, doc_id=doc_id, text=text, **learning)
-    keep = keep or []
-    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
+    own, keep = kept_columns(keep or [], ["doc_id", "held_out", "score", "predicted", *STATS])
+    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *own)
     scored = document_statistics(table, ["doc_id", *keep]).withColumn("score", score_column(rules, bias))
     return scored.select("doc_id", *keep, held_out(F.col("doc_id"), modulus, remainder).alias("held_out"), "score", (F.col("score") >= threshold).cast("int").alias("predicted"))
