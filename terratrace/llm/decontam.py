@@ -8,50 +8,60 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from .staging import stage
-from .textscan import ALNUM_WORDS, LOWER, RangeHash, blocks, runs_per_row, trimmed, window_hash, word_bounds
+from .staging import stage, unstage
+from .textscan import ALNUM_WORDS, LOWER, RangeHash, blocks, kept_columns, runs_per_row, trimmed, window_hash, word_bounds
 
 WINDOW = 10
 #: Largest benchmark text (bytes) whose windows are broadcast; beyond it, windows are joined.
-BROADCAST_BYTES = 64 << 20
+#: The index takes some five bytes a byte of text, so at most about 80 MB travel.
+BROADCAST_BYTES = 16 << 20
 FILTER_BITS = 20
 
 
-def normalised_words(text: str | None) -> list[bytes]:
-    """The words of a text after lower-casing A-Z, as UTF-8."""
-    if not text:
-        return []
-    data = LOWER[np.frombuffer(text.encode() + b" ", dtype=np.uint8)]
-    raw = data.tobytes()
-    return [raw[a:b] for a, b in zip(*word_bounds(data, ALNUM_WORDS))]
-
-
 class WindowIndex:
-    """Hashes of all item windows by window length, and the windows themselves for verification."""
+    """Windows of all items by length: sorted hashes, the item and the place of each in the items' joined words.
+
+    It is sent as plain arrays (``state``), so that workers need no copy of this package.
+    """
 
     def __init__(self, items: list[tuple[str | None, str | None]], window: int = WINDOW):
-        by_size: dict[int, dict[bytes, set[int]]] = {}
-        self.ids: list[str | None] = []
-        for item, text in items:
-            words = normalised_words(text)
-            if not words:
-                continue
-            k = len(self.ids)
-            self.ids.append(item)
-            size = min(window, len(words))
-            for i in range(len(words) - size + 1):
-                by_size.setdefault(size, {}).setdefault(b" ".join(words[i : i + size]), set()).add(k)
-        self.tables = {}
-        for size, windows in sorted(by_size.items()):
-            keys = list(windows)
-            joined = b" ".join(keys) + b" "
-            data = np.frombuffer(joined, dtype=np.uint8)
+        self.ids: list[str | None] = [item for item, _ in items]
+        made: dict[int, list] = {}
+        words, done = [], 0
+        for block in blocks(pa.array([t for _, t in items], type=pa.large_string())):
+            data = LOWER[block.data]
             begin, end = word_bounds(data, ALNUM_WORDS)
-            h = window_hash(RangeHash(data)(begin, end), size)[::size]
-            order = np.argsort(h)
+            row = block.row_of(begin)
+            size = np.minimum(np.bincount(row, minlength=block.n), window)[row] if len(row) else row
+            raw = data.tobytes()
+            words += [raw[a:b] for a, b in zip(begin.tolist(), end.tolist())]
+            hashes = RangeHash(data)(begin, end)
+            for n in np.unique(size).tolist():
+                h = window_hash(hashes, n)
+                at = np.flatnonzero((row[n - 1 :] == row[: len(h)]) & (size[: len(h)] == n))
+                made.setdefault(n, []).append((h[at], row[at] + block.lo, at + done))
+            done += len(begin)
+        lengths = np.array([len(w) + 1 for w in words], dtype=np.int64)
+        starts = np.concatenate([[0], np.cumsum(lengths)])
+        self.said = b" ".join(words) + b" "
+        self.tables = {}
+        for n, parts in sorted(made.items()):
+            h, item, at = (np.concatenate(x) for x in zip(*parts))
+            order = np.argsort(h, kind="stable")
             bits = np.zeros(1 << FILTER_BITS, dtype=bool)
             bits[h >> np.uint64(64 - FILTER_BITS)] = True
-            self.tables[size] = (h[order], [keys[i] for i in order], [tuple(sorted(windows[keys[i]])) for i in order], bits)
+            self.tables[n] = (h[order], item[order].astype(np.int32), starts[at[order]], starts[at[order] + n] - 1, np.packbits(bits))
+
+    @property
+    def state(self) -> tuple:
+        return self.ids, self.said, self.tables
+
+    @classmethod
+    def of(cls, state: tuple) -> WindowIndex:
+        self = cls.__new__(cls)
+        self.ids, self.said, tables = state
+        self.tables = {n: (*t[:4], np.unpackbits(t[4]).astype(bool)) for n, t in tables.items()}
+        return self
 
     def hits(self, block) -> tuple[np.ndarray, np.ndarray, list[tuple[int, int, int, tuple]], tuple]:
         """Rows of all words, word coverage, verified hits (row, first word, size, items), and word bounds."""
@@ -61,7 +71,7 @@ class WindowIndex:
         words = RangeHash(data)(begin, end)
         delta = np.zeros(len(begin) + 1, dtype=np.int32)
         found = []
-        for size, (h, keys, items, bits) in self.tables.items():
+        for size, (h, item, lo, hi, bits) in self.tables.items():
             w = window_hash(words, size)
             if not len(w):
                 continue
@@ -70,14 +80,17 @@ class WindowIndex:
             at = np.searchsorted(h, w[maybe])
             at[at == len(h)] = 0
             ok = h[at] == w[maybe]
+            known: dict[tuple[int, bytes], tuple] = {}
             for i, k in zip(maybe[ok].tolist(), at[ok].tolist()):
                 said = b" ".join(data[begin[j] : end[j]].tobytes() for j in range(i, i + size))
-                while k < len(h) and h[k] == w[i]:
-                    if keys[k] == said:
-                        delta[i] += 1
-                        delta[i + size] -= 1
-                        found.append((int(row[i]), i, size, items[k]))
-                    k += 1
+                items = known.get((k, said))
+                if items is None:
+                    stop = int(np.searchsorted(h, h[k], side="right"))
+                    items = known[k, said] = tuple(sorted({int(item[x]) for x in range(k, stop) if self.said[lo[x] : hi[x]] == said}))
+                if items:
+                    delta[i] += 1
+                    delta[i + size] -= 1
+                    found.append((int(row[i]), i, size, items))
         return row, np.cumsum(delta[:-1]) > 0, found, (begin, end)
 
 
@@ -115,31 +128,37 @@ def _columns(found: dict) -> list[pa.Array]:
     ]
 
 
+MADE = ["doc_id", "n_words", "n_hit", "n_items", "items", "spans"]
+
+
 def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep: list[str] | None = None, keep_text: bool = False) -> DataFrame:
     """Per document: word and hit counts, the items whose windows occur, and the hit byte spans.
 
     Null and empty texts have no words; an item without words never matches.  Items
-    with a null id count in n_hit and spans like others; items names ids only, and
-    n_items is their number, so such an item adds to neither.  The
+    with a null id count in n_hit and spans like others; items names distinct ids only, and
+    n_items is their number, so such an item adds to neither and items that share an id count once.  The
     windows are broadcast as a hash set when the benchmark has at most
-    ``max_broadcast`` bytes; a larger one is joined by window hash instead.
-    Repeated document rows are judged one by one.
+    ``max_broadcast`` bytes; a larger one is joined by window hash instead, with the same result.
+    Repeated document rows are judged one by one; empty tables give no row or no hit.  A text of any
+    length is scanned whole, at some fifty bytes of memory a byte.  A kept column whose name is one of the result's comes
+    back as ``in_<name>``.
     """
     spark = docs.sparkSession
-    keep = keep or []
-    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *keep)
+    own, keep = kept_columns(keep or [], [*MADE, "rid", "k", "hits"])
+    table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *own)
     items = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).alias("item_text"))
     total = items.agg(F.coalesce(F.sum(F.octet_length("item_text")), F.lit(0)).alias("b"), F.count(F.lit(1)).alias("n")).first()
     if total["b"] + 64 * total["n"] > max_broadcast:
         return _joined(table, items, window, keep, keep_text)
-    index = spark.sparkContext.broadcast(WindowIndex([(r[0], r[1]) for r in items.collect()], window))
+    state = spark.sparkContext.broadcast(WindowIndex([(r[0], r[1]) for r in items.collect()], window).state)
     kept = ["doc_id", *["text"] * keep_text, *keep]
 
     def run(batches):
+        index = WindowIndex.of(state.value)
         for batch in batches:
             for block in blocks(batch.column("text")):
                 own = [batch.column(c).slice(block.lo, block.n) for c in kept]
-                yield pa.RecordBatch.from_arrays(own + _columns(scan_block(index.value, block)), names=names)
+                yield pa.RecordBatch.from_arrays(own + _columns(scan_block(index, block)), names=names)
 
     kinds = dict(table.dtypes)
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in kept] + [OUT])
@@ -147,8 +166,8 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     return table.mapInArrow(trimmed(run), schema)
 
 
-def _windows_of(column, window: int):
-    """A Spark map over (key, text): one row for each window of each text, with its hash and words."""
+def _windows_of(sizes: list[int] | None, window: int):
+    """A Spark map over (key, text): a row for each window, with its hash; of the items (no sizes given) with its words."""
 
     def run(batches):
         for batch in batches:
@@ -159,32 +178,31 @@ def _windows_of(column, window: int):
                 words = RangeHash(data)(begin, end)
                 count = np.bincount(row, minlength=block.n)
                 first = runs_per_row(row, block.n)
-                for size in range(1, window + 1):
+                for size in sizes or range(1, window + 1):
                     h = window_hash(words, size)
                     at = np.flatnonzero(row[size - 1 :] == row[: len(h)]) if len(h) else np.zeros(0, np.int64)
-                    if column == "items":
+                    if sizes is None:
                         at = at[np.minimum(count[row[at]], window) == size]
-                    if len(at):
-                        said = [b" ".join(data[begin[j] : end[j]].tobytes() for j in range(i, i + size)).decode("utf-8", "replace") for i in at]
-                        yield pa.RecordBatch.from_arrays(
-                            [batch.column(0).slice(block.lo, block.n).take(pa.array(row[at])), pa.array(h[at].view(np.int64)), pa.array(np.full(len(at), size, np.int32)), pa.array((at - first[row[at]]).astype(np.int64)), pa.array(said)],
-                            names=["k", "h", "size", "at", "said"],
-                        )
+                    if not len(at):
+                        continue
+                    made = {"k": batch.column(0).slice(block.lo, block.n).take(pa.array(row[at])), "h": pa.array(h[at].view(np.int64)), "size": pa.array(np.full(len(at), size, np.int32))}
+                    if sizes is None:
+                        made["said"] = pa.array([b" ".join(data[begin[j] : end[j]].tobytes() for j in range(i, i + size)) for i in at], type=pa.binary())
+                    else:
+                        made["at"] = pa.array((at - first[row[at]]).astype(np.int64))
+                    yield pa.RecordBatch.from_arrays(list(made.values()), names=list(made))
 
     return run
 
 
 def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], keep_text: bool) -> DataFrame:
-    """The same result by an equi-join on window hash and words, for benchmarks of any size."""
+    """The same result by an equi-join on window hashes; words travel for the windows that meet only, and decide."""
     rows = stage(table.withColumn("rid", F.monotonically_increasing_id()), "op7rows")
-    schema = "k {}, h bigint, size int, at bigint, said string"
-    own = items.select("item_id", "item_text").mapInArrow(_windows_of("items", window), schema.format("string"))
-    sizes = own.select("size").distinct()
-    seen = rows.select("rid", "text").mapInArrow(_windows_of("docs", window), schema.format("bigint")).join(F.broadcast(sizes), "size", "left_semi")  # at most `window` sizes
-    per_window = own.groupBy("h", "size", "said").agg(F.collect_set("k").alias("ids"))
-    hits = seen.join(per_window, ["h", "size", "said"]).groupBy("k").agg(
-        F.collect_list(F.struct("at", "size")).alias("hits"), F.array_sort(F.array_distinct(F.flatten(F.collect_list("ids")))).alias("ids")
-    )
+    own = items.select("item_id", "item_text").mapInArrow(trimmed(_windows_of(None, window)), "k string, h bigint, size int, said binary")
+    per_window = stage(own.groupBy("h", "size", "said").agg(F.collect_set("k").alias("ids")), "op7")
+    sizes = [r[0] for r in per_window.select("size").distinct().collect()]  # at most ``window`` sizes
+    seen = rows.select("rid", "text").mapInArrow(trimmed(_windows_of(sizes or [window], window)), "k bigint, h bigint, size int, at bigint")
+    hits = stage(seen.join(per_window, ["h", "size"]).groupBy("k").agg(F.collect_list(F.struct("at", "size", "said", "ids")).alias("hits")), "op7")
     merged = rows.join(hits, rows["rid"] == hits["k"], "left")
     columns = ["doc_id", *["text"] * keep_text, *keep]
 
@@ -196,23 +214,26 @@ def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], ke
                 row = block.row_of(begin)
                 offs = runs_per_row(row, block.n)
                 covered = np.zeros(len(begin), dtype=bool)
-                found = batch.column("hits").slice(block.lo, block.n).to_pylist()
-                ids = [x or [] for x in batch.column("ids").slice(block.lo, block.n).to_pylist()]
+                ids: list[set] = [set() for _ in range(block.n)]
                 spans: list[list] = [[] for _ in range(block.n)]
-                for r, hit in enumerate(found):
+                for r, hit in enumerate(batch.column("hits").slice(block.lo, block.n).to_pylist()):
                     for x in hit or ():
-                        covered[offs[r] + x["at"] : offs[r] + x["at"] + x["size"]] = True
+                        a = int(offs[r]) + x["at"]
+                        if b" ".join(data[begin[j] : end[j]].tobytes() for j in range(a, a + x["size"])) == x["said"]:
+                            covered[a : a + x["size"]] = True
+                            ids[r].update(x["ids"])
                     if hit:
                         c = np.diff(covered[offs[r] : offs[r + 1]].astype(np.int8), prepend=0, append=0)
                         spans[r] = [(int(begin[offs[r] + a] - block.starts[r]), int(end[offs[r] + b - 1] - block.starts[r])) for a, b in zip(np.flatnonzero(c == 1), np.flatnonzero(c == -1))]
-                made = {"n_words": np.diff(offs), "n_hit": np.bincount(row[covered], minlength=block.n), "items": ids, "n_items": [len(x) for x in ids], "spans": spans}
+                made = {"n_words": np.diff(offs), "n_hit": np.bincount(row[covered], minlength=block.n), "items": [sorted(x) for x in ids], "n_items": [len(x) for x in ids], "spans": spans}
                 kept = [batch.column(c).slice(block.lo, block.n) for c in columns]
                 yield pa.RecordBatch.from_arrays(kept + _columns(made), names=names)
 
     kinds = dict(table.dtypes)
     full = ", ".join([f"`{c}` {kinds[c]}" for c in columns] + [OUT])
     names = T._parse_datatype_string(full).fieldNames()
-    return merged.select("doc_id", "text", *keep, "hits", "ids").mapInArrow(trimmed(run), full)
+    unstage(per_window)
+    return merged.select("doc_id", "text", *keep, "hits").mapInArrow(trimmed(run), full)
 
 
 def decontaminate(docs: DataFrame, benchmark: DataFrame, max_share: float = 0.5, **names) -> DataFrame:
