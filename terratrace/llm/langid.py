@@ -1,11 +1,12 @@
 """Operator 6: language by string kernels, Nyström landmarks and ridge regression.
 
 The kernel of two texts is the number of byte n-grams (1 to 3) that both hold,
-divided by the geometric mean of their own numbers.  Landmark texts span the
-feature space; one-versus-rest ridge regression on it gives one column of
-coefficients per language.  Scoring a block of texts is a product of its gram
-presence matrix with (landmark presence x coefficients), reassociated so that the
-small factor is formed once.
+divided by the geometric mean of their own numbers (blended spectrum, presence).  Landmark
+texts span the feature space; one-versus-rest ridge regression on it gives one column of
+coefficients per language.  Only grams that some landmark holds matter to a kernel with it, so
+a batch of texts is scored by two matrix products: its presence matrix over these grams
+with the landmarks' gives all kernels, and these with the coefficients the margins; the
+two right factors are multiplied once.
 """
 
 from __future__ import annotations
@@ -15,41 +16,56 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .learning import gram_keys, held_out, labelled_sample, sampled_documents
+from .learning import GRAM_BITS, brief, exact_grams, held_out, labelled_sample, sampled_documents
 from .textscan import LOWER, blocks, class_table, trimmed
 
-BITS = 16
 SIZES = range(1, 4)
 PER_CLASS = 800
 LANDMARKS = 60
 RIDGE = 1e-2
 SHARPNESS = 6.0
+#: Rows of one presence matrix.
+BATCH_ROWS = 128
 ASCII_LETTER = class_table(lambda b: 0x41 <= b <= 0x5A or 0x61 <= b <= 0x7A)
+_GRAM = np.uint64((1 << GRAM_BITS) - 1)
 
 
-def presence(texts: list[str]) -> np.ndarray:
-    """Dense 0/1 matrix of texts by hashed grams (bounded sample only)."""
-    out, done = np.zeros((len(texts), 1 << BITS), dtype=np.float32), 0
+def grams_of(texts: list[str]) -> list[np.ndarray]:
+    """The sorted distinct grams of each text."""
+    out = []
     for block in blocks(pa.array(texts, type=pa.large_string())):
-        keys = gram_keys(block, LOWER[block.data], SIZES, BITS)
-        out[(keys >> np.uint32(BITS)) + done, keys & np.uint32((1 << BITS) - 1)] = 1
-        done += block.n
+        keys = exact_grams(block, LOWER[block.data], SIZES)
+        cut = np.searchsorted(keys, np.arange(block.n + 1, dtype=np.uint64) << np.uint64(GRAM_BITS))
+        out += [(keys[a:b] & _GRAM).astype(np.uint32) for a, b in zip(cut[:-1], cut[1:])]
     return out
 
 
-def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> tuple[np.ndarray, np.ndarray, list[str]]:
-    """(gram x language coefficients, bias per language, languages); landmarks are taken per language."""
+def presence(grams: list[np.ndarray], known: np.ndarray) -> np.ndarray:
+    """0/1 matrix of texts by known grams (sorted)."""
+    out = np.zeros((len(grams), len(known)), dtype=np.float32)
+    if len(known):
+        for k, g in enumerate(grams):
+            at = np.searchsorted(known, g)
+            at[at == len(known)] = 0
+            out[k, at[known[at] == g]] = 1
+    return out
+
+
+def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> tuple[np.ndarray, np.ndarray, np.ndarray, list[str]]:
+    """(known grams, gram x language coefficients, bias per language, languages); landmarks are taken per language."""
     names = sorted(set(langs))
     if not names:
-        return np.zeros((1 << BITS, 0), dtype=np.float32), np.zeros(0), names
+        return np.zeros(0, dtype=np.uint32), np.zeros((0, 0), dtype=np.float32), np.zeros(0), names
     y = np.array([names.index(x) for x in langs])
     chosen = np.concatenate([np.flatnonzero(y == k)[:landmarks] for k in range(len(names))])
-    marks = presence([texts[i] for i in chosen])
+    held = grams_of([texts[i] for i in chosen])
+    known = np.unique(np.concatenate(held))
+    marks = presence(held, known)
     marks /= np.sqrt(np.maximum(marks.sum(axis=1, keepdims=True), 1))
     kernel = np.empty((len(texts), len(chosen)))
-    for lo in range(0, len(texts), 256):
-        own = presence(texts[lo : lo + 256])
-        kernel[lo : lo + 256] = (own @ marks.T) / np.sqrt(np.maximum(own.sum(axis=1, keepdims=True), 1))
+    for lo in range(0, len(texts), BATCH_ROWS):
+        own = grams_of(texts[lo : lo + BATCH_ROWS])
+        kernel[lo : lo + BATCH_ROWS] = (presence(own, known) @ marks.T) / np.sqrt(np.maximum([len(g) for g in own], 1))[:, None]
     values, vectors = np.linalg.eigh((marks @ marks.T).astype(float))
     solid = values > 1e-6 * values.max()
     project = vectors[:, solid] / np.sqrt(values[solid])
@@ -60,16 +76,26 @@ def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: f
     base = share @ target
     gram = (phi - mean).T @ ((phi - mean) * share[:, None])
     coef = np.linalg.solve(gram + ridge * np.trace(gram) / len(gram) * np.eye(len(gram)), ((phi - mean) * share[:, None]).T @ (target - base))
-    return (marks.T @ (project @ coef)).astype(np.float32), base - mean @ coef, names
+    return known, (marks.T @ (project @ coef)).astype(np.float32), base - mean @ coef, names
 
 
-def margins(block, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
-    """One-versus-rest margins of a block's rows."""
-    keys = gram_keys(block, LOWER[block.data], SIZES, BITS)
-    row = (keys >> np.uint32(BITS)).astype(np.int64)
+def margins(block, known: np.ndarray, weights: np.ndarray, bias: np.ndarray) -> np.ndarray:
+    """One-versus-rest margins of a block's rows, by products of presence matrices."""
+    keys = exact_grams(block, LOWER[block.data], SIZES)
+    row = (keys >> np.uint64(GRAM_BITS)).astype(np.int64)
     counts = np.bincount(row, minlength=block.n)
-    gram = keys & np.uint32((1 << BITS) - 1)
-    out = np.stack([np.bincount(row, weights[gram, k], block.n) for k in range(weights.shape[1])], axis=1)
+    gram = (keys & _GRAM).astype(np.uint32)
+    at = np.searchsorted(known, gram)
+    at[at == len(known)] = 0
+    ok = known[at] == gram
+    row, at = row[ok], at[ok]
+    out = np.empty((block.n, weights.shape[1]))
+    for lo in range(0, block.n, BATCH_ROWS):
+        hi = min(lo + BATCH_ROWS, block.n)
+        a, b = np.searchsorted(row, [lo, hi])
+        own = np.zeros((hi - lo, len(known)), dtype=np.float32)
+        own[row[a:b] - lo, at[a:b]] = 1
+        out[lo:hi] = own @ weights
     return out / np.sqrt(np.maximum(counts, 1))[:, None] + bias
 
 
@@ -87,20 +113,23 @@ def identify(docs: DataFrame, modulus: int = 3, remainder: int = 1, per_class: i
     """doc_id, held_out, lang_pred and score of every row.
 
     Learns from at most ``per_class`` rows of each non-null lang that are not held
-    out.  Null text and text without a letter give ``und`` with score 0, as do all
-    rows when there is nothing to learn from.
+    out, of texts up to ``FIT_TEXT_BYTES`` long.  Null text and text without a letter give ``und`` with score 0, as do all
+    rows when there is nothing to learn from.  Repeated rows are judged one by one (and learned
+    from once); of equal margins the language first in order wins; an empty table gives no row.  Texts are
+    scored whole, at some hundred bytes of memory a byte; columns other than the three named are not looked at.
     """
-    sample = sampled_documents(docs, labelled_sample(docs.where(F.col(text).isNotNull()), lang, modulus, remainder, per_class, doc_id), per_class, doc_id, text)
-    rows = sorted({(r[0], r[1], r[2]) for r in sample.collect() if r[1]})  # bounded by per_class for each language
+    short = brief(docs.where(F.col(text).isNotNull()), text)
+    sample = sampled_documents(short, labelled_sample(short, lang, modulus, remainder, per_class, doc_id), per_class, doc_id, text)
+    rows = sorted({(r[0], r[1], r[2]) for r in sample.collect() if r[1]})  # bounded by per_class and FIT_TEXT_BYTES for each language
     model = docs.sparkSession.sparkContext.broadcast(fit([r[1] for r in rows], [r[2] for r in rows]))
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
 
     def run(batches):
-        weights, bias, names = model.value
+        known, weights, bias, names = model.value
         for batch in batches:
             for block in blocks(batch.column(1)):
                 if names:
-                    z = margins(block, weights, bias)
+                    z = margins(block, known, weights, bias)
                     best = z.argmax(axis=1)
                     e = np.exp(SHARPNESS * (z - z.max(axis=1, keepdims=True)))
                     score = 1 / e.sum(axis=1)

@@ -5,6 +5,7 @@ from __future__ import annotations
 import numpy as np
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.window import Window
 
 from .textscan import mix64
 
@@ -18,17 +19,17 @@ def labelled_sample(labelled: DataFrame, label: str, modulus: int, remainder: in
     """Ids and labels to learn from: not held out, at most ``per_class`` ids of each label.
 
     The sample is the ids of smallest hash, so it does not depend on the order of
-    rows.  An id with several labels has the smallest.  Labels are few, so each
-    label's ids are cut to the bound by a top-k before they meet.
+    rows.  An id with several labels has the smallest.  Each label's ids are cut to the
+    bound in every partition before they meet, so no label gathers its rows in one task.
     """
     known = labelled.where(F.col(label).isNotNull() & F.col(doc_id).isNotNull()).where(~held_out(F.col(doc_id), modulus, remainder))
     ids = known.groupBy(F.col(doc_id).alias("doc_id")).agg(F.min(label).alias("label"))
-    values = [r[0] for r in ids.select("label").distinct().orderBy("label").collect()]
-    parts = [ids.where(F.col("label") == v).orderBy(F.xxhash64("doc_id"), "doc_id").limit(per_class) for v in values]
-    out = ids.limit(0)
-    for p in parts:
-        out = out.unionByName(p)
-    return out
+    order = Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id")
+    return ids.withColumn("place", F.row_number().over(order)).where(F.col("place") <= per_class).select("doc_id", "label")
+
+
+#: Longest text (bytes) that a model is fitted on where texts travel to the driver; longer ones are scored like all others.
+FIT_TEXT_BYTES = 1 << 16
 
 
 def sampled_documents(docs: DataFrame, sample: DataFrame, per_class: int, doc_id: str = "doc_id", text: str = "text") -> DataFrame:
@@ -36,6 +37,11 @@ def sampled_documents(docs: DataFrame, sample: DataFrame, per_class: int, doc_id
     return docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text")).join(F.broadcast(sample), "doc_id")
 
 
+def brief(docs: DataFrame, text: str) -> DataFrame:
+    """Rows whose text is at most ``FIT_TEXT_BYTES`` long; with the sample's bound this bounds what reaches the driver."""
+    return docs.where(F.coalesce(F.octet_length(text), F.lit(0)) <= FIT_TEXT_BYTES)
+
+
 def gram_keys(block, data: np.ndarray, sizes: range, bits: int) -> np.ndarray:
     """Distinct (row, gram) pairs of a block, sorted: row << bits | hashed byte n-gram.
 
@@ -68,6 +74,36 @@ def gram_keys(block, data: np.ndarray, sizes: range, bits: int) -> np.ndarray:
     return all_keys[np.concatenate([[True], all_keys[1:] != all_keys[:-1]])] if len(all_keys) else all_keys
 
 
+GRAM_BITS = 26
+
+
+def exact_grams(block, data: np.ndarray, sizes: range) -> np.ndarray:
+    """Distinct (row, gram) pairs of a block, sorted: row << 26 | length << 24 | the gram's bytes, for grams of up to 3 bytes.
+
+    A row is seen with one space before and one after it.
+    """
+    if not block.n:
+        return np.zeros(0, dtype=np.uint64)
+    bounds = np.append(block.starts, len(data))
+    # One space before each row; the space that ends it is there.
+    padded = np.full(len(data) + block.n, 0x20, dtype=np.uint8)
+    row = np.repeat(np.arange(block.n), np.diff(bounds))
+    padded[np.arange(len(data)) + row + 1] = data
+    row = np.repeat(np.arange(block.n, dtype=np.uint64), np.diff(bounds) + 1)
+    keys, code = [], np.zeros(len(padded), dtype=np.uint64)
+    for n in range(1, sizes.stop):
+        m = len(padded) - n + 1
+        if m <= 0:
+            break
+        code = (code[:m] << np.uint64(8)) | padded[n - 1 :]
+        if n in sizes:
+            at = np.flatnonzero(row[:m] == row[n - 1 :])
+            keys.append((row[at] << np.uint64(GRAM_BITS)) | np.uint64(n << 24) | code[at])
+    out = np.concatenate(keys)
+    out.sort()
+    return out[np.concatenate([[True], out[1:] != out[:-1]])]
+
+
 def sigmoid(z: np.ndarray) -> np.ndarray:
     return 1 / (1 + np.exp(-np.clip(z, -30, 30)))
 
