@@ -7,55 +7,101 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .learning import gram_keys, held_out, labelled_sample, logistic_fit, sampled_documents, sigmoid
+from .learning import brief, gram_keys, held_out, labelled_sample, sampled_documents, sigmoid
 from .textscan import LOWER, blocks, trimmed
 
 BITS = 18
 SIZES = range(3, 7)
 PER_CLASS = 4000
-FEATURES = 1500
+#: Log likelihood ratio from which on the classes' counts of a gram count as different; such grams are the features.
+LEAST_GAIN = 4.0
 SMOOTH = 1.0
+ROUNDS = 300
 #: Text that the fit scans at once on the driver; only chosen grams of it are kept.
 FIT_BLOCK_BYTES = 1 << 18
 
 
-def fit(texts: list[str], labels: np.ndarray, bits: int = BITS, sizes: range = SIZES, features: int = FEATURES, l2: float = 1e-3) -> tuple[np.ndarray, float]:
+def gram_counts(texts: list[str], y: np.ndarray, bits: int, sizes: range) -> tuple[np.ndarray, np.ndarray]:
+    """How many texts of class 1, and of class 0, hold each gram."""
+    out = np.zeros((2, 1 << bits), dtype=np.int64)
+    for row, col in _grams(texts, bits, sizes):
+        for k in (0, 1):
+            out[k] += np.bincount(col[y[row] == k], minlength=1 << bits)
+    return out[1], out[0]
+
+
+def log_ratios(pos: np.ndarray, neg: np.ndarray, n1: float, n0: float, smooth: float = SMOOTH) -> np.ndarray:
+    """Log of the ratio of the smoothed shares of texts that hold each gram."""
+    return np.log((pos + smooth) / (n1 + 2 * smooth)) - np.log((neg + smooth) / (n0 + 2 * smooth))
+
+
+def gains(pos: np.ndarray, neg: np.ndarray, n1: float, n0: float, smooth: float = SMOOTH) -> np.ndarray:
+    """Log likelihood ratio of two shares against one share, for each gram."""
+    p, q, m = (pos + smooth) / (n1 + 2 * smooth), (neg + smooth) / (n0 + 2 * smooth), (pos + neg + 2 * smooth) / (n1 + n0 + 4 * smooth)
+    return n1 * (p * np.log(p / m) + (1 - p) * np.log((1 - p) / (1 - m))) + n0 * (q * np.log(q / m) + (1 - q) * np.log((1 - q) / (1 - m)))
+
+
+def _grams(texts: list[str], bits: int, sizes: range):
+    """Row and gram of each pair, a small block at a time."""
+    done, mask = 0, np.uint32((1 << bits) - 1)
+    for block in blocks(pa.array(texts, type=pa.large_string()), max_bytes=FIT_BLOCK_BYTES):
+        keys = gram_keys(block, LOWER[block.data], sizes, bits)
+        yield (keys >> np.uint32(bits)).astype(np.int64) + done, keys & mask
+        done += block.n
+
+
+def fit(texts: list[str], labels: np.ndarray, bits: int = BITS, sizes: range = SIZES, least: float = LEAST_GAIN, l2: float = 1e-3, rounds: int = ROUNDS) -> tuple[np.ndarray, float]:
     """Weight of each hashed gram (presence) and the bias.
 
-    Grams are scaled by the log ratio of their smoothed document counts in the two
-    classes; those of largest likelihood ratio enter a logistic regression.
+    Every gram whose likelihood ratio reaches ``least`` is a feature, however many there are, scaled by the log
+    ratio of its smoothed document counts in the two classes; logistic regression weighs the scaled features.
     """
     weights = np.zeros(1 << bits, dtype=np.float32)
     if not len(labels) or labels.min() == labels.max():
         return weights, (30.0 if len(labels) and labels.min() == 1 else -30.0) if len(labels) else 0.0
-    mask, y = np.uint32((1 << bits) - 1), labels.astype(float)
-
-    def grams():
-        """Row and gram of each pair, a small block at a time."""
-        done = 0
-        for block in blocks(pa.array(texts, type=pa.large_string()), max_bytes=FIT_BLOCK_BYTES):
-            keys = gram_keys(block, LOWER[block.data], sizes, bits)
-            yield (keys >> np.uint32(bits)).astype(np.int64) + done, keys & mask
-            done += block.n
-
+    y = labels.astype(float)
     n1, n0 = y.sum(), len(y) - y.sum()
-    pos, neg = np.zeros(1 << bits), np.zeros(1 << bits)
-    for row, col in grams():
-        mine = y[row] == 1
-        pos += np.bincount(col[mine], minlength=1 << bits)
-        neg += np.bincount(col[~mine], minlength=1 << bits)
-    p, q = (pos + SMOOTH) / (n1 + 2 * SMOOTH), (neg + SMOOTH) / (n0 + 2 * SMOOTH)
-    ratio = np.log(p / q)
-    m = (pos + neg + 2 * SMOOTH) / (n1 + n0 + 4 * SMOOTH)
-    gain = n1 * (p * np.log(p / m) + (1 - p) * np.log((1 - p) / (1 - m))) + n0 * (q * np.log(q / m) + (1 - q) * np.log((1 - q) / (1 - m)))
-    chosen = np.argsort(-gain, kind="stable")[:features]
+    pos, neg = gram_counts(texts, labels, bits, sizes)
+    ratio = log_ratios(pos, neg, n1, n0)
+    chosen = np.flatnonzero(gains(pos, neg, n1, n0) >= least)
     place = np.full(1 << bits, -1, dtype=np.int32)
     place[chosen] = np.arange(len(chosen))
-    kept = [(row[at], place[col[at]]) for row, col in grams() for at in [place[col] >= 0]]
+    kept = [(row[at].astype(np.int32), place[col[at]]) for row, col in _grams(texts, bits, sizes) for at in [place[col] >= 0]]
     row, k = np.concatenate([r for r, _ in kept]), np.concatenate([c for _, c in kept])
-    w, b = logistic_fit(row, k, ratio[chosen][k], y, np.where(y == 1, 0.5 / n1, 0.5 / n0), len(chosen), l2)
-    weights[chosen] = w * ratio[chosen]
-    return weights, float(b)
+    w, b = scaled_logistic(row, k, ratio[chosen], y, np.where(y == 1, 0.5 / n1, 0.5 / n0), l2, rounds)
+    weights[chosen] = w
+    return weights, b
+
+
+def scaled_logistic(row: np.ndarray, col: np.ndarray, scale: np.ndarray, y: np.ndarray, weight: np.ndarray, l2: float, rounds: int) -> tuple[np.ndarray, float]:
+    """Weights of presence features (row, col) whose values are ``scale[col]``, times the scale, and the bias.
+
+    Accelerated gradient steps on the weighted loss with penalty l2 on the unscaled weights.
+    The features' values are never laid out: products run over the pairs with the scaled weights.
+    """
+    n, m = len(y), len(scale)
+
+    def ahead(v):
+        return np.bincount(row, (scale * v)[col], n)
+
+    def back(u):
+        return scale * np.bincount(col, u[row], m)
+
+    v, top = np.ones(m) / max(m, 1) ** 0.5, 1.0
+    for _ in range(8):
+        v = back(weight * ahead(v))
+        top = np.linalg.norm(v) or 1.0
+        v /= top
+    step = 1 / (0.25 * (top * 1.1 + 1) + l2)
+    w, b = np.zeros(m), 0.0
+    pw, pb, t = w.copy(), b, 1.0
+    for _ in range(rounds):
+        err = weight * (sigmoid(ahead(pw) + pb) - y)
+        nw, nb = pw - step * (back(err) + l2 * pw), pb - step * err.sum()
+        nt = (1 + (1 + 4 * t * t) ** 0.5) / 2
+        pw, pb = nw + (t - 1) / nt * (nw - w), nb + (t - 1) / nt * (nb - b)
+        w, b, t = nw, nb, nt
+    return w * scale, float(b)
 
 
 def score_block(block, weights: np.ndarray, bias: float, bits: int, sizes: range) -> np.ndarray:
@@ -69,11 +115,13 @@ def score_toxicity(docs: DataFrame, labelled: DataFrame, label: str = "toxic", m
     """doc_id, held_out, score and predicted (score >= 0.5) of every row.
 
     Learns from at most ``per_class`` labelled rows of each class that are not held
-    out, classes weighted alike.  Null and empty texts have no grams of their own
-    and get the bias' score; without labels of both classes the score is constant.
+    out, of texts up to ``FIT_TEXT_BYTES`` long, classes weighted alike.  Null and empty texts have no grams of their own
+    and get the bias' score; without labels of both classes the score is constant.  Repeated rows
+    are scored one by one; an empty table gives no row.  Texts are scored whole, at some hundred bytes of memory a
+    byte; columns other than those named are not looked at.
     """
-    sample = sampled_documents(docs, labelled_sample(labelled, label, modulus, remainder, per_class), per_class, doc_id, text)
-    rows = sorted((r[0], r[1] or "", r[2]) for r in sample.collect())  # bounded by per_class
+    sample = sampled_documents(brief(docs, text), labelled_sample(labelled, label, modulus, remainder, per_class), per_class, doc_id, text)
+    rows = sorted((r[0], r[1] or "", r[2]) for r in sample.collect())  # bounded by per_class and FIT_TEXT_BYTES
     model = docs.sparkSession.sparkContext.broadcast(fit([r[1] for r in rows], np.array([r[2] for r in rows])))
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"))
     bits, sizes = BITS, SIZES
