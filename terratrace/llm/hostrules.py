@@ -121,13 +121,15 @@ def filter_by_host(docs: DataFrame, doc_id: str = "doc_id", text: str = "text",
     """Every row with its counts, base_failed, its host's verdict and kept.
 
     Null text has no words and fails the base; rows with a null host share one
-    verdict; repeated rows count as often as they occur.  The table of hosts is
+    verdict; repeated rows count as often as they occur; an empty table gives no row.  Texts of any
+    length are measured whole, at some eighty bytes of memory a byte; columns other than the three
+    named are not looked at.  The table of hosts is
     joined without a hint: Spark broadcasts it only below its own size threshold
     and splits a hot host otherwise.
     """
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), F.col(host).alias("host"))
     measured = stage(document_measures(table, ["doc_id", "host"]), "op8")
-    hosts = host_verdicts(measured, "host", **verdict)
+    hosts = stage(host_verdicts(measured, "host", **verdict), "op8")  # a plain table, so that the join can split a hot host
     joined = measured.alias("m").join(hosts.alias("h"), F.col("m.host").eqNullSafe(F.col("h.host")), "left")
     return joined.select("m.*", F.col("h.host_rejected"), *[F.col(f"h.rate_{k}") for k in rule_failures()]).withColumn(
         "kept", ~F.col("base_failed") & ~F.coalesce("host_rejected", F.lit(False))
