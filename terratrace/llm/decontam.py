@@ -128,10 +128,27 @@ def _columns(found: dict) -> list[pa.Array]:
     ]
 
 
+def cleaned(block, spans: list[list[tuple[int, int]]], column: pa.Array) -> pa.Array:
+    """The block's texts with their spans cut out (each cut leaves one space); texts without spans as they are."""
+    texts = column.slice(block.lo, block.n)
+    if not any(spans):
+        return texts
+    out, raw = texts.to_pylist(), block.raw
+    ends = np.cumsum(block.sizes)
+    for k, own in enumerate(spans):
+        if own:
+            text, last, parts = raw[ends[k] - block.sizes[k] : ends[k]].tobytes(), 0, []
+            for a, b in own:
+                parts.append(text[last:a])
+                last = b
+            out[k] = b" ".join([*parts, text[last:]]).decode("utf-8", "replace")
+    return pa.array(out, type=texts.type)
+
+
 MADE = ["doc_id", "n_words", "n_hit", "n_items", "items", "spans"]
 
 
-def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep: list[str] | None = None, keep_text: bool = False) -> DataFrame:
+def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc_id", text: str = "text", item_id: str = "item_id", item_text: str = "text", window: int = WINDOW, max_broadcast: int = BROADCAST_BYTES, keep: list[str] | None = None, keep_text: bool = False, clean: bool = False) -> DataFrame:
     """Per document: word and hit counts, the items whose windows occur, and the hit byte spans.
 
     Null and empty texts have no words; an item without words never matches.  Items
@@ -140,7 +157,8 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     windows are broadcast as a hash set when the benchmark has at most
     ``max_broadcast`` bytes; a larger one is joined by window hash instead, with the same result.
     Repeated document rows are judged one by one; empty tables give no row or no hit.  A text of any
-    length is scanned whole, at some fifty bytes of memory a byte.  A kept column whose name is one of the result's comes
+    length is scanned whole, at some fifty bytes of memory a byte.  With ``keep_text`` the text comes
+    along, with ``clean`` its hit spans are cut out (each leaves one space).  A kept column whose name is one of the result's comes
     back as ``in_<name>``.
     """
     spark = docs.sparkSession
@@ -149,7 +167,7 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
     items = benchmark.select(F.col(item_id).cast("string").alias("item_id"), F.col(item_text).alias("item_text"))
     total = items.agg(F.coalesce(F.sum(F.octet_length("item_text")), F.lit(0)).alias("b"), F.count(F.lit(1)).alias("n")).first()
     if total["b"] + 64 * total["n"] > max_broadcast:
-        return _joined(table, items, window, keep, keep_text)
+        return _joined(table, items, window, keep, keep_text, clean)
     state = spark.sparkContext.broadcast(WindowIndex([(r[0], r[1]) for r in items.collect()], window).state)
     kept = ["doc_id", *["text"] * keep_text, *keep]
 
@@ -157,8 +175,9 @@ def find_contamination(docs: DataFrame, benchmark: DataFrame, doc_id: str = "doc
         index = WindowIndex.of(state.value)
         for batch in batches:
             for block in blocks(batch.column("text")):
-                own = [batch.column(c).slice(block.lo, block.n) for c in kept]
-                yield pa.RecordBatch.from_arrays(own + _columns(scan_block(index, block)), names=names)
+                found = scan_block(index, block)
+                own = [cleaned(block, found["spans"], batch.column(c)) if clean and c == "text" else batch.column(c).slice(block.lo, block.n) for c in kept]
+                yield pa.RecordBatch.from_arrays(own + _columns(found), names=names)
 
     kinds = dict(table.dtypes)
     schema = ", ".join([f"`{c}` {kinds[c]}" for c in kept] + [OUT])
@@ -195,7 +214,7 @@ def _windows_of(sizes: list[int] | None, window: int):
     return run
 
 
-def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], keep_text: bool) -> DataFrame:
+def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], keep_text: bool, clean: bool) -> DataFrame:
     """The same result by an equi-join on window hashes; words travel for the windows that meet only, and decide."""
     rows = stage(table.withColumn("rid", F.monotonically_increasing_id()), "op7rows")
     own = items.select("item_id", "item_text").mapInArrow(trimmed(_windows_of(None, window)), "k string, h bigint, size int, said binary")
@@ -226,7 +245,7 @@ def _joined(table: DataFrame, items: DataFrame, window: int, keep: list[str], ke
                         c = np.diff(covered[offs[r] : offs[r + 1]].astype(np.int8), prepend=0, append=0)
                         spans[r] = [(int(begin[offs[r] + a] - block.starts[r]), int(end[offs[r] + b - 1] - block.starts[r])) for a, b in zip(np.flatnonzero(c == 1), np.flatnonzero(c == -1))]
                 made = {"n_words": np.diff(offs), "n_hit": np.bincount(row[covered], minlength=block.n), "items": [sorted(x) for x in ids], "n_items": [len(x) for x in ids], "spans": spans}
-                kept = [batch.column(c).slice(block.lo, block.n) for c in columns]
+                kept = [cleaned(block, spans, batch.column(c)) if clean and c == "text" else batch.column(c).slice(block.lo, block.n) for c in columns]
                 yield pa.RecordBatch.from_arrays(kept + _columns(made), names=names)
 
     kinds = dict(table.dtypes)
@@ -241,22 +260,5 @@ def decontaminate(docs: DataFrame, benchmark: DataFrame, max_share: float = 0.5,
 
     Returns doc_id, text (cleaned), kept columns and the counts; cut spans leave one space.
     """
-    found = find_contamination(docs, benchmark, keep_text=True, **names)
-
-    def run(batches):
-        for batch in batches:
-            texts, spans = batch.column("text").to_pylist(), batch.column("spans").to_pylist()
-            out = []
-            for t, s in zip(texts, spans):
-                if s:
-                    raw, at, parts = t.encode(), 0, []
-                    for x in s:
-                        parts.append(raw[at : x["begin"]])
-                        at = x["end"]
-                    parts.append(raw[at:])
-                    t = b" ".join(parts).decode("utf-8", "replace")
-                out.append(t)
-            yield batch.set_column(batch.schema.get_field_index("text"), "text", pa.array(out, type=pa.string()))
-
-    kept = found.where(F.col("n_hit") <= max_share * F.col("n_words"))
-    return kept.mapInArrow(trimmed(run), kept.schema)
+    found = find_contamination(docs, benchmark, keep_text=True, clean=True, **names)
+    return found.where(F.col("n_hit") <= max_share * F.col("n_words"))

@@ -12,7 +12,7 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 
-BLOCK_BYTES = 1 << 20
+BLOCK_BYTES = 1 << 19
 BLOCK_ROWS = 1024
 
 MULT = np.uint64(0x9E3779B97F4A7C15)
@@ -139,19 +139,26 @@ def mulmod(a: np.ndarray, b: np.ndarray) -> np.ndarray:
     return fold(((ah * bh) << _U3) + (mid >> _U29) + ((mid & _LOW29) << _U32) + (low >> _U61) + (low & _P))
 
 
-def powers(n: int, lane: int) -> tuple[np.ndarray, np.ndarray]:
-    """The lane's base and its inverse to the powers 0..n-1, modulo 2**61 - 1."""
-    if len(_POWERS.get((lane, 0), ())) < n:
-        size = max(n, BLOCK_BYTES + BLOCK_ROWS + 1)
-        for k, base in enumerate((BASES[lane], pow(BASES[lane], -1, PRIME))):
+def powers(n: int, lane: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The lane's base to the powers 0..n-1 modulo 2**61 - 1 (upper and lower 32 bits), and its inverse's powers."""
+    if len(_POWERS.get(lane, ((),))[0]) < n:
+        size, tables = max(n, BLOCK_BYTES + BLOCK_ROWS + 1), []
+        for base in (BASES[lane], pow(BASES[lane], -1, PRIME)):
             table = np.ones(size, dtype=np.uint64)
             done = 1
             while done < size:
                 more = min(done, size - done)
                 table[done : done + more] = mulmod(table[:more], np.uint64(pow(base, done, PRIME)))
                 done += more
-            _POWERS[lane, k] = table
-    return _POWERS[lane, 0], _POWERS[lane, 1]
+            tables.append(table)
+        _POWERS[lane] = ((tables[0] >> _U32).astype(np.uint32), tables[0].astype(np.uint32), tables[1])
+    return _POWERS[lane]
+
+
+def prefix_sums(x: np.ndarray) -> np.ndarray:
+    out = np.zeros(len(x) + 1, dtype=np.uint64)
+    np.cumsum(x, out=out[1:])
+    return out
 
 
 class RangeHash:
@@ -164,15 +171,14 @@ class RangeHash:
     """
 
     def __init__(self, data: np.ndarray, lane: int = 0):
-        up, self.down = powers(len(data) + 1, lane)
-        up = up[: len(data)]
+        n = len(data)
+        up_high, up_low, self.down = powers(n + 1, lane)
         if data.dtype == np.uint64:
-            term = mulmod(fold(data), up)
-            high, low = term >> _U32, term & _LOW32
+            term = mulmod(fold(data), (up_high[:n].astype(np.uint64) << _U32) | up_low[:n])
+            self.high, self.low = prefix_sums(term >> _U32), prefix_sums(term & _LOW32)
         else:
             code = data.astype(np.uint64) + np.uint64(1)
-            high, low = code * (up >> _U32), code * (up & _LOW32)
-        self.high, self.low = (np.concatenate([np.zeros(1, np.uint64), np.cumsum(x, dtype=np.uint64)]) for x in (high, low))
+            self.high, self.low = prefix_sums(code * up_high[:n]), prefix_sums(code * up_low[:n])
 
     def __call__(self, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
         high, low = fold(self.high[ends] - self.high[starts]), self.low[ends] - self.low[starts]
