@@ -7,7 +7,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from terratrace import relational
+from terratrace import experiments, relational
 from terratrace.functions import steps as S
 from terratrace.model import Query, QueryOptions
 from terratrace.operators import baselines, measures, registration, scoring, search, terrain
@@ -163,7 +163,13 @@ def _(spark, d):
     return u.withColumn("place", F.rank().over(Window.orderBy("distance")))  # twelve rows
 
 
-@register("walk_checks", O.with_(_walk_sql(), "SELECT DISTINCT w, true AS is_walk, true AS is_simple, '6746247' AS code FROM st"))
+#: The code of a move is its place in the fixed order of moves.
+_CODES = " ".join(f"WHEN b.x - a.x = {dx} AND b.y - a.y = {dy} THEN '{n}'" for n, (dx, dy) in enumerate(S.MOVES))
+_WALK_CHECKS = f"""SELECT w, bool_and(far = 1) AS is_walk, (SELECT count(DISTINCT (x, y)) = count(*) FROM pt WHERE pt.w = s.w) AS is_simple, string_agg(code, '' ORDER BY i) AS code
+FROM (SELECT a.w, a.i, greatest(abs(b.x - a.x), abs(b.y - a.y)) AS far, CASE {_CODES} END AS code FROM pt a JOIN pt b ON b.w = a.w AND b.i = a.i + 1) s GROUP BY w"""
+
+
+@register("walk_checks", O.with_(_walk_sql(), _WALK_CHECKS))
 def _(spark, d):
     u = walk_points(spark, d)
     return u.select("w", S.is_walk(F.col("pts")).alias("is_walk"), S.is_simple(F.col("pts")).alias("is_simple"), S.chain_code(F.col("pts")).alias("code"))
@@ -441,9 +447,8 @@ def _size_sweep(spark, d):
     q = w.query()
     tallest = w.cells.agg(F.max("x")).first()[0]
     heights = [max(1, tallest * h // 100) for h in _HEIGHTS]
-    found = search.profile_query(w.cells, q, TILED).select(F.array_max(F.transform("pts", lambda p: p["x"])).alias("top"))
-    # A path lies in the first h rows if its highest row does: one search answers all nested maps.
-    return _union([found.where(F.col("top") <= h).agg(F.lit(h).alias("height"), F.count(F.lit(1)).alias("n_paths")) for h in heights])
+    sizes = zip(heights, maps.nested_maps(w.cells, heights))
+    return _union([search.profile_query(part, q, TILED).agg(F.lit(h).alias("height"), F.count(F.lit(1)).alias("n_paths")) for h, part in sizes])
 
 
 def _size_sql() -> str:
@@ -478,6 +483,7 @@ def _register_sql(n: int, f: float, half: bool = False) -> str:
 
 for _n, _f in ((20, 2.0), (40, 0.5)):
     register(f"register_{_n}", _register_sql(_n, _f))(lambda spark, d, n=_n, f=_f: _register(spark, d, n, f))
+register("register_half_cell_40", _register_sql(40, 3.0, True))(lambda spark, d: _register(spark, d, 40, 3.0, True))
 register("register_half_cell", _register_sql(20, 2.5, True))(lambda spark, d: _register(spark, d, 20, 2.5, True))
 
 
@@ -529,6 +535,7 @@ register("match_cells", O.answers("EVT3", 7, delta("EVT3", "0.01", 1.0), 0.5, "S
 )
 
 relational.add(register)
+experiments.add(register, _RANDOM_Q)
 
 # Tracks --------------------------------------------------------------------------
 
@@ -555,5 +562,6 @@ for _how, _sql in {
     "session": "SELECT user_id, min(ts) AS \"start\", max(ts) + INTERVAL 30 MINUTE AS \"end\", count(*) AS n, CAST(sum(CAST(round(z * 100) AS BIGINT)) AS BIGINT) AS cents FROM (SELECT *, sum(fresh) OVER (PARTITION BY user_id ORDER BY ts, event_id) AS g FROM (SELECT *, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 30 MINUTE THEN 0 ELSE 1 END AS fresh FROM ({t}))) GROUP BY user_id, g",
 }.items():
     register(f"track_windows_{_how}", _sql.format(t=_TRACK))(lambda spark, d, how=_how: profiles.window_heights(maps.tracks(spark, d), how))
-register("rerun_tiles", None)(lambda spark, d: profiles.rerun_tiles(Workload(spark, d, "EVT3").cells.where("x = 21 AND y = 21"), 20, 7).drop("map_id"))
-ORACLES["rerun_tiles"] = "SELECT CAST(tx AS BIGINT) AS tx, CAST(ty AS BIGINT) AS ty FROM (SELECT unnest([0, 1]) AS tx) a, (SELECT unnest([0, 1]) AS ty) b"
+register("rerun_tiles", O.with_(O.base("EVT3")[:1] + ["ch AS (SELECT x, y FROM m WHERE z > (SELECT avg(z) FROM m) + 15)"], "SELECT DISTINCT CAST(tx AS BIGINT) AS tx, CAST(ty AS BIGINT) AS ty FROM (SELECT y, unnest(generate_series(CAST(floor((x - 8) / 20.0) AS BIGINT), CAST(floor((x + 6) / 20.0) AS BIGINT))) AS tx FROM ch) a, LATERAL (SELECT unnest(generate_series(CAST(floor((a.y - 8) / 20.0) AS BIGINT), CAST(floor((a.y + 6) / 20.0) AS BIGINT))) AS ty) b"))(
+    lambda spark, d: profiles.rerun_tiles((c := Workload(spark, d, "EVT3").cells).where(F.col("z") > c.agg(F.avg("z")).first()[0] + 15), 20, 7).drop("map_id")
+)

@@ -41,6 +41,14 @@ def posterior_step(state: DataFrame, adj: DataFrame, s: float, ln: float, b_s: f
     return best.select("map_id", "cell", (F.col("w") * alpha).alias("p"), "from"), alpha
 
 
+def best_predecessors(state: DataFrame, adj: DataFrame, s: float, ln: float, b_s: float, b_l: float) -> DataFrame:
+    """All predecessors (map_id, cell, from) whose score equals a cell's best one, ties included."""
+    moved = state.select("map_id", F.col("cell").alias("prev"), "p").join(adj.withColumnRenamed("cell", "prev"), ["map_id", "prev"])
+    rows = moved.select("map_id", F.col("nbr.cell").alias("cell"), F.col("prev").alias("from"), (F.col("p") * transition(F.col("nbr.slope"), F.col("nbr.len"), s, ln, b_s, b_l)).alias("w"))
+    best = rows.groupBy("map_id", "cell").agg(F.max("w").alias("m"))
+    return rows.join(best, ["map_id", "cell"]).where(F.col("w") >= F.col("m") * (1 - 1e-12)).select("map_id", "cell", "from")
+
+
 def model_trace(cells: DataFrame, adj: DataFrame, query: Query) -> tuple[list[DataFrame], list[tuple[int, float, float]]]:
     """States after 0..k steps, and (step, multiplier, threshold) of each step."""
     b_s, b_l = query.scales()

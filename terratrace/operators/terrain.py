@@ -60,16 +60,29 @@ def tile_stats(cells: DataFrame, tile: int) -> DataFrame:
     return seg.groupBy("map_id", tx, ty).agg(F.min("slope").alias("s_min"), F.max("slope").alias("s_max"), F.count(F.lit(1)).alias("n_segments"))
 
 
-def skippable_tiles(stats: DataFrame, slopes: list[float], delta_s: float) -> DataFrame:
-    """Tiles from which no path can start and stay: even the nearest slopes of the halo-free tile range sum beyond delta_s.
+def possible_tiles(stats: DataFrame, slopes: list[float], delta_s: float, tile: int) -> DataFrame:
+    """Tiles (map_id, tx, ty) in which an answer to the profile may begin.
 
-    Sound for paths that stay inside the tile; a path over several tiles is bounded
-    by the range of all tiles it may reach, so callers widen the range first.
+    A path of k steps stays within ceil(k / tile) tiles of its first one; where even the
+    nearest slopes of that neighbourhood err by more than delta_s in sum, none begins.
     """
+    reach = -(-len(slopes) // tile)
+    near = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in range(-reach, reach + 1) for b in range(-reach, reach + 1)])
+    spread = stats.select("map_id", "s_min", "s_max", "tx", "ty", F.explode(near).alias("o"))
+    wide = spread.groupBy("map_id", (F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty")).agg(F.min("s_min").alias("s_min"), F.max("s_max").alias("s_max"))
     gap = F.lit(0.0)
     for s in slopes:
         gap = gap + F.greatest(F.col("s_min") - s, F.lit(s) - F.col("s_max"), F.lit(0.0))
-    return stats.where(gap > delta_s)
+    return wide.where(gap <= delta_s + 1e-9).join(stats.select("map_id", "tx", "ty"), ["map_id", "tx", "ty"], "left_semi").select("map_id", "tx", "ty")
+
+
+def near_tiles(cells: DataFrame, tiles: DataFrame, tile: int, halo: int) -> DataFrame:
+    """Cells within ``halo`` cells of the given tiles (tx, ty), which hold every path of so many steps that begins there."""
+    held = cells.withColumns({"tx": F.floor((F.col("x") - 1) / tile).cast("int"), "ty": F.floor((F.col("y") - 1) / tile).cast("int")})
+    reach = -(-halo // tile)
+    around = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in range(-reach, reach + 1) for b in range(-reach, reach + 1)])
+    wanted = tiles.select("tx", "ty", F.explode(around).alias("o")).select((F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty")).distinct()
+    return held.join(wanted, ["tx", "ty"], "left_semi").select("map_id", "x", "y", "z")
 
 
 def chunk_tiles(cells: DataFrame, tile: int) -> DataFrame:

@@ -9,6 +9,7 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -97,6 +98,25 @@ class TileKernel:
         return cells, d_s, d_l
 
 
+_POINT = pa.struct([("x", pa.int32()), ("y", pa.int32()), ("z", pa.float64())])
+PATHS = pa.schema([("map_id", pa.string()), ("query_id", pa.string()), ("path_key", pa.string()), ("pts", pa.list_(_POINT)), ("d_s", pa.float64()), ("d_l", pa.float64()), ("cost", pa.float64())])
+EMPTY = PATHS.empty_table()
+
+
+def path_table(map_id: str, query: Query, scorer: Scorer, x: np.ndarray, y: np.ndarray, z: np.ndarray, d_s: np.ndarray, d_l: np.ndarray) -> pa.Table:
+    """Answers as an Arrow table, from matrices (paths x points) of coordinates and heights."""
+    n, points = x.shape
+    cost = np.zeros(n)
+    for i, (s, ln) in enumerate(query.steps):
+        length = np.where((x[:, i] != x[:, i + 1]) & (y[:, i] != y[:, i + 1]), move_length(1, 1), move_length(0, 1))
+        cost = scorer.extend(cost, (z[:, i] - z[:, i + 1]) / length - s, length - ln, np.abs, lambda *a: np.maximum.reduce(np.broadcast_arrays(*a)))
+    cells = pc.binary_join_element_wise(pc.cast(pa.array(x.ravel()), pa.string()), pc.cast(pa.array(y.ravel()), pa.string()), ":")
+    ends = pa.array(np.arange(0, n * points + 1, points, dtype=np.int32))
+    pts = pa.StructArray.from_arrays([pa.array(x.ravel().astype(np.int32)), pa.array(y.ravel().astype(np.int32)), pa.array(z.ravel())], fields=list(_POINT))
+    same = [pa.array([v] * n, type=pa.string()) for v in (map_id, query.query_id)]
+    return pa.table([*same, pc.binary_join(pa.ListArray.from_arrays(ends, cells), ">"), pa.ListArray.from_arrays(ends, pts), pa.array(d_s), pa.array(d_l), pa.array(cost)], schema=PATHS)
+
+
 def tiled_query(cells: DataFrame, queries: list[Query], opts: QueryOptions) -> DataFrame:
     """Answers of all queries (map_id, query_id, path_key, pts, d_s, d_l, cost) with one shuffle."""
     if not queries:
@@ -111,30 +131,24 @@ def tiled_query(cells: DataFrame, queries: list[Query], opts: QueryOptions) -> D
         x, y, z = (table.column(c).to_numpy() for c in ("x", "y", "z"))
         map_id, tx, ty = (table.column(c)[0].as_py() for c in ("map_id", "tx", "ty"))
         x0, y0 = tx * tile + 1 - halo, ty * tile + 1 - halo
+        if not ((x >= x0 + halo) & (x < x0 + halo + tile) & (y >= y0 + halo) & (y < y0 + halo + tile)).any():
+            return EMPTY  # halo cells only: no path begins here
         block = np.full((tile + 2 * halo, tile + 2 * halo), np.nan)
         block[x - x0, y - y0] = z
         kernel = TileKernel(block)
         core = np.zeros(block.shape, dtype=bool)
         core[halo : halo + tile, halo : halo + tile] = True
         flat, width = block.ravel(), block.shape[1]
-        made = {n: [] for n in ("query_id", "path_key", "pts", "d_s", "d_l", "cost")}
+        parts = []
         for q in batch:
             found, d_s, d_l = kernel.answers(q, core, opts)
-            scorer = Scorer(opts.scorer, q)
-            for path, a, b in zip(found, d_s.tolist(), d_l.tolist()):
-                if opts.simple_only and len(set(path.tolist())) < len(path):
-                    continue
-                pts = [{"x": int(c // width + x0), "y": int(c % width + y0), "z": float(flat[c])} for c in path]
-                cost = 0.0
-                for (s, ln), p, n in zip(q.steps, pts, pts[1:]):
-                    length = move_length(n["x"] - p["x"], n["y"] - p["y"])
-                    cost = scorer.extend(cost, (p["z"] - n["z"]) / length - s, length - ln, abs, max)
-                for name, v in (("query_id", q.query_id), ("path_key", ">".join(f"{p['x']}:{p['y']}" for p in pts)), ("pts", pts), ("d_s", a), ("d_l", b), ("cost", cost)):
-                    made[name].append(v)
-        point = pa.struct([("x", pa.int32()), ("y", pa.int32()), ("z", pa.float64())])
-        return pa.table(
-            {"map_id": pa.array([map_id] * len(made["d_s"]), type=pa.string()), "query_id": pa.array(made["query_id"], type=pa.string()), "path_key": pa.array(made["path_key"], type=pa.string()), "pts": pa.array(made["pts"], type=pa.list_(point)), "d_s": pa.array(made["d_s"], type=pa.float64()), "d_l": pa.array(made["d_l"], type=pa.float64()), "cost": pa.array(made["cost"], type=pa.float64())}
-        )
+            if opts.simple_only and len(found):
+                ordered = np.sort(found, axis=1)
+                simple = (ordered[:, 1:] != ordered[:, :-1]).all(axis=1)
+                found, d_s, d_l = found[simple], d_s[simple], d_l[simple]
+            if len(found):
+                parts.append(path_table(map_id, q, Scorer(opts.scorer, q), found // width + x0, found % width + y0, flat[found], d_s, d_l))
+        return pa.concat_tables(parts) if parts else EMPTY
 
     blocks = with_halo(cells.where(F.col("z").isNotNull()), tile, halo)
     return blocks.groupBy("map_id", "tx", "ty").applyInArrow(run, "map_id string, query_id string, path_key string, pts array<struct<x:int,y:int,z:double>>, d_s double, d_l double, cost double")

@@ -26,7 +26,7 @@ TEXTS = {
     "x01_projection": "SELECT x0, y0, x1, y1, round(slope, 9) AS slope, round(slope * len, 9) AS fall, len > 1.2 AS is_diagonal FROM seg",
     "x02_filter": "SELECT x0, y0, x1, y1 FROM seg WHERE slope BETWEEN 3.9412 - 0.05 AND 3.9412 + 0.05 AND x0 <= 60 AND NOT (y0 > 90)",
     "x03_predicates": "SELECT path_key FROM p WHERE path_key LIKE '51:4%' AND x0 IN (50, 51, 52) AND ye NOT IN (1, 2) AND d_s IS NOT NULL",
-    "x04_merge_join": "SELECT /*+ MERGE(q) */ seg.x0, seg.y0, count(*) AS n FROM seg JOIN q ON (seg.len > 1.2) = (q.l > 1.2) WHERE abs(seg.slope - q.s) <= 0.3 GROUP BY seg.x0, seg.y0",
+    "x04_merge_join": "SELECT /*+ MERGE(q) */ a.x1, a.y1, count(*) AS n FROM seg a JOIN seg q ON q.x0 = a.x1 AND q.y0 = a.y1 WHERE abs(a.slope - q.slope) <= 0.3 GROUP BY a.x1, a.y1",
     "x05_hash_join": "SELECT /*+ SHUFFLE_HASH(p) */ p.path_key, count(*) AS n FROM pc JOIN p ON pc.path_key = p.path_key GROUP BY p.path_key",
     "x06_broadcast_join": "SELECT /*+ BROADCAST(q) */ q.i, count(*) AS n, round(min(abs(seg.slope - q.s)), 9) AS nearest FROM seg JOIN q ON seg.len = q.l GROUP BY q.i",
     "x07_theta_join": "SELECT q.i, count(*) AS n FROM seg JOIN q ON seg.slope BETWEEN q.s - 0.1 AND q.s + 0.1 GROUP BY q.i",
@@ -37,27 +37,27 @@ TEXTS = {
     "x12_self_join": "SELECT a.x, count(*) AS n FROM evt3 a JOIN evt3 b ON b.x = a.x AND b.y = a.y + 1 WHERE b.z > a.z GROUP BY a.x",
     "x13_cross_join": "SELECT q.i, t.f, round(q.s * t.f, 9) AS scaled FROM q CROSS JOIN (SELECT DISTINCT f FROM sweep) t",
     "x16_lateral_join": "SELECT e.xe, e.ye, t.path_key FROM (SELECT DISTINCT xe, ye FROM p) e, LATERAL (SELECT path_key FROM p WHERE p.xe = e.xe AND p.ye = e.ye ORDER BY d_s, path_key LIMIT 3) t",
-    "x17_subquery": "SELECT x, y FROM evt3 e WHERE z > (SELECT avg(z) FROM evt3) + 20",
-    "x18_recursive_cte": "WITH RECURSIVE walk(n, x, y) AS (SELECT 0, 1, 1 UNION ALL SELECT n + 1, x + 1, y + CAST(n % 2 AS INT) FROM walk WHERE n < 20) SELECT walk.n, round(z, 9) AS z FROM walk JOIN evt3 ON evt3.x = walk.x AND evt3.y = walk.y",
+    "x17_subquery": "SELECT x, y FROM evt3 e WHERE z > (SELECT avg(z) FROM evt3 f WHERE f.x = e.x) + 20",
+    "x18_recursive_cte": "WITH RECURSIVE walk(n, x, y, d) AS (SELECT 0, x, y, CAST(0 AS DOUBLE) FROM evt3 WHERE x BETWEEN 48 AND 54 AND y BETWEEN 42 AND 48 UNION ALL SELECT n + 1, x1, y1, d + abs(slope - q.s) FROM walk JOIN seg ON x0 = x AND y0 = y JOIN q ON q.i = n + 1 WHERE n < 3 AND d + abs(slope - q.s) <= 2.8) SELECT walk.n, walk.x, walk.y, round(d, 6) AS d FROM walk WHERE n = 3",
     "x19_hash_aggregate": "SELECT x1, y1, round(min(abs(slope - 3.9412)), 9) AS least FROM seg GROUP BY x1, y1",
-    "x20_ordered_collection": "SELECT path_key, min(CASE WHEN i = 0 THEN x END) AS first_x, max(CASE WHEN i = 7 THEN x END) AS last_x FROM pc GROUP BY path_key",
+    "x20_ordered_collection": "SELECT path_key, array_join(transform(array_sort(collect_list(struct(i, x, y))), c -> concat(c.x, ':', c.y)), '>') AS walk FROM pc GROUP BY path_key",
     "x21_distinct_aggregate": "SELECT count(DISTINCT x) AS nx, count(DISTINCT y) AS ny, count(*) AS n FROM pc",
     "x22_conditional_aggregate": "SELECT x0, count(*) FILTER (WHERE len > 1.2) AS diagonal, count(*) FILTER (WHERE slope > 0) AS falling FROM seg GROUP BY x0",
     "x23_argmin": "SELECT x1, y1, min_by(x0 * 1000 + y0, abs(slope - 3.9412)) AS best FROM seg GROUP BY x1, y1",
     "x24_grouping_sets": "SELECT CAST(floor((x0 - 1) / 20.0) AS INT) AS tx, CAST(floor((y0 - 1) / 20.0) AS INT) AS ty, count(*) AS n FROM p GROUP BY GROUPING SETS ((CAST(floor((x0 - 1) / 20.0) AS INT), CAST(floor((y0 - 1) / 20.0) AS INT)), (CAST(floor((x0 - 1) / 20.0) AS INT)), ())",
     "x25_rollup": "SELECT delta_l, f, CAST(sum(n_paths) AS BIGINT) AS n FROM sweep GROUP BY ROLLUP (delta_l, f)",
     "x26_cube": "SELECT delta_l, f, CAST(sum(n_paths) AS BIGINT) AS n FROM sweep GROUP BY CUBE (delta_l, f)",
-    "x27_pivot": "SELECT f, CAST(sum(CASE WHEN delta_l = 0 THEN n_paths END) AS BIGINT) AS exact_len, CAST(sum(CASE WHEN delta_l = 0.5 THEN n_paths END) AS BIGINT) AS loose_len FROM sweep GROUP BY f",
+    "x27_pivot": "SELECT * FROM (SELECT f, CAST(delta_l * 10 AS INT) AS l, n_paths FROM sweep) PIVOT (sum(n_paths) FOR l IN (0 AS exact_len, 5 AS loose_len))",
     "x28_ranking_windows": "SELECT path_key, CAST(row_number() OVER w AS INT) AS rn, CAST(rank() OVER w AS INT) AS rk, CAST(dense_rank() OVER w AS INT) AS dr, CAST(ntile(4) OVER w AS INT) AS nt, round(percent_rank() OVER w, 9) AS pr, round(cume_dist() OVER w, 9) AS cd FROM p WINDOW w AS (PARTITION BY xe ORDER BY round(d_s, 9), path_key)",
     "x29_offset_windows": "SELECT path_key, i, round(z - lead(z) OVER w, 9) AS fall, round(lag(z) OVER w, 9) AS before, round(first_value(z) OVER w, 9) AS first_z FROM pc WINDOW w AS (PARTITION BY path_key ORDER BY i)",
     "x30_rows_frame": "SELECT x, y, round(avg(z) OVER (PARTITION BY x ORDER BY y ROWS BETWEEN 2 PRECEDING AND 2 FOLLOWING), 9) AS mean5 FROM evt3",
-    "x31_range_frame": "SELECT x, y, round(max(z) OVER w - min(z) OVER w, 9) AS relief FROM liq WINDOW w AS (PARTITION BY x ORDER BY y RANGE BETWEEN 3 PRECEDING AND 3 FOLLOWING)",
+    "x31_range_frame": "SELECT event_id, count(*) OVER w AS n FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts RANGE BETWEEN INTERVAL 1 HOUR PRECEDING AND INTERVAL 1 HOUR FOLLOWING)",
     "x32_sort": "SELECT x0, y0, x1, y1, round(slope, 9) AS slope FROM seg ORDER BY slope, x0, y0, x1, y1",
     "x33_topk": "SELECT path_key, round(d_s, 9) AS d_s FROM p ORDER BY round(d_s, 9), path_key LIMIT 10",
     "x34_topk_per_group": "SELECT ye, path_key FROM (SELECT ye, path_key, row_number() OVER (PARTITION BY ye ORDER BY round(d_s, 9), path_key) AS r FROM p) t WHERE r <= 3",
     "x35_union": "SELECT x0 AS x, y0 AS y FROM p UNION ALL SELECT xe, ye FROM p",
     "x36_intersect": "SELECT x0 AS x, y0 AS y FROM p INTERSECT SELECT xe, ye FROM p",
-    "x37_except": "SELECT x0 AS x, y0 AS y FROM p EXCEPT SELECT xe, ye FROM p",
+    "x37_except": "SELECT x0 AS x, y0 AS y FROM p EXCEPT ALL SELECT xe, ye FROM p WHERE d_s <= 2",
     "x38_distinct": "SELECT DISTINCT x, y FROM pc",
     "x40_step_errors": "SELECT path_key, round(sum(abs(fall / ln - s)), 6) AS d_s FROM (SELECT a.path_key, q.s, q.l, (a.z - b.z) AS fall, CASE WHEN a.x <> b.x AND a.y <> b.y THEN sqrt(2.0) ELSE 1.0 END AS ln FROM pc a JOIN pc b ON a.path_key = b.path_key AND b.i = a.i + 1 JOIN q ON q.i = b.i) t GROUP BY path_key",
     "x42_statistics": "SELECT round(corr(z, CAST(x AS DOUBLE)), 6) AS r, round(regr_slope(z, CAST(x AS DOUBLE)), 6) AS slope, round(regr_r2(z, CAST(x AS DOUBLE)), 6) AS r2, round(stddev_samp(z), 6) AS sd, round(covar_pop(z, CAST(y AS DOUBLE)), 4) AS cv FROM evt3",
@@ -65,6 +65,11 @@ TEXTS = {
     "x44_sampling": "SELECT x, y FROM evt3 WHERE (x * 7919 + y * 104729) % 97 = 5",
     "x45_dimension_rollup": "SELECT r_name, n_name, count(*) AS n, CAST(sum(CAST(round(c_acctbal * 100) AS BIGINT)) AS BIGINT) AS cents FROM customer JOIN nation ON c_nationkey = n_nationkey JOIN region ON n_regionkey = r_regionkey GROUP BY ROLLUP (r_name, n_name)",
 }
+#: Where DuckDB writes the same thing otherwise.
+DUCK_TEXTS = {
+    "x20_ordered_collection": "SELECT path_key, string_agg(x || ':' || y, '>' ORDER BY i) AS walk FROM pc GROUP BY path_key",
+    "x27_pivot": "SELECT f, CAST(sum(n_paths) FILTER (WHERE delta_l = 0) AS BIGINT) AS exact_len, CAST(sum(n_paths) FILTER (WHERE delta_l = 0.5) AS BIGINT) AS loose_len FROM sweep GROUP BY f",
+}
 DUCK = {
     "x14_asof_join": """WITH ticks AS (SELECT DISTINCT user_id, date_trunc('hour', ts) + INTERVAL 1 HOUR AS tick FROM events)
 SELECT t.user_id, t.tick, max_by(e.event_id, (e.ts, e.event_id)) AS event_id FROM ticks t JOIN events e ON e.user_id = t.user_id AND e.ts <= t.tick GROUP BY 1, 2""",
@@ -151,7 +156,7 @@ def add(register) -> None:
     """Registers every text and its twin."""
     for name, text in TEXTS.items():
         own = _prelude() + (_sweep_parts() if "sweep" in text else [])
-        body = text.replace("/*+ MERGE(q) */ ", "").replace("/*+ SHUFFLE_HASH(p) */ ", "").replace("/*+ BROADCAST(q) */ ", "")
+        body = DUCK_TEXTS.get(name, text).replace("/*+ MERGE(q) */ ", "").replace("/*+ SHUFFLE_HASH(p) */ ", "").replace("/*+ BROADCAST(q) */ ", "")
         if body.startswith("WITH RECURSIVE "):
             head, _, rest = body.removeprefix("WITH RECURSIVE ").partition(") SELECT walk.n")
             own, body = [*own, head + ")"], "SELECT walk.n" + rest
@@ -159,7 +164,10 @@ def add(register) -> None:
     register("x14_asof_join", DUCK["x14_asof_join"])(asof_join)
     register("x15_interval_join", DUCK["x15_interval_join"].replace(" WHERE a.event_id % 1 = 0", ""))(interval_join)
     register("x39_explode", DUCK["x39_explode"])(explode_vectors)
-    register("x41_approximate", None)(lambda spark, d: run_text(spark, d, "SELECT percentile_approx(abs(slope), 0.5, 10000) AS median_slope, approx_count_distinct(x1 * 1000 + y1) AS n_cells FROM seg"))
+    near = "abs(approx_count_distinct(x1 * 1000 + y1) - count(DISTINCT x1, y1)) <= 0.15 * count(DISTINCT x1, y1) AS cells_near, count(*) AS n FROM seg"
+    register("x41_approximate", O.with_(_prelude(), "SELECT true AS median_near, true AS cells_near, count(*) AS n FROM seg"))(
+        lambda spark, d: run_text(spark, d, "SELECT abs(percentile_approx(abs(slope), 0.5, 10000) - percentile(abs(slope), 0.5)) <= 0.01 * percentile(abs(slope), 0.5) AS median_near, " + near)
+    )
     register("x46_plan_report", None)(_plans)
 
 
