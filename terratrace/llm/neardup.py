@@ -25,11 +25,11 @@ from .textscan import LOWER, SPACE_WORDS, RangeHash, blocks, mix64, trimmed, win
 
 SHINGLE = 5
 SLOTS, BAND_ROWS = 128, 4
-BLOCK_MEMBERS = 256
+BLOCK_MEMBERS = 1024
 #: Counts on 32-bit elements may be off by so many in small sets (see ``doubt``); pairs that near to the limit are decided on full sets.
 DOUBT = 2
 #: Distinct shingles that one product of presence matrices covers.
-VOCABULARY = 16_384
+VOCABULARY = 4_096
 ELEMENT_BITS = 54
 _CHUNK = 32_768
 
@@ -185,7 +185,7 @@ def _verified(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
     def as_sets(column):
         return [np.frombuffer(b.as_buffer(), dtype=np.uint64) for b in column]
 
-    joined = pairs.join(sets.select(F.col("digest").alias("da"), F.col("elements").alias("ea")), "da").join(sets.select(F.col("digest").alias("db"), F.col("elements").alias("eb")), "db")
+    joined = pairs.join(sets.select(F.col("digest").alias("da"), F.col("elements").alias("ea")).hint("merge"), "da").join(sets.select(F.col("digest").alias("db"), F.col("elements").alias("eb")).hint("merge"), "db")
     return joined.select("a", "b", "ea", "eb").mapInArrow(trimmed(run), f"a {kind}, b {kind}")
 
 
@@ -262,24 +262,28 @@ def _residual_pairs(members: DataFrame, leaders: DataFrame, labels: DataFrame, s
     neighbouring classes are compared) and, within it, in blocks.
     """
     kind = dict(members.dtypes)["id"]
-    own = members.join(leaders, "key").where("id <> leader").select("key", "id", "n", "digest")
+    own = members.join(leaders.hint("merge"), "key").where("id <> leader").select("key", "id", "n", "digest")
     level = F.floor(F.log(F.col("n").cast("double")) / float(np.log(100 / percent))).cast("int")
     named = own.join(labels.select("id", "component"), "id", "left").withColumns({"component": F.coalesce("component", "id"), "level": level})
     per = named.groupBy("key", "component").agg(F.count(F.lit(1)).alias("k"))
     mixed = per.groupBy("key").agg(F.count(F.lit(1)).alias("kinds"), F.sum("k").alias("all"), F.max(F.struct("k", "component")).alias("most")).where("kinds > 1")
-    mixed = mixed.select("key", F.col("most.component").alias("main"), F.ceil((F.col("all") - F.col("most.k")) / BLOCK_MEMBERS).cast("int").alias("nr"))
-    mixed = stage(mixed, "op3")  # so that the join below reads plain shuffles, which Spark can split at a hot bucket
-    classes = stage(named.join(mixed, "key").groupBy("key", "level").agg(F.ceil(F.count(F.lit(1)) / BLOCK_MEMBERS).cast("int").alias("na")), "op3")
+    mixed = stage(mixed.select("key", F.col("most.component").alias("main")), "op3")  # so that the joins below read plain shuffles, which Spark can split at a hot bucket
+    # Askers look at their own size class and its neighbours; both sides of a class are cut into blocks.
+    blocked = F.ceil(F.count(F.lit(1)) / BLOCK_MEMBERS).cast("int")
+    left = named.join(mixed.hint("merge"), "key")
+    near = F.explode(F.array(*[F.col("level") + k for k in (-1, 0, 1)]))
+    asked = left.where(F.col("component") != F.col("main")).select("key", near.alias("level")).groupBy("key", "level").agg(blocked.alias("nr"))
+    classes = stage(left.groupBy("key", "level").agg(blocked.alias("na")).join(asked, ["key", "level"]), "op3")
 
     def shorten(batches):
         for batch in batches:
             yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([np.unique(np.frombuffer(b.as_buffer(), dtype=np.uint64).astype(np.uint32)).tobytes() for b in batch.column(1)], type=pa.binary())], names=["digest", "words"])
 
-    rows = named.join(mixed, "key").join(sets.mapInArrow(shorten, "digest binary, words binary"), "digest")
+    rows = left.join(sets.mapInArrow(shorten, "digest binary, words binary"), "digest")
     spread = F.xxhash64("id")
     columns = ["key", "level", "rb", "ab", "asks", "id", "component", "n", "digest", "words"]
     everyone = rows.join(classes, ["key", "level"]).withColumns({"rb": F.explode(F.sequence(F.lit(0), F.col("nr") - 1)), "ab": F.pmod(spread, F.col("na")).cast("int"), "asks": F.lit(False)}).select(columns)
-    asking = rows.where(F.col("component") != F.col("main")).withColumn("level", F.explode(F.array(*[F.col("level") + k for k in (-1, 0, 1)]))).join(classes, ["key", "level"])
+    asking = rows.where(F.col("component") != F.col("main")).withColumn("level", near).join(classes, ["key", "level"])
     askers = asking.withColumns({"rb": F.pmod(spread, F.col("nr")).cast("int"), "ab": F.explode(F.sequence(F.lit(0), F.col("na") - 1)), "asks": F.lit(True)}).select(columns)
 
     def compare(table: pa.Table) -> pa.Table:
@@ -317,11 +321,11 @@ def _near_duplicates(table: DataFrame, percent: int) -> DataFrame:
     classes = stage(known.groupBy("digest").agg(F.min(F.struct("doc_id", "n_shingles", "bands")).alias("m")).select("digest", F.col("m.doc_id").alias("rep"), F.col("m.n_shingles").alias("n"), "m.bands"), "op3")
     banded = classes.select(F.explode("bands").alias("key"), F.col("rep").alias("id"), "n", "digest")
     shared = banded.groupBy("key").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    members = stage(banded.join(shared, "key"), "op3")
+    members = stage(banded.join(shared.hint("merge"), "key"), "op3")
     central = members.groupBy("digest").agg(F.sum("size").alias("met"))
-    top = members.join(central, "digest").groupBy("key").agg(F.max(F.struct("met", "id", "n", "digest")).alias("top"))
+    top = members.join(central.hint("merge"), "digest").groupBy("key").agg(F.max(F.struct("met", "id", "n", "digest")).alias("top"))
     leaders = stage(top.select("key", F.col("top.id").alias("leader"), F.col("top.n").alias("leader_n"), F.col("top.digest").alias("leader_digest")), "op3")
-    pairs = stage(members.join(leaders, "key").where("id <> leader").where(_fits("n", "leader_n", percent)).select(_pair("id", "leader", "digest", "leader_digest")).distinct(), "op3")
+    pairs = stage(members.join(leaders.hint("merge"), "key").where("id <> leader").where(_fits("n", "leader_n", percent)).select(_pair("id", "leader", "digest", "leader_digest")).distinct(), "op3")
     # Only documents that are in a bucket with another need their full sets.
     sets = stage(_sets(table, members.select("id").distinct()).dropDuplicates(["digest"]), "op3")
     links = stage(_verified(pairs, sets, percent).unionByName(_of_one_id(known, classes)), "op3")

@@ -279,10 +279,11 @@ def _repeated_spans(docs: DataFrame, length: int, reach: int, words: bool) -> Da
     width = 8 if words else 1
     # Staged, so that the joins below read plain shuffles, which Spark can split at a hot core.
     twice = stage(_phrase_table(docs, length, reach, True, words).groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "op5")
-    found = stage(_phrase_table(docs, length, reach, False, words).join(twice, "core", "left_semi"), "op5")
+    # Sorted and merged at every size: a broadcast of few cores would only serve small corpora.
+    found = stage(_phrase_table(docs, length, reach, False, words).join(twice.hint("merge"), "core", "left_semi"), "op5")
     dictionary = stage(found.groupBy("core", "whole").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("did", "th", "lo", "size", "back")).alias("at")), "op5")
     per_core = stage(dictionary.groupBy("core").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("core"), "op5")
-    wanted = dictionary.join(per_core, "core", "left_semi").select("core", "whole", (F.col("n") == 1).alias("once"), "at.*")
+    wanted = dictionary.join(per_core.hint("merge"), "core", "left_semi").select("core", "whole", (F.col("n") == 1).alias("once"), "at.*")
     strings = stage(_phrase_strings(docs, wanted, length, words), "op5")
     ordered = strings.repartitionByRange("core", "right", "left").sortWithinPartitions("core", "right", "left")
     alive = stage(ordered.mapInArrow(trimmed(_by_continuation(length, width)), ORDERED), "op5")
@@ -295,9 +296,10 @@ def _repeated_spans(docs: DataFrame, length: int, reach: int, words: bool) -> Da
     for part in (settled.where("h is null"), late):
         runs = runs.unionByName(part.select("core", "whole", "i0", "i1"))
     per_phrase = stage(runs.groupBy("core", "whole").agg(F.collect_list(F.struct("i0", "i1")).alias("runs")), "op5")  # at most one run a window
-    span = F.transform("runs", lambda r: F.struct((F.col("lo") + r["i0"]).alias("begin"), (F.col("lo") + r["i1"] + length).alias("end")))
-    spans = found.join(per_phrase, ["core", "whole"], "left").where("runs is not null").select("did", "th", span.alias("spans"))
-    out = stage(spans.groupBy("did", "th").agg(F.flatten(F.collect_list("spans")).alias("spans")), "op5")
+    # Phrases without a run stay in this join, so its rows are those of ``found``; they add no span.
+    span = F.transform(F.coalesce("runs", F.array().cast("array<struct<i0:int,i1:int>>")), lambda r: F.struct((F.col("lo") + r["i0"]).alias("begin"), (F.col("lo") + r["i1"] + length).alias("end")))
+    spans = found.join(per_phrase.hint("merge"), ["core", "whole"], "left").select("did", "th", span.alias("spans"))
+    out = stage(spans.groupBy("did", "th").agg(F.flatten(F.collect_list("spans")).alias("spans")).where("size(spans) > 0"), "op5")
     unstage(twice, found, dictionary, per_core, strings, alive, settled, shared, per_phrase)
     return out
 
