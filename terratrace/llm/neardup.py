@@ -162,7 +162,7 @@ def _sets(docs: DataFrame, ids: DataFrame) -> DataFrame:
                 made = pa.array(_digests(elements, offsets), type=pa.binary())
                 yield pa.RecordBatch.from_arrays([made, pa.array([elements[offsets[k] : offsets[k + 1]].tobytes() for k in range(block.n)], type=pa.binary())], names=["digest", "elements"])
 
-    own = docs.join(ids.select(F.col("id").alias("doc_id")), "doc_id", "left_semi").select("text")
+    own = docs.join(ids.select(F.col("id").alias("doc_id")).hint("merge"), "doc_id", "left_semi").select("text")  # merged at every size
     return own.mapInArrow(trimmed(run), "digest binary, elements binary").where("digest is not null")
 
 
