@@ -19,13 +19,19 @@ def labelled_sample(labelled: DataFrame, label: str, modulus: int, remainder: in
     """Ids and labels to learn from: not held out, at most ``per_class`` ids of each label.
 
     The sample is the ids of smallest hash, so it does not depend on the order of
-    rows.  An id with several labels has the smallest.  Each label's ids are cut to the
-    bound in every partition before they meet, so no label gathers its rows in one task.
+    rows.  An id with several labels has the smallest.  Counts by leading bits of the hash tell
+    where each label's sample ends, and only the ids up to there are ranked: ``per_class`` and
+    one slice of 2**-16 of a label, however many rows it has.  What is broadcast is one row a
+    label, less than the model fitted on ``per_class`` rows of each.
     """
     known = labelled.where(F.col(label).isNotNull() & F.col(doc_id).isNotNull()).where(~held_out(F.col(doc_id), modulus, remainder))
-    ids = known.groupBy(F.col(doc_id).alias("doc_id")).agg(F.min(label).alias("label"))
+    ids = known.groupBy(F.col(doc_id).alias("doc_id")).agg(F.min(label).alias("label")).withColumn("slice", F.shiftright(F.xxhash64("doc_id"), 48))
+    slices = ids.groupBy("label", "slice").agg(F.count(F.lit(1)).alias("k"))
+    before = F.sum("k").over(Window.partitionBy("label").orderBy("slice")) - F.col("k")
+    last = slices.withColumn("before", before).where(F.col("before") < per_class).groupBy("label").agg(F.max("slice").alias("last"))
     order = Window.partitionBy("label").orderBy(F.xxhash64("doc_id"), "doc_id")
-    return ids.withColumn("place", F.row_number().over(order)).where(F.col("place") <= per_class).select("doc_id", "label")
+    near = ids.join(F.broadcast(last), "label").where(F.col("slice") <= F.col("last"))
+    return near.withColumn("place", F.row_number().over(order)).where(F.col("place") <= per_class).select("doc_id", "label")
 
 
 #: Longest text (bytes) that a model is fitted on where texts travel to the driver; longer ones are scored like all others.

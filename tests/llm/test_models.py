@@ -282,3 +282,20 @@ def test_repeated_rows_and_other_columns_do_not_matter(spark):
     for out in (rulefit.score_quality(docs, labels), toxicity.score_toxicity(docs, labels), langid.identify(docs)):
         assert out.count() == 80 and out.groupBy("doc_id").agg(F.countDistinct("score").alias("k")).where("k > 1").count() == 0
     assert rulefit.score_quality(docs, labels, keep=["score"]).columns == ["doc_id", "in_score", "held_out", "score", "predicted"]
+
+
+def test_labelled_sample_takes_the_ids_of_smallest_hash(spark):
+    from pyspark.sql import functions as F
+
+    rows = [(i, "a" if i % 50 else "b") for i in range(3000)] + [(7, "b"), (None, "a"), (8, None), (3001, "c"), (3001, "c")]
+    table = spark.createDataFrame(rows, "doc_id bigint, kind string")
+    hashes = {r[0]: (r[1], r[2]) for r in table.where("doc_id is not null").select("doc_id", F.xxhash64("doc_id"), learning.held_out(F.col("doc_id"), 4, 2)).collect()}
+    label = {}
+    for i, kind in rows:
+        if i is not None and kind is not None and not hashes[i][1]:
+            label[i] = min(kind, label.get(i, kind))
+    for bound in (1, 40, 100_000):
+        expected = {(i, k) for kind in "abc" for i, k in sorted(((i, k) for i, k in label.items() if k == kind), key=lambda r: (hashes[r[0]][0], r[0]))[:bound]}
+        got = [tuple(r) for r in learning.labelled_sample(table, "kind", 4, 2, bound).collect()]
+        assert len(got) == len(expected) and set(got) == expected
+    assert learning.labelled_sample(table.limit(0), "kind", 4, 2, 5).count() == 0
