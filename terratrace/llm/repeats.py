@@ -365,6 +365,6 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
                     names=["doc_id", *keep, *MADE[1:]],
                 )
 
-    joined = keyed.join(spans, ["did", "th"], "left").select("doc_id", *keep, "text", "spans")
+    joined = keyed.join(spans.hint("merge"), ["did", "th"], "left").select("doc_id", *keep, "text", "spans")
     head = ", ".join(f"`{c}` {kinds[c]}" for c in ["doc_id", *keep])
     return joined.mapInArrow(trimmed(run), head + ", n_bytes bigint, n_removed bigint, spans array<struct<begin:bigint,end:bigint>>, kept binary, kept_text string")
