@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import uuid
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -11,6 +12,7 @@ from terratrace import experiments, relational
 from terratrace.functions import steps as S
 from terratrace.model import Query, QueryOptions
 from terratrace.operators import baselines, measures, registration, scoring, search, terrain
+from terratrace.operators.lineage import checkpoint_folder
 from terratrace.plans import oracles as O
 from terratrace.sources import maps
 from terratrace.streaming import profiles
@@ -361,7 +363,8 @@ def _index_sql(name: str, k: int, ds: float, dl: float, full: bool, select: str
 def _indexed(spark, d, name, f, how, k=7):
     w = Workload(spark, d, name)
     q = w.query(k, f, 0.5)
-    return w, q, baselines.segment_index_query(baselines.build_segment_index(w.cells), w.cells, q, how)
+    path = f"{checkpoint_folder(spark).rstrip('/')}/segments-{uuid.uuid4().hex}"
+    return w, q, baselines.segment_index_query(baselines.build_segment_index(w.cells, path), w.cells, q, how)
 
 
 register("segment_index_paths", _index_sql("EVT3", 7, delta("EVT3", "0.01", 1.0), 0.5, False, O.PATHS.replace("answers", "found")))(lambda spark, d: plain(_indexed(spark, d, "EVT3", 1.0, "share")[2]))
@@ -481,6 +484,25 @@ def _register_sql(n: int, f: float, half: bool = False) -> str:
     return O.with_(parts, "SELECT CAST(cells[1].x AS INT) AS x_lo, CAST(cells[1].y AS INT) AS y_lo, CAST(cells[1].x + 19 AS INT) AS x_hi, CAST(cells[1].y + 19 AS INT) AS y_hi, count(*) AS support FROM answers GROUP BY ALL")
 
 
+def _register_growing(spark, d):
+    """The sub-map's path grown from 20 points on until one placement is left; the length reached is a column."""
+    w = Workload(spark, d, "EVT3")
+    x, y = CORNERS[w.scale]
+    out = registration.register_until_unique(w.cells, maps.crop(w.cells, x, y, 20, 20), 20, 20, delta("EVT3", w.scale, 2.0), 0.5)
+    return out.withColumn("n_points", F.regexp_extract("query_id", r"\d+", 0).cast("int")).drop("query_id")
+
+
+def _register_growing_sql() -> str:
+    parts, rows, lengths = O.base("EVT3")[:3], [], (20, 40, 60, 80)
+    for n in lengths:
+        walk = [(a + 33, b + 33) for a, b in registration.serpentine(20, 20, n)]
+        parts += [f"q{n} AS ({O.profile(walk)})"] + O.search(delta("EVT3", "0.01", 2.0), 0.5, q=f"q{n}", out=f"a{n}")
+        rows.append(f"SELECT {n} AS n_points, cells[1].x AS x, cells[1].y AS y, count(*) AS support FROM a{n} GROUP BY ALL")
+    parts += [f"placed AS ({' UNION ALL '.join(rows)})", "few AS (SELECT n_points FROM placed GROUP BY n_points HAVING count(*) <= 1)"]
+    return O.with_(parts, f"SELECT CAST(x AS INT) AS x_lo, CAST(y AS INT) AS y_lo, CAST(x + 19 AS INT) AS x_hi, CAST(y + 19 AS INT) AS y_hi, support, CAST(n_points AS INT) AS n_points FROM placed WHERE n_points = coalesce((SELECT min(n_points) FROM few), {lengths[-1]})")
+
+
+register("register_growing", _register_growing_sql())(_register_growing)
 for _n, _f in ((20, 2.0), (40, 0.5)):
     register(f"register_{_n}", _register_sql(_n, _f))(lambda spark, d, n=_n, f=_f: _register(spark, d, n, f))
 register("register_half_cell_40", _register_sql(40, 3.0, True))(lambda spark, d: _register(spark, d, 40, 3.0, True))

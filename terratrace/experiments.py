@@ -146,15 +146,22 @@ def zone_tiles(spark: SparkSession, d: str, tile: int = 10) -> DataFrame:
     """Tiles whose zone map leaves the query possible."""
     w = Workload(spark, d, "EVT3")
     q = w.query(7, 0.1, 0.5)
-    return terrain.possible_tiles(terrain.tile_stats(w.cells, tile), [s for s, _ in q.steps], q.delta_s, tile).select("tx", "ty")
+    return terrain.possible_tiles(terrain.tile_stats(w.cells, tile), [s for s, _ in q.steps], q.delta_s, tile)
 
 
-def _zone_sql(tile: int = 10) -> str:
-    parts = O.base("EVT3") + [
+def _zone_parts(tile: int, reach: int) -> list[str]:
+    return [
         f"z AS (SELECT CAST((x0 - 1) // {tile} AS INT) AS tx, CAST((y0 - 1) // {tile} AS INT) AS ty, min(slope) AS lo, max(slope) AS hi FROM seg GROUP BY 1, 2)",
-        "wide AS (SELECT a.tx, a.ty, min(b.lo) AS lo, max(b.hi) AS hi FROM z a JOIN z b ON abs(a.tx - b.tx) <= 1 AND abs(a.ty - b.ty) <= 1 GROUP BY 1, 2)",
+        f"wide AS (SELECT a.tx, a.ty, min(b.lo) AS lo, max(b.hi) AS hi FROM z a JOIN z b ON abs(a.tx - b.tx) <= {reach} AND abs(a.ty - b.ty) <= {reach} GROUP BY 1, 2)",
     ]
-    return O.with_(parts, f"SELECT tx, ty FROM wide, q GROUP BY tx, ty HAVING sum(greatest(lo - s, s - hi, 0)) <= {delta('EVT3', '0.01', 0.1)} + 1e-9")
+
+
+def _zone_select(f: float) -> str:
+    return f"SELECT tx, ty FROM wide, q GROUP BY tx, ty HAVING sum(greatest(lo - s, s - hi, 0)) <= {delta('EVT3', '0.01', f)} + 1e-9"
+
+
+def _zone_sql(tile: int = 10) -> str:
+    return O.with_(O.base("EVT3") + _zone_parts(tile, 1), _zone_select(0.1))
 
 
 def zoned_query(spark: SparkSession, d: str) -> DataFrame:
@@ -166,6 +173,49 @@ def zoned_query(spark: SparkSession, d: str) -> DataFrame:
     return out.select("path_key", F.round("d_s", 6).alias("d_s"), F.round("d_l", 6).alias("d_l"))
 
 
+def downhill(w: Workload, steep: float, f: float, k: int = 4) -> Query:
+    """A steady descent of ``steep`` times the map's roughness a cell, along rows or columns or askew."""
+    return Query("downhill", ((delta("EVT3", w.scale, steep), 1.0),) * k, delta("EVT3", w.scale, f), 2.0)
+
+
+def _answers(cells: DataFrame, q: Query) -> DataFrame:
+    out = search.profile_query(cells, q, TILED)
+    return out.select("path_key", F.round("d_s", 6).alias("d_s"), F.round("d_l", 6).alias("d_l"))
+
+
+def downhill_paths(spark: SparkSession, d: str) -> DataFrame:
+    """Where the ground falls steadily: a query from a template, not from a map."""
+    w = Workload(spark, d, "EVT3")
+    return _answers(w.cells, downhill(w, 2.0, 1.0))
+
+
+#: Side of the finest tiles of the pyramid, and its levels.
+PYRAMID = (2, 4)
+
+
+def _start_tiles(w: Workload, q: Query) -> DataFrame:
+    return terrain.pyramid_tiles(terrain.pyramid(w.cells, *PYRAMID), [s for s, _ in q.steps], q.delta_s, PYRAMID[0])
+
+
+def pyramid_tiles(spark: SparkSession, d: str) -> DataFrame:
+    """Finest tiles in which a very steep descent may begin, from the coarsest level down: about half of them."""
+    w = Workload(spark, d, "EVT3")
+    return _start_tiles(w, downhill(w, 4.0, 1.0)).select("tx", "ty")
+
+
+def pyramid_query(spark: SparkSession, d: str) -> DataFrame:
+    """Steep descents, searched near possible tiles only: the same answers."""
+    w = Workload(spark, d, "EVT3")
+    q = downhill(w, 3.0, 2.0)
+    return _answers(terrain.near_tiles(w.cells, _start_tiles(w, q), PYRAMID[0], q.k), q)
+
+
+def _downhill_sql(steep: float, f: float, more: list[str] | None = None, select: str = O.PATHS) -> str:
+    s = delta("EVT3", "0.01", steep)
+    q = f"q AS (SELECT CAST(i AS INT) AS i, CAST({s} AS DOUBLE) AS s, CAST(1 AS DOUBLE) AS l FROM (SELECT unnest(generate_series(1, 4)) AS i))"
+    return O.with_(O.base("EVT3")[:3] + [q] + (O.search(delta("EVT3", "0.01", f), 2.0) if more is None else more), select)
+
+
 def tied_predecessors(spark: SparkSession, d: str) -> DataFrame:
     """All best predecessors of each cell after the first step of the worked example."""
     from terratrace.functions.steps import ROOT2, cell_x, cell_y
@@ -247,8 +297,11 @@ def add(register, random_q: str) -> None:
     register("register_sizes", _register_sizes_sql())(register_sizes)
     register("register_same_shape", _same_shape_sql())(same_shape)
     register("register_track", O.answers("EVT3", 7, delta("EVT3", "0.01", 0.5), 0.5))(track)
-    register("zone_tiles", _zone_sql())(zone_tiles)
+    register("zone_tiles", _zone_sql())(lambda spark, d: zone_tiles(spark, d).drop("map_id"))
     register("zone_query", O.answers("EVT3", 7, delta("EVT3", "0.01", 0.1), 0.5))(zoned_query)
+    register("downhill_paths", _downhill_sql(2.0, 1.0))(downhill_paths)
+    register("pyramid_tiles", _downhill_sql(4.0, 1.0, _zone_parts(PYRAMID[0], 2), _zone_select(1.0)))(pyramid_tiles)
+    register("pyramid_query", _downhill_sql(3.0, 2.0))(pyramid_query)
     register("w0_tied_predecessors", _TIED_SQL)(tied_predecessors)
     register("profile_query_basic", O.answers("EVT3", 7, delta("EVT3", "0.01", 0.5), 0.5))(lambda spark, d: search.profile_query((w := Workload(spark, d, "EVT3")).cells, w.query(7, 0.5, 0.5), BASIC).select("path_key", F.round("d_s", 6).alias("d_s"), F.round("d_l", 6).alias("d_l")))
     for f in (time_against_answers, time_fit, ablations, selective_times, registration_methods):

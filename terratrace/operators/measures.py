@@ -69,7 +69,7 @@ def phase_times(cells: DataFrame, query: Query, opts: QueryOptions | None = None
     t0 = time.perf_counter()
     ends = cut(search.phase1(cells, adj, query, opts)[-1].select("map_id", "cell"))
     t1 = time.perf_counter()
-    sets = search.phase2(ends, adj, query, opts)
+    sets = search.phase2(ends, adj, query, opts, cells.count() if opts.selective else None)
     t2 = time.perf_counter()
     search.assemble(sets, query, opts).write.format("noop").mode("overwrite").save()
     return {"phase1_s": t1 - t0, "phase2_s": t2 - t1, "assembly_s": time.perf_counter() - t2}

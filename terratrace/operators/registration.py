@@ -7,7 +7,8 @@ from pyspark.sql import functions as F
 
 from terratrace.functions.steps import ROOT2, is_walk
 from terratrace.model import Query, QueryOptions
-from terratrace.operators.search import profile_queries
+from terratrace.operators.lineage import cut
+from terratrace.operators.search import adjacency, extend_answers, profile_queries
 
 
 def serpentine(height: int, width: int, n_points: int, row_step: int = 3) -> list[tuple[int, int]]:
@@ -88,13 +89,25 @@ def register_map(big: DataFrame, sub: DataFrame, height: int, width: int, n_poin
 
 
 def register_until_unique(big: DataFrame, sub: DataFrame, height: int, width: int, delta_s: float, delta_l: float, start: int = 20, step: int = 20, limit: int = 80, opts: QueryOptions | None = None) -> DataFrame:
-    """Grows the path until one placement is left or the limit is reached."""
-    n, out = start, None
+    """Grows the path until one placement is left or the limit is reached.
+
+    The first length is searched; each further one extends the answers of the one
+    before, as the serpentine of fewer points begins that of more.  The result's
+    ``query_id`` tells the length that was reached.
+    """
+    n, done, paths, adj, out = start, 0, None, None, None
     while n <= limit:
         try:
-            out = register_map(big, sub, height, width, n, delta_s, delta_l, opts=opts)
+            walk = serpentine(height, width, n)
+            query = walk_query(sub, walk, f"register_{n}", delta_s, delta_l)
         except ValueError:
             break
+        if paths is None:
+            paths = cut(profile_queries(big, [query], opts))
+        else:
+            adj = adjacency(big, QueryOptions()) if adj is None else adj
+            paths = cut(extend_answers(paths, big, query, done, None, adj))
+        out, done = placements(paths, walk, height, width), query.k
         if out.limit(2).count() <= 1:
             break
         n += step

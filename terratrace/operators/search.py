@@ -59,7 +59,7 @@ def phase1(cells: DataFrame, adj: DataFrame, query: Query, opts: QueryOptions, t
 
     With ``opts.selective`` the cells that pass are counted after each cut of the
     lineage; below ``switch_frac`` of the map only the tiles that hold them, grown
-    by the steps left, stay in the adjacency.
+    by the steps left, stay in the adjacency, which is written once in that form.
     """
     states, narrowed = [initial_state(cells)], False
     total = cells.count() if opts.selective else 0
@@ -71,7 +71,7 @@ def phase1(cells: DataFrame, adj: DataFrame, query: Query, opts: QueryOptions, t
             if trace is not None:
                 trace.append((i, n))
             if n <= opts.switch_frac * total:
-                adj, narrowed = active_part(adj, now, opts.tile, query.k - i), True
+                adj, narrowed = cut(active_part(adj, now, opts.tile, query.k - i)), True
         elif i % opts.checkpoint_every == 0 and i < query.k:
             now = cut(now)
         elif opts.strategy == "single_phase":
@@ -96,16 +96,19 @@ def active_part(adj: DataFrame, state: DataFrame, tile: int, halo: int) -> DataF
     return tiled.join(active_tiles(state, tile, halo), ["map_id", "tx", "ty"], "left_semi").drop("tx", "ty")
 
 
-def phase2(ends: DataFrame, adj: DataFrame, query: Query, opts: QueryOptions) -> list[DataFrame]:
+def phase2(ends: DataFrame, adj: DataFrame, query: Query, opts: QueryOptions, total: int | None = None) -> list[DataFrame]:
     """Candidate sets 0..k of the reversed query from the end cells, with ancestor arrays.
 
     ``anc`` of a cell at step i lists the cells of step i - 1 that reach it within
-    the threshold, with the step's errors and their own cost.
+    the threshold, with the step's errors and their own cost.  With ``opts.selective``
+    the end cells are counted before the first step; where they are at most
+    ``switch_frac`` of the ``total`` cells of the map (or the total is not given), all
+    steps read an adjacency that is narrowed to the tiles around them and written once.
     """
     back = query.reversed()
     sets = [ends.select("map_id", "cell", F.lit(0.0).alias("cost"), F.lit(0.0).alias("ds"), F.lit(0.0).alias("dl"))]
-    if opts.selective:
-        adj = active_part(adj, sets[0], opts.tile, query.k)
+    if opts.selective and (total is None or ends.count() <= opts.switch_frac * total):
+        adj = cut(active_part(adj, sets[0], opts.tile, query.k))
     for i in range(1, query.k + 1):
         rows = scattered(sets[-1], adj, back, i, opts)
         anc = F.struct("prev", "es", "el", "prev_cost")
@@ -216,10 +219,30 @@ def profile_query(cells: DataFrame, query: Query, opts: QueryOptions | None = No
     if opts.strategy != "frontier":
         raise ValueError(f"unknown strategy {opts.strategy}")
     ends = cut(phase1(cells, adj, query, opts)[-1].select("map_id", "cell"))
-    sets = phase2(ends, adj, query, opts)
+    sets = phase2(ends, adj, query, opts, cells.count() if opts.selective else None)
     return finalise(assemble(sets, query, opts), cells, query, opts)
 
 
+def extend_answers(paths: DataFrame, cells: DataFrame, query: Query, done: int, opts: QueryOptions | None = None, adj: DataFrame | None = None) -> DataFrame:
+    """Answers to the query from the answers (map_id, pts) to its first ``done`` steps.
+
+    Neither distance falls as a path grows, so an answer's first steps answer the
+    shorter query; only those are followed further, and no cell is scored again.
+    """
+    opts = opts or QueryOptions()
+    if not 0 < done <= query.k:
+        raise ValueError(f"{done} steps are not a part of {query.k}")
+    adj = adjacency(cells, opts) if adj is None else adj
+    near = adj.select("map_id", F.col("cell").alias("tail"), "nbr")
+    part = validated(paths, query.prefix(done), opts).select("map_id", F.transform("pts", lambda p: pack(p["x"], p["y"])).alias("cells"), "d_s", "d_l")
+    for n, (s, ln) in enumerate(query.steps[done:], 1):
+        grown = part.withColumn("tail", F.element_at("cells", -1)).join(near, ["map_id", "tail"])
+        part = grown.select("map_id", F.concat("cells", F.array("nbr.cell")).alias("cells"), (F.col("d_s") + F.abs(F.col("nbr.slope") - s)).alias("d_s"), (F.col("d_l") + F.abs(F.col("nbr.len") - ln)).alias("d_l")).where(_limits(query))
+        if n % opts.checkpoint_every == 0 and done + n < query.k:
+            part = cut(part)
+    return finalise(part, cells, query, opts)
+
+
 def profile_queries(cells: DataFrame, queries: list[Query], opts: QueryOptions | None = None) -> DataFrame:
     """Answers of many queries of any lengths, told apart by query_id; the tiled form shares one scan."""
     opts = opts or QueryOptions(strategy="tiled")

@@ -6,6 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from terratrace.functions.steps import MOVES, move_length, pack, slope
+from terratrace.operators.lineage import cut
 
 
 def offsets(conn: int = 8):
@@ -60,16 +61,24 @@ def tile_stats(cells: DataFrame, tile: int) -> DataFrame:
     return seg.groupBy("map_id", tx, ty).agg(F.min("slope").alias("s_min"), F.max("slope").alias("s_max"), F.count(F.lit(1)).alias("n_segments"))
 
 
-def possible_tiles(stats: DataFrame, slopes: list[float], delta_s: float, tile: int) -> DataFrame:
-    """Tiles (map_id, tx, ty) in which an answer to the profile may begin.
+def _around(reach: int):
+    """Array column of the tiles within ``reach`` of a tile (differences a, b)."""
+    return F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in range(-reach, reach + 1) for b in range(-reach, reach + 1)])
+
+
+def possible_tiles(stats: DataFrame, slopes: list[float], delta_s: float, tile: int, among: DataFrame | None = None) -> DataFrame:
+    """Tiles (map_id, tx, ty) in which an answer to the profile may begin; only those of ``among`` where given.
 
     A path of k steps stays within ceil(k / tile) tiles of its first one; where even the
     nearest slopes of that neighbourhood err by more than delta_s in sum, none begins.
     """
     reach = -(-len(slopes) // tile)
-    near = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in range(-reach, reach + 1) for b in range(-reach, reach + 1)])
-    spread = stats.select("map_id", "s_min", "s_max", "tx", "ty", F.explode(near).alias("o"))
-    wide = spread.groupBy("map_id", (F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty")).agg(F.min("s_min").alias("s_min"), F.max("s_max").alias("s_max"))
+    if among is None:
+        spread = stats.select("map_id", "s_min", "s_max", "tx", "ty", F.explode(_around(reach)).alias("o")).select("map_id", (F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty"), "s_min", "s_max")
+    else:
+        asked = among.select("map_id", "tx", "ty", F.explode(_around(reach)).alias("o")).select("map_id", F.col("tx").alias("ax"), F.col("ty").alias("ay"), (F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty"))
+        spread = asked.join(stats, ["map_id", "tx", "ty"]).select("map_id", F.col("ax").alias("tx"), F.col("ay").alias("ty"), "s_min", "s_max")
+    wide = spread.groupBy("map_id", "tx", "ty").agg(F.min("s_min").alias("s_min"), F.max("s_max").alias("s_max"))
     gap = F.lit(0.0)
     for s in slopes:
         gap = gap + F.greatest(F.col("s_min") - s, F.lit(s) - F.col("s_max"), F.lit(0.0))
@@ -79,10 +88,33 @@ def possible_tiles(stats: DataFrame, slopes: list[float], delta_s: float, tile:
 def near_tiles(cells: DataFrame, tiles: DataFrame, tile: int, halo: int) -> DataFrame:
     """Cells within ``halo`` cells of the given tiles (tx, ty), which hold every path of so many steps that begins there."""
     held = cells.withColumns({"tx": F.floor((F.col("x") - 1) / tile).cast("int"), "ty": F.floor((F.col("y") - 1) / tile).cast("int")})
-    reach = -(-halo // tile)
-    around = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in range(-reach, reach + 1) for b in range(-reach, reach + 1)])
-    wanted = tiles.select("tx", "ty", F.explode(around).alias("o")).select((F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty")).distinct()
-    return held.join(wanted, ["tx", "ty"], "left_semi").select("map_id", "x", "y", "z")
+    wanted = tiles.select("map_id", "tx", "ty", F.explode(_around(-(-halo // tile))).alias("o")).select("map_id", (F.col("tx") + F.col("o.a")).alias("tx"), (F.col("ty") + F.col("o.b")).alias("ty")).distinct()
+    return held.join(wanted, ["map_id", "tx", "ty"], "left_semi").select("map_id", "x", "y", "z")
+
+
+def pyramid(cells: DataFrame, tile: int, levels: int) -> list[DataFrame]:
+    """Zone maps of tiles with sides tile, 2 tile, 4 tile, ...: each level aggregates the one below, not the map."""
+    out = [cut(tile_stats(cells, tile))]
+    for _ in range(levels - 1):
+        up = out[-1].groupBy("map_id", F.floor(F.col("tx") / 2).cast("int").alias("tx"), F.floor(F.col("ty") / 2).cast("int").alias("ty"))
+        out.append(cut(up.agg(F.min("s_min").alias("s_min"), F.max("s_max").alias("s_max"), F.sum("n_segments").alias("n_segments"))))
+    return out
+
+
+def pyramid_tiles(levels: list[DataFrame], slopes: list[float], delta_s: float, tile: int) -> DataFrame:
+    """Finest tiles in which an answer may begin, found from the coarsest level down.
+
+    The neighbourhood of a coarse tile holds those of all its parts, so a part is
+    possible only where the whole is: the result is that of the finest level
+    alone, but finer levels are read around the survivors only.
+    """
+    left = None
+    for n in range(len(levels) - 1, -1, -1):
+        if left is not None:
+            halves = F.array(*[F.struct(F.lit(a).alias("a"), F.lit(b).alias("b")) for a in (0, 1) for b in (0, 1)])
+            left = left.select("map_id", "tx", "ty", F.explode(halves).alias("o")).select("map_id", (F.col("tx") * 2 + F.col("o.a")).alias("tx"), (F.col("ty") * 2 + F.col("o.b")).alias("ty"))
+        left = possible_tiles(levels[n], slopes, delta_s, tile << n, left)
+    return left
 
 
 def chunk_tiles(cells: DataFrame, tile: int) -> DataFrame:

@@ -16,6 +16,7 @@ def raster(table: str, key: str, width: int, value: str, name: str = "c") -> str
 
 MAPS = {
     "EVT1": raster("events", "event_id", 100, CENTS.format(c="value") + " / 100.0", "z"),
+    "EVTK": raster("events", "event_id", 100, "TRY_CAST(json_extract_string(props, '$.k') AS DOUBLE)", "z") + " WHERE TRY_CAST(json_extract_string(props, '$.k') AS DOUBLE) IS NOT NULL",
     "EVT3": BOX.format(r=3, d=100, raw=raster("events", "event_id", 100, CENTS.format(c="value"))),
     "ORD2": BOX.format(r=2, d=2000000, raw=raster("orders", "o_orderkey", 125, CENTS.format(c="o_totalprice"))),
     "LIQ": "SELECT CAST(l_partkey % 200 + 1 AS INT) AS x, CAST(l_suppkey % 100 + 1 AS INT) AS y, CAST(sum(CAST(l_quantity AS BIGINT)) AS DOUBLE) / count(*) AS z FROM lineitem GROUP BY 1, 2",

@@ -58,6 +58,12 @@ def half_cell_map(cells: DataFrame) -> DataFrame:
     return out.select("map_id", "x", "y", ((F.col("z") + F.col("z10") + F.col("z01") + F.col("z11")) / 4).alias("z"))
 
 
+def json_channel(df: DataFrame, key: Column, width: int, props: str, name: str, map_id: str) -> DataFrame:
+    """A number of a JSON column as a map over a dense key; rows without that number are voids (absent)."""
+    raw = map_from_key(df, key, width, F.get_json_object(props, f"$.{name}").try_cast("double"), map_id)
+    return raw.where(F.col("z").isNotNull())
+
+
 def literal_map(spark: SparkSession, heights: list[list[float | None]], map_id: str = "lit") -> DataFrame:
     rows = [(map_id, i + 1, j + 1, float(z)) for i, row in enumerate(heights) for j, z in enumerate(row) if z is not None]
     return spark.createDataFrame(rows, "map_id string, x int, y int, z double")
@@ -81,7 +87,7 @@ WIDTHS = {
     "CUS": {150: 15, 1_500: 50, 15_000: 150},
 }
 BINS = {200: (100, 10), 2_000: (200, 100), 20_000: (500, 200)}
-TABLES = {"EVT1": "events", "EVT3": "events", "ORD2": "orders", "LIQ": "lineitem", "EMB": "embeddings", "PRT": "part", "CUS": "customer"}
+TABLES = {"EVT1": "events", "EVT3": "events", "EVTK": "events", "ORD2": "orders", "LIQ": "lineitem", "EMB": "embeddings", "PRT": "part", "CUS": "customer"}
 
 
 def width_of(kind: str, rows: int) -> int:
@@ -96,6 +102,8 @@ def fixture_map(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     if name in ("EVT1", "EVT3"):
         raw = map_from_key(df, F.col("event_id"), width_of("EVT", df.count()), cents("value"), name)
         return raw.withColumn("z", F.col("z") / F.lit(100.0)) if name == "EVT1" else smooth(raw, "z", 3, 100)
+    if name == "EVTK":
+        return json_channel(df, F.col("event_id"), width_of("EVT", df.count()), "props", "k", name)
     if name == "ORD2":
         return smooth(map_from_key(df, F.col("o_orderkey"), width_of("ORD2", df.count()), cents("o_totalprice"), name), "z", 2, 2_000_000)
     if name == "LIQ":

@@ -236,3 +236,44 @@ def test_argmin_covers_every_cell(spark):
     for r in spark.table("seg").collect():
         errors.setdefault((r.x1, r.y1), {})[r.x0 * 1000 + r.y0] = abs(r.slope - 3.9412)
     assert set(got) == set(errors) and all(errors[c][best] == min(errors[c].values()) for c, best in got.items())
+
+
+def test_longer_queries_extend_the_answers_of_their_prefixes(spark):
+    heights = grid(7, 6, 41, void=0.1)
+    cells = maps.literal_map(spark, heights)
+    query = Query("q", ((1.0, 1.0), (-0.5, ROOT2), (0.8, 1.0), (-1.2, 1.0), (0.3, ROOT2)), 5.0, 0.9)
+    first = search.profile_query(cells, query.prefix(3))
+    assert keys(search.extend_answers(first, cells, query, 3)) == brute(heights, query)
+    assert keys(search.extend_answers(search.profile_query(cells, query), cells, query, 5)) == brute(heights, query)
+    assert not keys(search.extend_answers(first.limit(0), cells, query, 3))
+    with pytest.raises(ValueError):
+        search.extend_answers(first, cells, query, 6)
+
+
+def test_pyramid_finds_what_the_finest_level_finds(spark):
+    # Level ground with one steep corner: far tiles cannot hold a descent.
+    heights = [[float(max(0, 8 - i) * 3) if j < 5 else 0.0 for j in range(40)] for i in range(37)]
+    cells = maps.literal_map(spark, heights)
+    slopes, ds = [3.0, 3.0, 3.0], 0.5
+    fine = {tuple(r) for r in terrain.possible_tiles(terrain.tile_stats(cells, 2), slopes, ds, 2).collect()}
+    tops = terrain.pyramid(cells, 2, 4)
+    left = terrain.pyramid_tiles(tops, slopes, ds, 2)
+    assert {tuple(r) for r in left.collect()} == fine and 0 < len(fine) < tops[0].count() / 4
+    query = Query("down", tuple((s, 1.0) for s in slopes), ds, 2.0)
+    near = terrain.near_tiles(cells, left, 2, 3)
+    assert near.count() < cells.count() and keys(search.profile_query(near, query)) == brute(heights, query)
+    assert not terrain.pyramid_tiles(terrain.pyramid(cells.limit(0), 2, 2), slopes, ds, 2).collect()
+
+
+@pytest.mark.parametrize("switch", [0.0, 0.2, 1.0])
+def test_selective_evaluation_is_exact_at_any_switch(spark, switch):
+    heights = grid(12, 11, 5)
+    cells = maps.literal_map(spark, heights)
+    query = Query("q", ((2.0, 1.0), (-1.0, ROOT2), (0.5, 1.0), (1.5, 1.0)), 1.5, 0.5)
+    assert keys(search.profile_query(cells, query, QueryOptions(selective=True, tile=3, switch_frac=switch))) == brute(heights, query)
+
+
+def test_json_channel(spark):
+    rows = spark.createDataFrame([(0, '{"k": 3}'), (1, '{"k": "x"}'), (2, None), (3, "no json"), (4, '{"k": 2.5}')], "id long, props string")
+    got = {(r.x, r.y): r.z for r in maps.json_channel(rows, F.col("id"), 3, "props", "k", "j").collect()}
+    assert got == {(1, 1): 3.0, (2, 2): 2.5}
