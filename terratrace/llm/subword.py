@@ -4,26 +4,30 @@ A text is cut where no vocabulary piece can span the cut (before each run of
 spaces), and each distinct segment is merged once by the agenda: of all adjacent
 symbol pairs that form a piece, the one of best score is merged, the leftmost
 among equals, until none is left.  Short segments run the agenda in lock step as
-matrix rows; long ones use a heap.
+matrix rows; long ones use a heap.  Texts are taken apart and put together again by
+Arrow kernels, so Python sees each distinct segment of a block once.
 """
 
 from __future__ import annotations
 
+import hashlib
 import heapq
 import re
+from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .textscan import kept_columns
-from .textscan import blocks, trimmed
+from .textscan import ProcessCache, blocks, kept_columns, trimmed
 
 SPACE = "▁"
 NONE = np.int32(1 << 30)
 MATRIX_CHARS = 40
-MEMO_SEGMENTS = 150_000
+#: Segments that the memo holds at most besides those of one block; longer ones than MEMO_CHARS are not held.
+MEMO_SEGMENTS, MEMO_CHARS = 400_000, 64
 BLOCK_BYTES = 1 << 20
 
 
@@ -46,7 +50,9 @@ class MergeVocabulary:
         self.symbols = dict.fromkeys(self.pieces)
         self.symbols.update(dict.fromkeys(c for p in self.pieces for c in p))
         self.symbols = {s: k for k, s in enumerate(self.symbols)}
-        self.ids_text = [self._ids(s) for s in self.symbols]
+        #: Ids of each symbol, and what they decode to.
+        self.ids_of = [self._ids(s) for s in self.symbols]
+        self._tables: tuple = ()
         self.of_char = np.full(0x110000, -1, dtype=np.int32)
         for s, k in self.symbols.items():
             if len(s) == 1:
@@ -63,12 +69,24 @@ class MergeVocabulary:
         self.cuts = not any(SPACE in p.lstrip(SPACE) for p in self.pieces)
         self._hash_pairs()
 
-    def _ids(self, symbol: str) -> str:
+    def _ids(self, symbol: str) -> list[int]:
         if symbol in self.pieces:
-            return str(self.pieces[symbol])
-        if not self.byte_id:
-            return str(self.unk)
-        return " ".join(str(self.byte_id[b]) for b in symbol.encode())
+            return [self.pieces[symbol]]
+        return [self.byte_id[b] for b in symbol.encode()] if self.byte_id else [self.unk]
+
+    def tables(self) -> tuple[pa.Array, pa.Array, np.ndarray, np.ndarray]:
+        """Of all symbols met so far: ids as decimal text, decoded text, number of ids, and the ids end to end."""
+        if added := self.ids_of[len(self._tables[0]) if self._tables else 0 :]:
+            new = (
+                pa.array([" ".join(map(str, ids)) for ids in added], type=pa.string()),
+                pa.array([self.decode_raw(ids) for ids in added], type=pa.string()),
+                np.array([len(ids) for ids in added]),
+                np.array(list(chain.from_iterable(added))),
+            )
+            if self._tables:
+                new = tuple((pa.concat_arrays if isinstance(x, pa.Array) else np.concatenate)([x, y]) for x, y in zip(self._tables, new))
+            self._tables = new
+        return self._tables
 
     def _hash_pairs(self) -> None:
         bits = max(10, (4 * len(self.pairs)).bit_length())
@@ -111,52 +129,42 @@ class MergeVocabulary:
         """Symbol numbers of code points; characters new to the vocabulary get numbers that never merge."""
         got = self.of_char[points]
         for p in np.unique(points[got < 0]):
-            self.of_char[p] = len(self.ids_text)
-            self.ids_text.append(self._ids(chr(p)))
+            self.of_char[p] = len(self.ids_of)
+            self.ids_of.append(self._ids(chr(p)))
         return self.of_char[points] if (got < 0).any() else got
 
-    def merge_rows(self, rows: np.ndarray) -> list[np.ndarray]:
-        """The agenda on many segments of equal length at once (rows: symbols)."""
+    def merge_rows(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The agenda on many segments of equal length at once (rows: symbols); the symbols left in each row, and their number."""
         n, width = rows.shape
-        done: list[np.ndarray] = [rows[0]] * n
-        alive = np.arange(n)
-        size = np.full(n, width)
-        syms = rows.copy()
+        done, left = np.zeros_like(rows), np.full(n, width)
+        alive, syms = np.arange(n), rows
         if width > 1:
             rank, made = self.lookup(syms[:, :-1].ravel(), syms[:, 1:].ravel())
             rank, made = rank.reshape(n, width - 1), made.reshape(n, width - 1)
         while len(alive):
-            if syms.shape[1] == 1:
-                best = np.full(len(alive), NONE, dtype=np.int32)
-            else:
-                at = rank.argmin(axis=1)
-                best = rank[np.arange(len(alive)), at]
-            over = best == NONE
+            # Every live row has merged one pair a round, so all are as wide as the matrix.
+            w = syms.shape[1]
+            if w == 1:
+                done[alive, :1], left[alive] = syms, 1
+                break
+            at = rank.argmin(axis=1)
+            over = rank[np.arange(len(alive)), at] == NONE
             if over.any():
-                for k in np.flatnonzero(over):
-                    done[alive[k]] = syms[k, : size[k]]
+                done[alive[over], :w], left[alive[over]] = syms[over], w
                 live = ~over
-                alive, syms, size = alive[live], syms[live], size[live]
+                alive, syms, rank, made, at = alive[live], syms[live], rank[live], made[live], at[live]
                 if not len(alive):
                     break
-                rank, made, at = rank[live], made[live], at[live]
             k = np.arange(len(alive))
-            syms[k, at] = made[k, at]
-            w = syms.shape[1]
-            cols = np.arange(w - 1)
-            syms = np.take_along_axis(syms, cols + (cols > at[:, None]), axis=1)
-            size = size - 1
+            syms, new = _without(syms, at + 1), made[k, at]
+            syms[k, at] = new
             if w > 2:
-                cols = np.arange(w - 2)
-                move = cols + (cols >= at[:, None])
-                rank, made = np.take_along_axis(rank, move, axis=1), np.take_along_axis(made, move, axis=1)
-                for side in (at - 1, at):
-                    ok = (side >= 0) & (side < size - 1)
-                    r, m = self.lookup(syms[k[ok], side[ok]], syms[k[ok], side[ok] + 1])
-                    rank[k[ok], side[ok]], made[k[ok], side[ok]] = r, m
-                    off = (side >= size - 1) & (side < w - 2) & (side >= 0)
-                    rank[k[off], side[off]] = NONE
-        return done
+                rank, made = _without(rank, at), _without(made, at)
+                k, side = np.concatenate([k, k]), np.concatenate([at - 1, at])
+                ok = (side >= 0) & (side < w - 2)
+                k, side = k[ok], side[ok]
+                rank[k, side], made[k, side] = self.lookup(syms[k, side], syms[k, side + 1])
+        return done, left
 
     def merge_long(self, symbols: list[int]) -> list[int]:
         """The agenda as a heap over a linked list, for one long segment."""
@@ -183,24 +191,40 @@ class MergeVocabulary:
             offer(i, right[i])
         return [s for s in sym if s >= 0]
 
-    def encode_segments(self, segments: list[str]) -> list[str]:
-        """Decimal ids, joined by one space, of each segment (spaces already as the space symbol)."""
-        out = [""] * len(segments)
+    def encode_segments(self, segments: list[str]) -> tuple[np.ndarray, np.ndarray]:
+        """The symbols that the agenda leaves of all segments, end to end (spaces already as the space symbol), and their number in each."""
+        count = np.zeros(len(segments), dtype=np.int64)
         by_size: dict[int, list[int]] = {}
         for k, s in enumerate(segments):
             by_size.setdefault(len(s), []).append(k)
-        name = self.ids_text
+        parts: list[tuple[np.ndarray, np.ndarray]] = []
         for size, which in by_size.items():
             if not size:
                 continue
             for lo in range(0, len(which), 20_000):
-                part = which[lo : lo + 20_000]
+                part = np.array(which[lo : lo + 20_000])
                 points = np.frombuffer("".join([segments[k] for k in part]).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
                 rows = self.symbols_of(points).reshape(len(part), size)
-                merged = [self.merge_long(r.tolist()) for r in rows] if size > MATRIX_CHARS else [r.tolist() for r in self.merge_rows(rows)]
-                for k, syms in zip(part, merged):
-                    out[k] = " ".join([name[s] for s in syms])
-        return out
+                if size > MATRIX_CHARS:
+                    merged = [self.merge_long(r.tolist()) for r in rows]
+                    count[part] = [len(m) for m in merged]
+                    parts.append((part, np.array(list(chain.from_iterable(merged)), dtype=np.int32)))
+                else:
+                    done, count[part] = self.merge_rows(rows)
+                    parts.append((part, done[np.arange(size) < count[part][:, None]]))
+        out = np.empty(count.sum(), dtype=np.int32)
+        begin = np.cumsum(count) - count
+        for part, symbols in parts:
+            out[ranges(begin[part], count[part])] = symbols
+        return out, count
+
+    def ids_of_symbols(self, symbols: np.ndarray, count: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """The ids of segments given as encode_segments gives them, end to end, and their number in each."""
+        _, _, n_ids, flat = self.tables()
+        n = n_ids[symbols]
+        total = np.concatenate([[0], np.cumsum(n)])
+        end = np.cumsum(count)
+        return flat[ranges((np.cumsum(n_ids) - n_ids)[symbols], n)], total[end] - total[end - count]
 
     def decode_raw(self, ids: list[int]) -> str:
         """Text of ids with all spaces kept: runs of byte ids become characters, faulty bytes U+FFFD."""
@@ -243,12 +267,35 @@ def _characters(raw: bytes) -> str:
         return "".join(out)
 
 
+def _without(rows: np.ndarray, at: np.ndarray) -> np.ndarray:
+    """The rows, each without its entry ``at``."""
+    keep = np.ones(rows.shape, dtype=bool)
+    keep[np.arange(len(rows)), at] = False
+    return rows[keep].reshape(len(rows), rows.shape[1] - 1)
+
+
+def ranges(begin: np.ndarray, count: np.ndarray) -> np.ndarray:
+    """begin .. begin + count - 1 of each pair, end to end."""
+    return np.repeat(begin - (np.cumsum(count) - count), count) + np.arange(count.sum())
+
+
+def _joined(values: pa.Array, count: np.ndarray, between: str) -> pa.Array:
+    """One string of each run of ``count`` values."""
+    offsets = pa.array(np.concatenate([[0], np.cumsum(count)]).astype(np.int32))
+    return pc.binary_join(pa.ListArray.from_arrays(offsets, values), between)
+
+
 class Encoder:
-    """Encodes and decodes texts through a bounded memo of segments."""
+    """Encodes and decodes texts through a bounded memo of segments.
+
+    The memo has a young and an old half.  When the young one is full it becomes the old one, and what
+    is met again moves back, so frequent segments stay.
+    """
 
     def __init__(self, vocabulary: MergeVocabulary, memo_segments: int = MEMO_SEGMENTS, check: bool = True):
         self.v, self.limit, self.check = vocabulary, memo_segments, check
         self.memo: dict[str, tuple[str, str]] = {}
+        self.old: dict[str, tuple[str, str]] = {}
 
     def segments(self, text: str) -> list[str]:
         """Words without their one leading space; a word after several spaces keeps the others in front."""
@@ -259,26 +306,53 @@ class Encoder:
             return words
         return [w[1:].replace(" ", SPACE) for w in re.findall(r" +[^ ]+| +$", " " + text)]
 
+    def _merge(self, words: list[str]) -> list[tuple[str, str]]:
+        """Decimal ids and decoded text of each segment, merged by the agenda and compared with the library."""
+        v = self.v
+        symbols, count = v.encode_segments([SPACE + w for w in words])
+        if self.check:
+            # The library puts one space before a text itself; it gives an empty text no ids.
+            asked = [w for w in words if w]
+            said = v.library.encode([w.replace(SPACE, " ") for w in asked], num_threads=1)
+            full = np.array([bool(w) for w in words])
+            ids, n = v.ids_of_symbols(symbols[np.repeat(full, count)], count[full])
+            theirs = np.fromiter(map(len, said), dtype=np.int64, count=len(said))
+            if not (np.array_equal(n, theirs) and np.array_equal(ids, np.fromiter(chain.from_iterable(said), dtype=np.int64, count=theirs.sum()))):
+                bad = next(w for w, end, k, t in zip(asked, np.cumsum(n), n, said) if ids[end - k : end].tolist() != t)
+                raise ValueError(f"the agenda and the library differ on {bad[:200]!r}")
+        names, decoded, _, _ = v.tables()
+        at = pa.array(symbols)
+        return list(zip(_joined(names.take(at), count, " ").to_pylist(), _joined(decoded.take(at), count, "").to_pylist()))
+
     def encode(self, texts: list[str]) -> list[tuple[str, str]]:
         """For each text its ids without end id, as decimal text, and the decoded text."""
         cut = [self.segments(t.replace(SPACE, " ")) if t else [] for t in texts]
-        memo = self.memo
-        fresh = list({w for words in cut for w in words if w not in memo})
-        for w, ids in zip(fresh, self.v.encode_segments([SPACE + w for w in fresh])):
-            memo[w] = (ids, self.v.decode_raw([int(i) for i in ids.split()]))
-        if self.check:
-            # The library puts one space before a text itself; it gives an empty text no ids.
-            said = [w for w in fresh if w]
-            for w, ids in zip(said, self.v.library.encode([w.replace(SPACE, " ") for w in said], num_threads=1)):
-                if memo[w][0] != " ".join(map(str, ids)):
-                    raise ValueError(f"the agenda and the library differ on {w[:200]!r}")
-        out = []
-        for words in cut:
-            got = [memo[w] for w in words]
-            out.append((" ".join([g[0] for g in got]), "".join([g[1] for g in got])[1:]))
-        if len(memo) > self.limit:
-            memo.clear()
-        return out
+        coded = pa.array(list(chain.from_iterable(cut)), type=pa.string()).dictionary_encode()
+        words = coded.dictionary.to_pylist()
+        memo, old = self.memo, self.old
+        got = [memo.get(w) or old.get(w) for w in words]
+        fresh = [k for k, g in enumerate(got) if g is None]
+        # Only what the check has passed enters the memo, which outlives a failed task.
+        for k, g in zip(fresh, self._merge([words[k] for k in fresh]) if fresh else ()):
+            got[k] = g
+        memo.update((w, g) for w, g in zip(words, got) if len(w) <= MEMO_CHARS)
+        if len(memo) > self.limit // 2:
+            self.memo, self.old = {}, memo
+        count = np.array([len(c) for c in cut], dtype=np.int64)
+        ids, decoded = (_joined(pa.array([g[k] for g in got], type=pa.string()).take(coded.indices), count, between) for k, between in ((0, " "), (1, "")))
+        return list(zip(ids.to_pylist(), [d[1:] for d in decoded.to_pylist()]))
+
+
+_CODERS = ProcessCache()
+
+
+def coder_of(model: bytes, check: bool) -> Encoder:
+    """An encoder of this process, kept for its next tasks; only that of the last model is held."""
+    key = (hashlib.sha256(model).digest(), check)
+    if key not in _CODERS:
+        _CODERS.clear()
+        _CODERS[key] = Encoder(MergeVocabulary(model), check=check)
+    return _CODERS[key]
 
 
 def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: str = "text", check_every: int = 64) -> DataFrame:
@@ -300,8 +374,8 @@ def encode_documents(docs: DataFrame, model_path: str, keep: list[str], text: st
     names = [*keep, "n_tokens", "ids_text", "decoded"]
 
     def run(batches):
-        v = MergeVocabulary(model.value)
-        coder, seen = Encoder(v, check=check_every > 0), 0
+        coder, seen = coder_of(model.value, check_every > 0), 0
+        v = coder.v
         end = str(v.eos)
         for batch in batches:
             for block in blocks(batch.column(len(keep)), BLOCK_BYTES):

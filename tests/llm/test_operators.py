@@ -62,6 +62,24 @@ def test_sentencepiece_equals_library(spark):
     assert subword.encode_documents(docs.limit(0), path, ["doc_id"]).count() == 0
 
 
+def test_sentencepiece_memo_keeps_frequent_segments_only_if_checked(monkeypatch):
+    from terratrace import _tokenizer_assets
+
+    v = subword.MergeVocabulary(open(_tokenizer_assets.path("piece_bpe_32k.model"), "rb").read())
+    coder, merged = subword.Encoder(v, memo_segments=50), []
+    plain = v.encode_segments
+    monkeypatch.setattr(v, "encode_segments", lambda segments: (merged.extend(segments), plain(segments))[1])
+    texts = ["always there " + " ".join(f"new{k}x{j}" for j in range(20)) for k in range(30)]
+    for t in texts:
+        assert coder.encode([t])[0] == (" ".join(map(str, v.library.encode(t))), t)
+    assert merged.count("▁always") == merged.count("▁there") == 1 and len(merged) == 2 + 20 * 30
+    # A segment that fails the check fails again, as it would in a task's second attempt.
+    monkeypatch.setattr(v, "encode_segments", lambda segments: (plain(segments)[0][::-1], plain(segments)[1]))
+    for _ in range(2):
+        with pytest.raises(ValueError, match="differ on 'unbelievably'"):
+            coder.encode(["always unbelievably"])
+
+
 # 2, 6, 10 ------------------------------------------------------------------------
 
 
