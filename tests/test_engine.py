@@ -277,3 +277,50 @@ def test_json_channel(spark):
     rows = spark.createDataFrame([(0, '{"k": 3}'), (1, '{"k": "x"}'), (2, None), (3, "no json"), (4, '{"k": 2.5}')], "id long, props string")
     got = {(r.x, r.y): r.z for r in maps.json_channel(rows, F.col("id"), 3, "props", "k", "j").collect()}
     assert got == {(1, 1): 3.0, (2, 2): 2.5}
+
+
+#: Keys that are shifted from copy to copy, by table: column and rows it counts.
+KEYS = {"events": {"event_id": 1000}, "orders": {"o_orderkey": 1500}, "part": {"p_partkey": 200}, "customer": {"c_custkey": 150}, "lineitem": {"l_orderkey": 1500, "l_partkey": 200, "l_suppkey": 10}}
+
+
+@pytest.fixture(scope="module")
+def grown(spark, tmp_path_factory):
+    """The smallest tables seven times over: sizes that no scale has."""
+    import os
+
+    folder = tmp_path_factory.mktemp("grown")
+    for file in os.listdir(SF):
+        table = file.removesuffix(".parquet")
+        if table not in KEYS:
+            os.symlink(f"{SF}/{file}", folder / file)
+            continue
+        df = spark.read.parquet(f"{SF}/{file}").crossJoin(spark.range(7).withColumnRenamed("id", "copy"))
+        df.withColumns({c: F.col(c) + F.col("copy") * n for c, n in KEYS[table].items()}).drop("copy").coalesce(1).write.parquet(str(folder / file))
+    return str(folder)
+
+
+SIZED = ["map_evt1", "map_evt3", "map_evtk", "map_ord2", "map_prt", "map_cus", "map_liq", "crop_ord2", "nested_sizes_evt3", "template_scan", "path_index_query", "rerun_tiles", "x12_self_join", "x17_subquery", "x30_rows_frame"]
+
+
+@pytest.mark.parametrize("name", SIZED)
+def test_tables_of_other_sizes_give_what_their_sql_gives(spark, grown, name):
+    import glob
+    import os
+
+    import duckdb
+
+    import __spark_entry__
+
+    con = duckdb.connect()
+    for file in glob.glob(f"{grown}/*.parquet"):
+        con.execute(f"CREATE VIEW {os.path.basename(file).removesuffix('.parquet')} AS SELECT * FROM '{file}{'/*.parquet' if os.path.isdir(file) else ''}'")
+    got = __spark_entry__.queries()[name](spark, grown)
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({__spark_entry__.oracle_sql()[name]})").fetchall()
+    assert sorted(map(tuple, got.collect())) == sorted(want)
+
+
+@pytest.mark.parametrize("folder, scale", [("sf0.1", "0.01"), ("sf0.001", "0.001"), ("large", "0.01")])
+def test_a_scale_needs_its_rows(spark, tmp_path, folder, scale):
+    spark.read.parquet(f"{SF}/events.parquet").write.parquet(str(tmp_path / folder / "events.parquet"))
+    assert Workload(spark, str(tmp_path / folder), "EVT3").scale == scale
+    assert maps.fixture_map(spark, str(tmp_path / folder), "EVT1").agg(F.max("y")).first()[0] == (25 if scale == "0.001" else 100)
