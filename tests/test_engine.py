@@ -324,3 +324,27 @@ def test_a_scale_needs_its_rows(spark, tmp_path, folder, scale):
     spark.read.parquet(f"{SF}/events.parquet").write.parquet(str(tmp_path / folder / "events.parquet"))
     assert Workload(spark, str(tmp_path / folder), "EVT3").scale == scale
     assert maps.fixture_map(spark, str(tmp_path / folder), "EVT1").agg(F.max("y")).first()[0] == (25 if scale == "0.001" else 100)
+
+
+@pytest.mark.parametrize("block", [100, 65_536])
+def test_a_tile_gives_all_answers_however_many(spark, block):
+    heights = [[(i * 7 + j * 3) % 5 / 50 if (i, j) != (4, 4) else None for j in range(9)] for i in range(8)]
+    cells = maps.literal_map(spark, heights)
+    opts = QueryOptions(strategy="tiled", tile=5, path_block=block)
+    steps = ((0.02, 1.0), (0.0, ROOT2), (-0.01, 1.0))
+    grid_ = [Query(f"{ds}|{dl}", steps, ds, dl) for ds in (0.0, 0.1, 1.0) for dl in (0.0, 0.5, 2.0)] + [Query("turned", steps[::-1], 0.2, 0.5)]
+    want = {q.query_id: len(brute(heights, q)) for q in grid_}
+    assert max(want.values()) > 8_000
+    assert keys(search.profile_query(cells, grid_[6], opts)) == brute(heights, grid_[6])
+    assert {r.query_id: r.n_paths for r in tiled.count_queries(cells, grid_, opts).collect()} == {k: n for k, n in want.items() if n}
+    once = QueryOptions(strategy="tiled", tile=5, path_block=block, simple_only=True)
+    assert tiled.count_queries(cells, grid_[-2:], once).agg(F.sum("n_paths")).first()[0] == sum(search.profile_query(cells, q, once).count() for q in grid_[-2:])
+
+
+def test_a_tile_holds_one_block_of_paths_at_a_time():
+    import numpy as np
+
+    flat = tiled.TileKernel(np.zeros((12, 12)))
+    query = Query("q", ((0.0, 1.0),) * 5, 1.0, 9.0)
+    sizes = [len(c) for c, _, _ in flat.answers(query, np.ones((12, 12), dtype=bool), QueryOptions(path_block=500))]
+    assert max(sizes) <= 500 and sum(sizes) > 1_000_000
