@@ -19,6 +19,8 @@ SMOOTH = 1.0
 ROUNDS = 300
 #: Text that the fit scans at once on the driver; only chosen grams of it are kept.
 FIT_BLOCK_BYTES = 1 << 18
+#: Pairs of text and feature whose products the fit holds at once.
+FIT_PAIRS = 1 << 20
 
 
 def gram_counts(texts: list[str], y: np.ndarray, bits: int, sizes: range) -> tuple[np.ndarray, np.ndarray]:
@@ -66,26 +68,46 @@ def fit(texts: list[str], labels: np.ndarray, bits: int = BITS, sizes: range = S
     chosen = np.flatnonzero(gains(pos, neg, n1, n0) >= least)
     place = np.full(1 << bits, -1, dtype=np.int32)
     place[chosen] = np.arange(len(chosen))
-    kept = [(row[at].astype(np.int32), place[col[at]]) for row, col in _grams(texts, bits, sizes) for at in [place[col] >= 0]]
-    row, k = np.concatenate([r for r, _ in kept]), np.concatenate([c for _, c in kept])
-    w, b = scaled_logistic(row, k, ratio[chosen], y, np.where(y == 1, 0.5 / n1, 0.5 / n0), l2, rounds)
+    kept = ((row[at].astype(np.int32), place[col[at]]) for row, col in _grams(texts, bits, sizes) for at in [place[col] >= 0])
+    w, b = scaled_logistic(list(_joined(kept)), ratio[chosen], y, np.where(y == 1, 0.5 / n1, 0.5 / n0), l2, rounds)
     weights[chosen] = w
     return weights, b
 
 
-def scaled_logistic(row: np.ndarray, col: np.ndarray, scale: np.ndarray, y: np.ndarray, weight: np.ndarray, l2: float, rounds: int) -> tuple[np.ndarray, float]:
+def _joined(pairs):
+    """The same pairs in parts of ``FIT_PAIRS`` or little more."""
+    held, n = [], 0
+    for pair in pairs:
+        held.append(pair)
+        n += len(pair[0])
+        if n >= FIT_PAIRS:
+            yield tuple(np.concatenate(x) for x in zip(*held))
+            held, n = [], 0
+    if held:
+        yield tuple(np.concatenate(x) for x in zip(*held))
+
+
+def scaled_logistic(parts: list[tuple[np.ndarray, np.ndarray]], scale: np.ndarray, y: np.ndarray, weight: np.ndarray, l2: float, rounds: int) -> tuple[np.ndarray, float]:
     """Weights of presence features (row, col) whose values are ``scale[col]``, times the scale, and the bias.
 
     Accelerated gradient steps on the weighted loss with penalty l2 on the unscaled weights.
-    The features' values are never laid out: products run over the pairs with the scaled weights.
+    The features' values are never laid out: products run over the pairs with the scaled weights,
+    a part at a time, so that beside the pairs only one part's products are held.
     """
     n, m = len(y), len(scale)
 
+    def total(size, products):
+        out = np.zeros(size)
+        for at, value in products:
+            out += np.bincount(at, value, size)
+        return out
+
     def ahead(v):
-        return np.bincount(row, (scale * v)[col], n)
+        scaled = scale * v
+        return total(n, ((row, scaled[col]) for row, col in parts))
 
     def back(u):
-        return scale * np.bincount(col, u[row], m)
+        return scale * total(m, ((col, u[row]) for row, col in parts))
 
     v, top = np.ones(m) / max(m, 1) ** 0.5, 1.0
     for _ in range(8):

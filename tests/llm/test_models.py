@@ -299,3 +299,24 @@ def test_labelled_sample_takes_the_ids_of_smallest_hash(spark):
         got = [tuple(r) for r in learning.labelled_sample(table, "kind", 4, 2, bound).collect()]
         assert len(got) == len(expected) and set(got) == expected
     assert learning.labelled_sample(table.limit(0), "kind", 4, 2, 5).count() == 0
+
+
+def test_the_toxicity_fit_holds_products_of_one_part(monkeypatch):
+    import tracemalloc
+
+    rng = np.random.default_rng(3)
+    n, m, each = 400, 900, 50_000
+    parts = [(np.sort(rng.integers(0, n, each)).astype(np.int32), rng.integers(0, m, each).astype(np.int32)) for _ in range(40)]
+    y, scale, weight = (np.arange(n) % 2).astype(float), rng.normal(size=m), np.full(n, 1 / n)
+    tracemalloc.start()
+    w, b = toxicity.scaled_logistic(parts, scale, y, weight, 1e-3, 5)
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 40 * each * 8 / 4  # products of all pairs are 16 MB
+    w1, b1 = toxicity.scaled_logistic([tuple(np.concatenate(x) for x in zip(*parts))], scale, y, weight, 1e-3, 5)
+    assert np.allclose(w, w1, rtol=1e-9, atol=1e-12) and abs(b - b1) < 1e-12
+    texts, labels = [f"{'bad' if i % 2 else 'good'} text {i} {i * 7}" for i in range(60)], np.arange(60) % 2
+    whole = toxicity.fit(texts, labels)
+    monkeypatch.setattr(toxicity, "FIT_PAIRS", 10)
+    monkeypatch.setattr(toxicity, "FIT_BLOCK_BYTES", 50)
+    assert all(np.allclose(a, b, atol=1e-6) for a, b in zip(whole, toxicity.fit(texts, labels)))
