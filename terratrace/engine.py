@@ -34,8 +34,7 @@ class ProfileEngine:
     def query(self, name: str, queries: list[Query], opts: QueryOptions | None = None) -> DataFrame:
         opts = opts or QueryOptions(strategy="tiled")
         if opts.strategy == "frontier" and name in self.adjacency and len(queries) == 1:
-            adj = self.adjacency[name].selectExpr("map_id", "cell", "explode(nbrs) AS nbr")
-            return search.profile_query(self.maps[name], queries[0], opts, adj)
+            return search.profile_query(self.maps[name], queries[0], opts, self.adjacency[name])
         return search.profile_queries(self.maps[name], queries, opts)
 
     def explain_query(self, name: str, query: Query) -> DataFrame:

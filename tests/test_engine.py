@@ -348,3 +348,31 @@ def test_a_tile_holds_one_block_of_paths_at_a_time():
     query = Query("q", ((0.0, 1.0),) * 5, 1.0, 9.0)
     sizes = [len(c) for c, _, _ in flat.answers(query, np.ones((12, 12), dtype=bool), QueryOptions(path_block=500))]
     assert max(sizes) <= 500 and sum(sizes) > 1_000_000
+
+
+def test_adjacency_is_one_row_a_cell(spark):
+    heights = grid(9, 11, 4, void=0.1)
+    cells = maps.literal_map(spark, heights)
+    for stored in (True, False):
+        got = {r.cell: [tuple(n) for n in r.nbrs] for r in search.adjacency(cells, QueryOptions(precomputed=stored)).collect()}
+        pairs = terrain.segments(cells).select(S.pack(F.col("x0"), F.col("y0")).alias("a"), S.pack(F.col("x1"), F.col("y1")).alias("b"), "slope", "len").collect()
+        want = {}
+        for r in pairs:
+            want.setdefault(r.a, []).append((r.b, r.slope, r.len))
+        assert got == {a: sorted(v) for a, v in want.items()}
+
+
+@pytest.mark.parametrize("opts", [QueryOptions(precomputed=False, separate=True), QueryOptions(precomputed=False, scorer="chebyshev", cut_early=False)], ids=str)
+@pytest.mark.parametrize("delta_s", [0.0, 2.3])
+def test_steps_by_tiles_and_by_cells_agree(spark, monkeypatch, opts, delta_s):
+    heights = grid(9, 11, 3, void=0.08)
+    cells = maps.literal_map(spark, heights)
+    q = Query("q", ((0.7, 1.0), (-1.2, ROOT2)), delta_s, 0.5)
+    states = []
+    for few, tile in ((0.0, 4), (1.0, 4)):  # all steps by tiles, then by cells
+        monkeypatch.setattr(search, "FEW", few)
+        monkeypatch.setattr(tiled, "STEP_TILE", tile)
+        states.append([sorted((r.cell, round(r.cost, 9), round(r.ds, 9), round(r.dl, 9)) for r in s.select("cell", "cost", "ds", "dl").collect()) for s in search.phase1(cells, None, q, opts)])
+    assert states[0] == states[1] and states[0][1 if delta_s else 0]
+    part = terrain.near_cells(cells, cells.where("x = 1 AND y = 1").select("map_id", S.pack(F.col("x"), F.col("y")).alias("cell")))
+    assert {(r.x, r.y) for r in part.collect()} == {(x, y) for x in (1, 2) for y in (1, 2) if heights[x - 1][y - 1] is not None and heights[0][0] is not None}
