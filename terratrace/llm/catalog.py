@@ -7,6 +7,9 @@ from pyspark.sql import functions as F
 
 from . import chat, decontam, hostrules, langid, neardup, notices, repeats, rulefit, subword, toxicity
 
+#: op5 also reports repeated passages of more than fifty words; what it removes is a matter of bytes alone.
+PASSAGE_WORDS = 51
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -52,8 +55,17 @@ def op9_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = repeats.remove_repeats(table(spark, sf_dir, "documents"))
-    return out.select("doc_id", "n_bytes", "n_removed", F.size("spans").cast("bigint").alias("n_spans"), F.sha2("kept", 256).alias("kept_sha256"), F.col("kept_text").alias("text"))
+    out = repeats.remove_repeats(table(spark, sf_dir, "documents"), passage_words=PASSAGE_WORDS)
+    return out.select(
+        "doc_id",
+        "n_bytes",
+        "n_removed",
+        F.size("spans").cast("bigint").alias("n_spans"),
+        F.sha2("kept", 256).alias("kept_sha256"),
+        F.col("kept_text").alias("text"),
+        F.size("passages").cast("bigint").alias("n_passages"),
+        F.aggregate("passages", F.lit(0).cast("bigint"), lambda n, p: n + p["end"] - p["begin"]).alias("n_passage_bytes"),
+    )
 
 
 def op6_language(spark: SparkSession, sf_dir: str) -> DataFrame:

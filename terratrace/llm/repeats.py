@@ -61,6 +61,12 @@ def triggers(data: np.ndarray, reach: int, gram: int = GRAM) -> np.ndarray:
     return (best & np.uint64(0xFFFFFFFF)).astype(np.int64)
 
 
+def word_places(block) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Where the words of a block begin and end, and the offsets of each row's words among them."""
+    begin, end = word_bounds(block.data, SPACE_WORDS)
+    return begin, end, runs_per_row(block.row_of(begin), block.n)
+
+
 class Units:
     """The units of a block, bytes or whole words: data, and each row's first unit and number of units."""
 
@@ -69,9 +75,8 @@ class Units:
         if not words:
             self.data, self.starts, self.sizes = block.data, block.starts, block.sizes
             return
-        self.begin, self.end = word_bounds(block.data, SPACE_WORDS)
-        self.data = RangeHash(block.data)(self.begin, self.end)
-        offsets = runs_per_row(block.row_of(self.begin), block.n)
+        begin, end, offsets = word_places(block)
+        self.data = RangeHash(block.data)(begin, end)
         self.starts, self.sizes = offsets[:-1], np.diff(offsets)
 
 
@@ -307,7 +312,18 @@ def _repeated_spans(docs: DataFrame, length: int, reach: int, words: bool) -> Da
 MADE = ["doc_id", "n_bytes", "n_removed", "spans", "kept", "kept_text"]
 
 
-def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int = LENGTH, reach: int = REACH, doc_id: str = "doc_id", text: str = "text", words: bool = False) -> DataFrame:
+def merged(spans) -> list[tuple[int, int]]:
+    """Spans in order, those that touch or overlap as one (null: none)."""
+    out: list = []
+    for a, b in sorted((x["begin"], x["end"]) for x in spans or ()):
+        if out and a <= out[-1][1]:
+            out[-1] = (out[-1][0], max(out[-1][1], b))
+        else:
+            out.append((a, b))
+    return out
+
+
+def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int = LENGTH, reach: int = REACH, doc_id: str = "doc_id", text: str = "text", words: bool = False, passage_words: int | None = None) -> DataFrame:
     """doc_id, kept columns, n_bytes, n_removed, spans (merged removed byte runs), kept (remaining bytes) and kept_text.
 
     Every byte covered by a ``length``-byte string that starts at another place too
@@ -322,10 +338,17 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
     With ``words`` the repeat length and reach count whole words, parted by any white space:
     runs of ``length`` words that start at another place too go, from their first
     word's first byte to their last word's last.
+
+    With ``passage_words`` one more column, passages, holds the merged byte runs covered by
+    that many whole words that start at another place too, however few bytes they
+    have.  They are only reported: nothing is removed for them.
     """
     if not 0 < reach <= length - (WORD_GRAM if words else GRAM) + 1:
         raise ValueError("every trigger's hashed units must lie within the repeat length")
-    own, keep = kept_columns(keep or [], MADE)
+    if passage_words is not None and passage_words < 2 * WORD_GRAM:
+        raise ValueError(f"passages have at least {2 * WORD_GRAM} words")
+    made = MADE if passage_words is None else [*MADE, "passages"]
+    own, keep = kept_columns(keep or [], made)
     table = docs.select(F.col(doc_id).alias("doc_id"), F.col(text).alias("text"), *own)
     keyed = table.withColumns({"did": F.coalesce(F.col("doc_id").cast("bigint"), F.lit(-1)), "th": F.xxhash64(F.coalesce("text", F.lit("")))})
     spans = repeated_spans(keyed, length, reach, words)
@@ -335,22 +358,23 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
     def run(batches):
         for batch in batches:
             for block in blocks(batch.column(n_keep)):
-                removed, merged, rest = [], [], []
+                removed, runs, rest = [], [], []
                 raw = block.raw.tobytes()
                 at = 0
-                found = batch.column(n_keep + 1).slice(block.lo, block.n).to_pylist()
-                units = Units(block, words) if words and any(found) else None
-                for r, (n, spans) in enumerate(zip(block.sizes.tolist(), found)):
-                    own, parts, joined = raw[at : at + n], [], []
+                by_words = [words, True][: batch.num_columns - n_keep - 1]
+                found = [batch.column(n_keep + 1 + k).slice(block.lo, block.n).to_pylist() for k in range(len(by_words))]
+                places = word_places(block) if any(w and any(f) for w, f in zip(by_words, found)) else None
+
+                def byte_runs(k, r):
+                    joined = merged(found[k][r])
+                    if not by_words[k] or not joined:
+                        return joined
+                    begin, end, first = places
+                    return [(int(begin[first[r] + a] - block.starts[r]), int(end[first[r] + b - 1] - block.starts[r])) for a, b in joined]
+
+                for r, n in enumerate(block.sizes.tolist()):
+                    own, parts, joined = raw[at : at + n], [], byte_runs(0, r)
                     at += n
-                    for s in sorted((x["begin"], x["end"]) for x in spans or ()):
-                        if joined and s[0] <= joined[-1][1]:
-                            joined[-1][1] = max(joined[-1][1], s[1])
-                        else:
-                            joined.append([*s])
-                    if units is not None:
-                        first = units.starts[r]
-                        joined = [(int(units.begin[first + a] - block.starts[r]), int(units.end[first + b - 1] - block.starts[r])) for a, b in joined]
                     last = 0
                     for a, b in joined:
                         parts.append(own[last:a])
@@ -358,13 +382,21 @@ def remove_repeats(docs: DataFrame, keep: list[str] | None = None, length: int =
                     parts.append(own[last:])
                     rest.append(b"".join(parts))
                     removed.append(sum(b - a for a, b in joined))
-                    merged.append([{"begin": a, "end": b} for a, b in joined])
+                    runs.append([{"begin": a, "end": b} for a, b in joined])
+                passages = [[[{"begin": a, "end": b} for a, b in byte_runs(1, r)] for r in range(block.n)]] if len(found) > 1 else []
+                kind = pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())]))
                 yield pa.RecordBatch.from_arrays(
                     [batch.column(i).slice(block.lo, block.n) for i in range(n_keep)]
-                    + [pa.array(block.sizes.astype(np.int64)), pa.array(removed, type=pa.int64()), pa.array(merged, type=pa.list_(pa.struct([("begin", pa.int64()), ("end", pa.int64())]))), pa.array(rest, type=pa.binary()), pa.array([x.decode("utf-8", "ignore") for x in rest], type=pa.string())],
-                    names=["doc_id", *keep, *MADE[1:]],
+                    + [pa.array(block.sizes.astype(np.int64)), pa.array(removed, type=pa.int64()), pa.array(runs, type=kind), pa.array(rest, type=pa.binary()), pa.array([x.decode("utf-8", "ignore") for x in rest], type=pa.string())]
+                    + [pa.array(x, type=kind) for x in passages],
+                    names=["doc_id", *keep, *made[1:]],
                 )
 
-    joined = keyed.join(spans.hint("merge"), ["did", "th"], "left").select("doc_id", *keep, "text", "spans")
+    joined = keyed.join(spans.hint("merge"), ["did", "th"], "left")
+    if passage_words is not None:
+        found = repeated_spans(keyed, passage_words, passage_words // 2, True).withColumnRenamed("spans", "passages")
+        joined = joined.join(found.hint("merge"), ["did", "th"], "left")
+    joined = joined.select("doc_id", *keep, "text", *made[3:4], *made[6:])
     head = ", ".join(f"`{c}` {kinds[c]}" for c in ["doc_id", *keep])
-    return joined.mapInArrow(trimmed(run), head + ", n_bytes bigint, n_removed bigint, spans array<struct<begin:bigint,end:bigint>>, kept binary, kept_text string")
+    span = "array<struct<begin:bigint,end:bigint>>"
+    return joined.mapInArrow(trimmed(run), head + f", n_bytes bigint, n_removed bigint, spans {span}, kept binary, kept_text string" + f", passages {span}" * (len(made) > len(MADE)))

@@ -370,6 +370,56 @@ def test_repeats_of_one_id_and_texts_of_equal_short_hash(spark):
     assert sorted((r.n_bytes, r.n_removed) for r in out) == want
 
 
+def test_repeated_passages_of_few_bytes_are_reported(spark, tmp_path):
+    """51 short words of another document are no 400 bytes: they stay, but the query tells of them."""
+    rng = random.Random(5)
+    short = [" ".join(rng.choice("abcdefgh") + str(rng.randrange(90)) for _ in range(n)) for n in (51, 50, 70)]
+    texts = [prose(rng, 30) + "\n" + p + " " + prose(rng, 20 + i) for i, p in enumerate(short * 2)]
+    texts[5] = texts[5].replace(short[2], short[2].replace(" ", "\n"))  # other white space, equal words
+    texts += [prose(rng, 90), short[0] + " " + short[2], *AWKWARD[:7]]
+    frame(spark, texts).write.parquet(f"{tmp_path}/documents.parquet")
+    out = {r.doc_id: r for r in catalog.op5_repeats(spark, str(tmp_path)).collect()}
+    assert max(map(len, short)) < 400 and all(out[i].n_removed == 0 and out[i].text == (t or "") for i, t in enumerate(texts))
+    own = [len(short[0]), 0, len(short[2])]
+    want = own * 2 + [0, own[0] + 1 + own[2]] + [0] * 7  # passages side by side are one
+    assert [(out[i].n_passages, out[i].n_passage_bytes) for i in range(len(texts))] == [(int(n > 0), n) for n in want]
+
+
+def brute_passages(texts, n):
+    raw = [(t or "").encode() for t in texts]
+    words = [[(m.start(), m.end(), m.group()) for m in re.finditer(rb"[^\x20\x09-\x0D]+", b)] for b in raw]
+    seen = {}
+    for w in words:
+        for i in range(len(w) - n + 1):
+            key = tuple(x[2] for x in w[i : i + n])
+            seen[key] = seen.get(key, 0) + 1
+    out = []
+    for w in words:
+        hit = [i for i in range(len(w) - n + 1) if seen[tuple(x[2] for x in w[i : i + n])] > 1]
+        runs = []
+        for i in hit:
+            if runs and i <= runs[-1][1]:
+                runs[-1][1] = i + n
+            else:
+                runs.append([i, i + n])
+        out.append([(w[a][0], w[b - 1][1]) for a, b in runs])
+    return out
+
+
+def test_passages_equal_brute_force_beside_removed_bytes(spark):
+    rng = random.Random(8)
+    passage = prose(rng, 160).split()
+    texts = [prose(rng, 20) + "  " + " ".join(passage[rng.randrange(60) : 160 - rng.randrange(60)]) + "\n" + prose(rng, 30) for _ in range(12)]
+    texts += [texts[0], " ".join(passage), *AWKWARD]
+    out = {r.doc_id: r for r in repeats.remove_repeats(frame(spark, texts), length=60, reach=30, passage_words=51).collect()}
+    for i, ((n, runs, kept), want) in enumerate(zip(brute_repeats(texts, 60), brute_passages(texts, 51))):
+        assert (out[i].n_removed, [(s.begin, s.end) for s in out[i].spans], bytes(out[i].kept)) == (n, runs, kept), i
+        assert [(s.begin, s.end) for s in out[i].passages] == want, i
+    named = frame(spark, texts[:2]).selectExpr("doc_id", "text", "'a' AS passages")
+    assert {r.in_passages for r in repeats.remove_repeats(named, keep=["passages"], passage_words=51).collect()} == {"a"}
+    assert repeats.remove_repeats(named, keep=["passages"]).columns[1] == "passages"
+
+
 # 7 -------------------------------------------------------------------------------
 
 
