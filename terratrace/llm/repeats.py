@@ -99,7 +99,7 @@ def phrases(units: Units, length: int, reach: int):
     return row[i], lo - units.starts[row[i]], size, t - lo, core.view(np.int64), whole.view(np.int64)
 
 
-def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool, words: bool) -> DataFrame:
+def _phrase_table(docs: DataFrame, length: int, reach: int, words: bool) -> DataFrame:
     def run(batches):
         for batch in batches:
             for block in blocks(batch.column(2)):
@@ -107,15 +107,11 @@ def _phrase_table(docs: DataFrame, length: int, reach: int, only_core: bool, wor
                 if got is None:
                     continue
                 row, lo, size, back, core, whole = got
-                if only_core:
-                    yield pa.RecordBatch.from_arrays([pa.array(core)], names=["core"])
-                    continue
                 take = pa.array(row + block.lo)
                 small = [pa.array(x.astype(np.int32)) for x in (lo, size, back)]
                 yield pa.RecordBatch.from_arrays([batch.column(0).take(take), batch.column(1).take(take), *small, pa.array(core), pa.array(whole)], names=["did", "th", "lo", "size", "back", "core", "whole"])
 
-    schema = "core bigint" if only_core else "did bigint, th bigint, lo int, size int, back int, core bigint, whole bigint"
-    return docs.select("did", "th", "text").mapInArrow(trimmed(run), schema)
+    return docs.select("did", "th", "text").mapInArrow(trimmed(run), "did bigint, th bigint, lo int, size int, back int, core bigint, whole bigint")
 
 
 PHRASE = "core bigint, whole bigint, once boolean, size int, back int, left binary, right binary"
@@ -283,9 +279,11 @@ def repeated_spans(docs: DataFrame, length: int = LENGTH, reach: int = REACH, wo
 def _repeated_spans(docs: DataFrame, length: int, reach: int, words: bool) -> DataFrame:
     width = 8 if words else 1
     # Staged, so that the joins below read plain shuffles, which Spark can split at a hot core.
-    twice = stage(_phrase_table(docs, length, reach, True, words).groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "op5")
+    table = stage(_phrase_table(docs, length, reach, words), "op5")
+    twice = stage(table.groupBy("core").agg(F.count(F.lit(1)).alias("n")).where("n > 1").select("core"), "op5")
     # Sorted and merged at every size: a broadcast of few cores would only serve small corpora.
-    found = stage(_phrase_table(docs, length, reach, False, words).join(twice.hint("merge"), "core", "left_semi"), "op5")
+    found = stage(table.join(twice.hint("merge"), "core", "left_semi"), "op5")
+    unstage(table)
     dictionary = stage(found.groupBy("core", "whole").agg(F.count(F.lit(1)).alias("n"), F.min(F.struct("did", "th", "lo", "size", "back")).alias("at")), "op5")
     per_core = stage(dictionary.groupBy("core").agg(F.count(F.lit(1)).alias("k")).where("k > 1").select("core"), "op5")
     wanted = dictionary.join(per_core.hint("merge"), "core", "left_semi").select("core", "whole", (F.col("n") == 1).alias("once"), "at.*")
